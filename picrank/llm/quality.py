@@ -3,7 +3,8 @@
 Every token has a sparse random index vector that follows from its hash. A token's word vector is the sum of the
 index vectors seen beside it in the training sample; a document is the mean of its tokens' word vectors, with the
 share of different tokens and the logarithm of their number. Tokens that the sample does not have often enough
-count as their shape (lower, Title, UPPER, mixed, number, or the kind of sign). A tanh layer and a logistic layer
+count as their shape (lower, Title, UPPER, mixed, number, or the kind of sign), and a token that repeats the one
+before it counts as a repeat. A tanh layer and a logistic layer
 score it, and a temperature fitted on a part of the sample that the network has not seen calibrates the score.
 
 Bounds of the fit, all parameters: `sample_rows` labelled rows (those with the smallest hash of their id) and
@@ -16,6 +17,7 @@ score is 0.5; an empty table gives an empty one; extra columns are ignored.
 
 from __future__ import annotations
 
+import operator
 import re
 from collections import Counter
 from collections.abc import Iterator
@@ -29,6 +31,7 @@ from pyspark.sql import functions as F
 from .common import importable, non_null_text, text_batches
 
 TOKEN = re.compile(r"[^\W\d_]+|\d+|(?:[^\w\s]|_)+|\n")
+AGAIN = "<again>"
 DIMENSIONS, NONZERO, REACH = 96, 6, 2
 
 
@@ -64,6 +67,13 @@ class Places(dict):
         self[token] = at = self.rows.get(shape(token), 0)
         return at
 
+    def of(self, tokens: list[str]) -> np.ndarray:
+        """Rows of the tokens in a row; one that repeats the token before it has the row of repeats."""
+        at = np.fromiter(map(self.__getitem__, tokens), np.int64, len(tokens))
+        again = np.fromiter(map(operator.eq, tokens[1:], tokens), bool, max(0, len(tokens) - 1))
+        at[1:][again] = self.rows.get(AGAIN, 0)
+        return at
+
 
 class Model:
     """rows: token -> row; vectors: word vectors; then the standardisation, the two layers and the temperature."""
@@ -77,7 +87,7 @@ class Model:
         tokens = TOKEN.findall(text)
         out = np.zeros(DIMENSIONS + 2, np.float32)
         if tokens:
-            at = np.fromiter(map(places.__getitem__, tokens), np.int64, len(tokens))
+            at = places.of(tokens)
             count = np.bincount(at, minlength=len(self.vectors))
             some = np.flatnonzero(count)
             out[:DIMENSIONS] = (count[some].astype(np.float32) @ self.vectors[some]) / len(at)
@@ -102,12 +112,12 @@ def word_vectors(texts: list[str], max_words: int, least: int = 5) -> Model:
         counts.update(tokens)
     frequent = [w for w, c in sorted(counts.items(), key=lambda x: (-x[1], x[0]))[:max_words] if c >= least]
     shapes = sorted({shape(w) for w in counts} - set(frequent))
-    rows = {w: i for i, w in enumerate(["<none>", *frequent, *shapes])}
+    rows = {w: i for i, w in enumerate(["<none>", AGAIN, *frequent, *shapes])}
     index = np.stack([index_vector(w) for w in rows])
     vectors = np.zeros_like(index)
     places = Places(rows)
     for tokens in split:
-        at = np.fromiter(map(places.__getitem__, tokens), np.int64, len(tokens))
+        at = places.of(tokens)
         for d in range(1, REACH + 1):
             np.add.at(vectors, at[d:], index[at[:-d]])
             np.add.at(vectors, at[:-d], index[at[d:]])
