@@ -261,10 +261,10 @@ def repeated_windows(blobs: list[bytes], place: np.ndarray, windows: np.ndarray,
 # ---------------------------------------------------------------- DataFrames
 
 
-def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(doc_id, d, th, text): d and th name a row; rows that share both have equal texts."""
+def keyed(docs: DataFrame, id_col: str, text_col: str, extra: list[str] | None = None) -> DataFrame:
+    """(doc_id, d, th, text[, extra]): d and th name a row; rows that share both have equal texts."""
     text = non_null_text(text_col)
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 63))).alias("d"), F.xxhash64(text).alias("th"), text.alias("text"))
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 63))).alias("d"), F.xxhash64(text).alias("th"), text.alias("text"), *(extra or []))
 
 
 def all_regions(rows: DataFrame, length: int = LENGTH, k: int = K) -> DataFrame:
@@ -288,14 +288,19 @@ def all_regions(rows: DataFrame, length: int = LENGTH, k: int = K) -> DataFrame:
 
 def compressed(rows: DataFrame) -> DataFrame:
     """`rows` with the text as compressed bytes."""
+    extra = rows.columns[4:]
 
     def run(batches):
         pack = zstandard.ZstdCompressor(level=1)
         for batch in text_batches(batches):
             blobs = [pack.compress(x.as_py().encode()) for x in batch.column(3)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(blobs, pa.binary())], names=["doc_id", "d", "th", "blob"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(blobs, pa.binary()), *batch.columns[4:]], names=["doc_id", "d", "th", "blob", *extra])
 
-    return rows.mapInArrow(run, "doc_id long, d long, th long, blob binary")
+    return rows.mapInArrow(run, "doc_id long, d long, th long, blob binary" + fields(rows, extra))
+
+
+def fields(df: DataFrame, names: list[str]) -> str:
+    return "".join(f", `{c}` {df.schema[c].dataType.simpleString()}" for c in names)
 
 
 def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int = SIDE, crowded: int = CROWDED) -> DataFrame:
@@ -367,10 +372,11 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int
     return whole.unionByName(partial)
 
 
-def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept binary) of every document; the bytes left, in a row."""
-    rows = keyed(docs, id_col, text_col)
-    spans = repeated_spans(rows, length).groupBy("d", "th").agg(F.sort_array(F.collect_list(F.struct("first", "last"))).alias("spans"))
+def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", extra: list[str] | None = None) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, kept binary[, extra columns]) of every document; the bytes left, in a row."""
+    extra = extra or []
+    rows = keyed(docs, id_col, text_col, extra)
+    spans = repeated_spans(rows.select("doc_id", "d", "th", "text"), length).groupBy("d", "th").agg(F.sort_array(F.collect_list(F.struct("first", "last"))).alias("spans"))
 
     def run(batches):
         grow = zstandard.ZstdDecompressor()
@@ -393,10 +399,11 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id"
                     at = end
                 parts.append(text[at:])
                 out.append((doc, len(text), removed, count, b"".join(parts)))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), [pa.int64()] * 4 + [pa.binary()], strict=True)], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept"])
+            columns = [pa.array(c, t) for c, t in zip(zip(*out, strict=True), [pa.int64()] * 4 + [pa.binary()], strict=True)]
+            yield pa.RecordBatch.from_arrays([*columns, *batch.columns[3:]], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept", *extra])
 
-    joined = compressed(rows).join(spans, ["d", "th"], "left").select("doc_id", "blob", "spans")
-    return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary")
+    joined = compressed(rows).join(spans, ["d", "th"], "left").select("doc_id", "blob", "spans", *extra)
+    return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary" + fields(rows, extra))
 
 
 def repeat_digests(docs: DataFrame, length: int = LENGTH) -> DataFrame:
