@@ -6,6 +6,7 @@ an ordinary hash aggregation and comparing sets is integer work.
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -28,23 +29,24 @@ class PreparedQuery:
     words: int
 
 
-def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essential_equal", base: dict | float = 1.0) -> PreparedQuery:
+def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essential_equal", base: dict | float = 1.0, kinds: Sequence[str] = kernel.KINDS) -> PreparedQuery:
     """Close, reduce and weigh each query. Queries are written by users or taken from single pictures: tens of objects,
     so this runs on the driver; q_rels is (query_id, a, kind, b).
 
+    kinds: what is kept of the entailed set; a kind may be left out only if no kept kind is derived from it.
     all_satisfied, explicit_only and essential_equal weigh every relationship alike; essential_tiered by tiers.
     """
     if scoring not in SCORINGS:
         raise ValueError(scoring)
     spark = q_rels.sparkSession
-    kinds = {(r["query_id"], r["q_obj"]): r["obj_type"] for r in q_objects.select("query_id", "q_obj", "obj_type").collect()}
+    types = {(r["query_id"], r["q_obj"]): r["obj_type"] for r in q_objects.select("query_id", "q_obj", "obj_type").collect()}
     by_query: dict[int, set] = {}
     for r in q_rels.select("query_id", "a", "kind", "b").collect():
         by_query.setdefault(r["query_id"], set()).add((r["a"], r["kind"], r["b"]))
     rows, steps, longest = [], [], 1
     for query, stated in sorted(by_query.items()):
         stated = kernel.canonical(stated)
-        known = kernel.entailed_by_graph(stated)
+        known = frozenset(r for r in kernel.entailed_by_graph(stated) if r[1] in kinds)
         order = {r: i for i, r in enumerate(sorted(known))}
         level = kernel.tiers(known)
         weight = kernel.tier_weights(level, base) if scoring == "essential_tiered" else dict.fromkeys(known, 1.0)
@@ -53,9 +55,11 @@ def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essen
         longest = max(longest, words)
         if scoring.startswith("essential"):
             for c, premises in kernel.steps(known):
+                if c not in order:
+                    continue
                 mask = sum(1 << order[p] for p in premises)
                 concl[order[c]].append([mask >> (WORD * i) & ((1 << WORD) - 1) for i in range(words)])
-        rows += [(query, i, *r, kinds.get((query, r[0])), kinds.get((query, r[2])), r in stated, level[r] == 0, level[r], float(weight[r]) * (scoring != "explicit_only" or r in stated)) for r, i in order.items()]
+        rows += [(query, i, *r, types.get((query, r[0])), types.get((query, r[2])), r in stated, level[r] == 0, level[r], float(weight[r]) * (scoring != "explicit_only" or r in stated)) for r, i in order.items()]
         steps.append((query, len(order), concl, [x[-1] for x in sorted(rows[-len(order) :], key=lambda x: x[1])] if order else []))
     for _, _, concl, _ in steps:
         for own in concl:

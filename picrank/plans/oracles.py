@@ -85,7 +85,11 @@ def flags(src: str, out: str) -> str:
 
 
 def select(*parts: str, body: str, recursive: bool = False) -> str:
-    return f"WITH {'RECURSIVE ' * recursive}{', '.join(parts)} {body}"
+    # each expression is used many times, so all are evaluated once; a recursive one always is
+    tables = ", ".join(parts).replace(" AS (", " AS MATERIALIZED (")
+    if recursive:
+        tables = tables.replace(") AS MATERIALIZED (SELECT owner_id, ", ") AS (SELECT owner_id, ")
+    return f"WITH {'RECURSIVE ' * recursive}{tables} {body}"
 
 
 # ---------------------------------------------------------------- retrieval

@@ -456,7 +456,7 @@ def monotonicity_check(spark, d):
     out = None
     for scoring in ("essential_equal", "essential_tiered", "all_satisfied"):
         q, facts = w.star(spark, 3, 3)
-        prepared = prepare_query(w.one_type_per_object(q), q, scoring)
+        prepared = prepare_query(w.one_type_per_object(q), q, scoring, kinds=w.LITERAL_KINDS)
         assignment, entries = w.pictures_of_facts(q, facts)
         sets = satisfied_sets(postings.lookup(prepared.entailed, assignment, entries), prepared.words)
         own = measures.monotonicity_violations(score_sets(sets, prepared)).select(F.lit(scoring).alias("scoring"), "n_pairs", "n_violations")

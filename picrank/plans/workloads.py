@@ -40,6 +40,10 @@ ROW_QUERY = [(1, "left_of", 2), (2, "left_of", 3), (1, "left_of", 3), (4, "above
 ROW_PICTURES = {1: [0, 1, 2], 2: [0, 2, 3]}
 
 
+#: The literal examples count no `outside`, which every directional fact implies.
+LITERAL_KINDS = ("left_of", "above", "behind", "inside", "overlaps")
+
+
 def one_type_per_object(q_rels: DataFrame) -> DataFrame:
     """Query objects of literal examples: every object has a type of its own."""
     ends = q_rels.select("query_id", F.col("a").alias("q_obj")).unionByName(q_rels.select("query_id", F.col("b").alias("q_obj"))).distinct()
@@ -75,7 +79,7 @@ def star(spark: SparkSession, n: int, m: int, query_id: int = 1) -> tuple[DataFr
 
 def score_literals(q_rels: DataFrame, facts: DataFrame, scoring: str) -> DataFrame:
     """(query_id, pic_id, score) of literal pictures."""
-    prepared = prepare_query(one_type_per_object(q_rels), q_rels, scoring)
+    prepared = prepare_query(one_type_per_object(q_rels), q_rels, scoring, kinds=LITERAL_KINDS)
     assignment, entries = pictures_of_facts(q_rels, facts)
     return ranking.score_exact(postings.lookup(prepared.entailed, assignment, entries), prepared)
 
@@ -109,8 +113,7 @@ def by_example(objects: DataFrame, rels: DataFrame, n: int = 10) -> tuple[DataFr
 
 def retrieval(objects: DataFrame, q_objects: DataFrame, q_rels: DataFrame, scoring: str, kinds=RANKED_KINDS, scales: dict[str, float] | None = None, conflict: str = "drop") -> Retrieval:
     rels = extract_relations(objects, kinds)
-    prepared = prepare_query(q_objects, q_rels, scoring)
-    prepared.entailed = prepared.entailed.where(F.col("kind").isin(*kinds))
+    prepared = prepare_query(q_objects, q_rels, scoring, kinds=kinds)
     close = matching.closeness(q_objects, objects, matching.attr_idf(objects), scales or {})
     entries = postings.build_postings(objects, rels)
     return Retrieval(objects, rels, q_objects, q_rels, prepared, close, matching.assign(close, conflict), entries, postings.build_pic_stats(entries))
