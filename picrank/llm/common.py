@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
 import uuid
@@ -46,16 +47,28 @@ def parts_for(spark: SparkSession, rows: int, per_part: int) -> int:
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // per_part))
 
 
-def text_batches(batches: Iterator[pa.RecordBatch], limit: int = 8 << 20) -> Iterator[tuple[list[pa.Scalar], pa.RecordBatch]]:
+def trim_memory() -> None:
+    """Give freed memory back: Python workers outlive their tasks, and what one stage held would burden the next."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def text_batches(batches: Iterator[pa.RecordBatch], limit: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Arrow batches cut so that their buffers stay near `limit` bytes (a single larger row stays whole)."""
-    for batch in batches:
-        n = batch.num_rows
-        if n and batch.nbytes > limit:
-            step = max(1, int(n * limit / batch.nbytes))
-            for i in range(0, n, step):
-                yield batch.slice(i, step)
-        elif n:
-            yield batch
+    try:
+        for batch in batches:
+            n = batch.num_rows
+            if n and batch.nbytes > limit:
+                step = max(1, int(n * limit / batch.nbytes))
+                for i in range(0, n, step):
+                    yield batch.slice(i, step)
+            elif n:
+                yield batch
+    finally:
+        trim_memory()
 
 
 def non_null_text(col: str = "text"):

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import importable, non_null_text, text_batches
+from .common import importable, text_batches
 from .quality import held_out
 
 LETTER = re.compile(r"[^\W\d_]")
@@ -159,6 +159,7 @@ def predict(docs: DataFrame, languages: Languages, stretch: int = 512, sharpness
     importable(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(languages)
     extra = extra or []
+    others = [c for c in extra if c != "text"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = shared.value
@@ -181,10 +182,11 @@ def predict(docs: DataFrame, languages: Languages, stretch: int = 512, sharpness
                 share = 1 / weight.sum(axis=0)
                 for i in np.flatnonzero(letters).tolist():
                     names[i], scores[i] = known.names[best[i]], share[i]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *batch.columns[2:], pa.array(names), pa.array(scores)], names=["doc_id", *extra, "lang_pred", "score"])
+            kept = dict(zip(["doc_id", "text", *others], batch.columns, strict=True))
+            yield pa.RecordBatch.from_arrays([*(kept[c] for c in ["doc_id", *extra]), pa.array(names), pa.array(scores)], names=["doc_id", *extra, "lang_pred", "score"])
 
     schema = "doc_id long" + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in extra) + ", lang_pred string, score double"
-    return docs.select(F.col("doc_id").cast("long"), non_null_text().alias("__text"), *extra).mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), *others).mapInArrow(run, schema)
 
 
 def identify(docs: DataFrame) -> DataFrame:

@@ -36,7 +36,7 @@ GROUP_ROWS = 40_000
 class PieceCache(dict):
     """Piece of text -> its ids as little-endian 32-bit integers. Emptied at a bound, so memory stays level."""
 
-    LIMIT = 600_000
+    LIMIT = 150_000
 
     def __init__(self, encode):
         super().__init__()

@@ -54,7 +54,7 @@ def index_vector(token: str) -> np.ndarray:
 class Places(dict):
     """Token -> row of its word vector; a token without one has its shape's row. Emptied of those at a bound."""
 
-    LIMIT = 500_000
+    LIMIT = 100_000
 
     def __init__(self, rows: dict[str, int]):
         super().__init__(rows)
@@ -175,16 +175,18 @@ def score(docs: DataFrame, model: Model, threshold: float = 0.3, extra: list[str
     importable(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
     extra = extra or []
+    others = [c for c in extra if c != "text"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = shared.value
         places = Places(model.rows)
         for batch in text_batches(batches):
             got = model.scores(np.stack([model.pooled(x.as_py() or "", places) for x in batch.column(1)]))
-            yield pa.RecordBatch.from_arrays([batch.column(0), *batch.columns[2:], pa.array(got), pa.array((got >= threshold).astype(np.int32))], names=["doc_id", *extra, "score", "predicted"])
+            kept = dict(zip(["doc_id", "text", *others], batch.columns, strict=True))
+            yield pa.RecordBatch.from_arrays([*(kept[c] for c in ["doc_id", *extra]), pa.array(got), pa.array((got >= threshold).astype(np.int32))], names=["doc_id", *extra, "score", "predicted"])
 
     schema = "doc_id long" + "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in extra) + ", score double, predicted int"
-    return docs.select(F.col("doc_id").cast("long"), non_null_text().alias("__text"), *extra).mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), *others).mapInArrow(run, schema)
 
 
 def quality_scores(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:

@@ -355,7 +355,7 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int
             if not batch.num_rows:
                 continue
             held.append(batch)
-            if sum(b.nbytes for b in held) < 4 << 20:
+            if sum(b.nbytes for b in held) < 2 << 20:
                 continue
             table = pa.Table.from_batches(held)
             g = table.column("g").to_numpy()
