@@ -92,8 +92,8 @@ def test_ties(spark):
 
 
 def test_scan_is_pruned(spark, sf):
-    plan = pictures.baskets(spark, sf)._jdf.queryExecution().optimizedPlan().toString()
-    assert "l_tax" not in plan
+    plan = pictures.baskets(spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "l_quantity" in plan and "l_tax" not in plan
 
 
 def test_tag_spans():
