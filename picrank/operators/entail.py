@@ -15,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernel
+from ..sources.io import stored
 from .relations import canonicalise
 
 KEY = ["owner_id", "a", "kind", "b"]
@@ -22,16 +23,8 @@ PAIR = ["owner_id", "a", "b"]
 
 
 def _cut(df: DataFrame) -> DataFrame:
-    """End the lineage of a loop's state: in the session's reliable checkpoint folder, where one is set."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if not folder:
-            import tempfile
-
-            folder = tempfile.mkdtemp(prefix="picrank-checkpoint-")
-        sc.setCheckpointDir(folder)
-    return df.checkpoint()
+    """End the lineage of a loop's state in a written table, which survives the loss of executors."""
+    return stored(df, "closure")
 
 
 def _of(rels: DataFrame, kind: str) -> DataFrame:

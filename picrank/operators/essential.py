@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernel
+from ..sources.io import stored
 from .entail import KEY, _cut, close_directional, grouped, labelled_edges, rule_steps
 from .relations import canonicalise
 
@@ -20,7 +21,11 @@ def derivable(closed: DataFrame, keep: list[str] | None = None) -> DataFrame:
 
 
 def flagged(closed: DataFrame) -> DataFrame:
-    """closed with is_essential: a left join with what one rule concludes; both sides hash by owner."""
+    """closed with is_essential: a left join with what one rule concludes; both sides hash by owner.
+
+    The rules read the set many times, so it is stored first.
+    """
+    closed = stored(closed, "closed")
     implied = derivable(closed).withColumn("implied", F.lit(True))
     return closed.join(implied, KEY, "left").withColumn("is_essential", F.col("implied").isNull()).drop("implied")
 
@@ -28,6 +33,7 @@ def flagged(closed: DataFrame) -> DataFrame:
 def essential(rels: DataFrame, engine: str = "local") -> DataFrame:
     """The reduction of each owner's set. `local` needs closed sets; `longest_path` and `definition` take any."""
     if engine == "local":
+        rels = stored(rels, "closed")
         return rels.join(derivable(rels), KEY, "left_anti").select(*KEY)
     if engine in ("longest_path", "definition"):
         return grouped(rels, lambda r: kernel.essential(r, engine))

@@ -7,6 +7,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..sources.io import stored
 from .postings import lookup
 from .scoring import PreparedQuery, satisfied_sets, score_sets
 
@@ -102,7 +103,7 @@ def estimate(counted: DataFrame, alpha: float = 0.1, loop: bool = False) -> Data
 
 def rank_estimated(prepared: PreparedQuery, assignment: DataFrame, postings: DataFrame, pic_stats: DataFrame, top_u: int, over_fetch: float = 3.0, alpha: float = 0.1, ties: str = "pic_id") -> DataFrame:
     """Estimate all, re-score the best over_fetch * top_u of each query exactly, return the best top_u of those."""
-    found = lookup(prepared.entailed, assignment, postings)
+    found = stored(lookup(prepared.entailed, assignment, postings), "found")
     few = top(estimate(counters(found, pic_stats), alpha).select("query_id", "pic_id", "estimate"), int(over_fetch * top_u), score="estimate").select("query_id", "pic_id")
     again = found.join(F.broadcast(few), ["query_id", "pic_id"], "left_semi")  # over_fetch * top_u rows a query
     return top(score_exact(again, prepared), top_u, ties)

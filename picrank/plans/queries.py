@@ -11,6 +11,7 @@ from ..functions import kernel
 from ..operators import applications, entail, essential, matching, measures, postings, ranking, relations
 from ..operators.scoring import prepare_query, satisfied_sets, score_sets
 from ..sources import pictures
+from ..sources.io import stored
 from . import workloads as w
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -88,7 +89,7 @@ def inside_cycles(spark, d):
 
 
 def stated(spark, d) -> DataFrame:
-    return essential.essential(basket_rels(spark, d))
+    return stored(essential.essential(basket_rels(spark, d)), "stated")
 
 
 @query
@@ -239,11 +240,7 @@ def object_score(spark, d):
 
 def _nonspatial(spark, d, r):
     facts = pictures.nonspatial_relations(spark, d)
-    sizes = r.objects.groupBy("pic_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "pic_id").limit(10)
-    from pyspark.sql.window import Window
-
-    picks = sizes.select("pic_id", F.row_number().over(Window.orderBy(F.desc("n"), "pic_id")).cast("int").alias("query_id"))
-    asked = facts.join(F.broadcast(picks), "pic_id").select("query_id", "a", "verb", "b")
+    asked = facts.join(F.broadcast(w.picks(r.objects)), "pic_id").select("query_id", "a", "verb", "b")
     return matching.nonspatial_score(asked, r.assignment, facts, matching.verb_idf(facts, 1000))
 
 
@@ -429,7 +426,7 @@ def recall_c_sweep(spark, d):
 @query
 def alpha_sweep(spark, d):
     r = w.synthetic_retrieval(spark, d)
-    found = r.found()
+    found = stored(r.found(), "found")
     counted, exact = ranking.counters(found, r.stats), ranking.score_exact(found, r.prepared)
     out = None
     for alpha in (0.0, 0.05, 0.1, 0.2, 0.5):

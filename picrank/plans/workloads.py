@@ -13,6 +13,7 @@ from ..operators import matching, postings, ranking
 from ..operators.relations import extract_relations
 from ..operators.scoring import PreparedQuery, prepare_query
 from ..sources import pictures
+from ..sources.io import stored
 
 #: The kinds of the simulated experiment. `outside` may be left out as no kept kind is derived from it.
 RANKED_KINDS = ("above", "inside", "overlaps")
@@ -102,39 +103,45 @@ class Retrieval:
         return postings.lookup(self.prepared.entailed, self.assignment, self.postings)
 
 
-def by_example(objects: DataFrame, rels: DataFrame, n: int = 10) -> tuple[DataFrame, DataFrame]:
-    """(q_objects, q_rels): the n pictures with most objects as queries 1..n, ties to the lower pic_id."""
+def picks(objects: DataFrame, n: int = 10) -> DataFrame:
+    """(pic_id, query_id): the n pictures with most objects, numbered from 1, ties to the lower pic_id."""
     sizes = objects.groupBy("pic_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "pic_id").limit(n)  # n rows
-    picks = sizes.select("pic_id", F.row_number().over(Window.orderBy(F.desc("n"), "pic_id")).cast("int").alias("query_id"))
-    q_objects = objects.join(F.broadcast(picks), "pic_id").select("query_id", F.col("obj_id").alias("q_obj"), "obj_type", "cat_attrs", "num_attrs")
-    q_rels = rels.join(F.broadcast(picks.withColumnRenamed("pic_id", "owner_id")), "owner_id").select("query_id", "a", "kind", "b")
-    return q_objects, q_rels
+    return sizes.select("pic_id", F.row_number().over(Window.orderBy(F.desc("n"), "pic_id")).cast("int").alias("query_id"))
+
+
+def by_example(objects: DataFrame, kinds=RANKED_KINDS, n: int = 10) -> tuple[DataFrame, DataFrame]:
+    """(q_objects, q_rels) of the picked pictures; only their relationships are extracted."""
+    own = stored(objects.join(F.broadcast(picks(objects, n)), "pic_id"), "examples")
+    q_rels = extract_relations(own, kinds).join(F.broadcast(own.select(F.col("pic_id").alias("owner_id"), "query_id").distinct()), "owner_id").select("query_id", "a", "kind", "b")
+    return own.select("query_id", F.col("obj_id").alias("q_obj"), "obj_type", "cat_attrs", "num_attrs"), q_rels
 
 
 def retrieval(objects: DataFrame, q_objects: DataFrame, q_rels: DataFrame, scoring: str, kinds=RANKED_KINDS, scales: dict[str, float] | None = None, conflict: str = "drop") -> Retrieval:
-    rels = extract_relations(objects, kinds)
+    # objects, postings and the assignment are the stored index and the one input that the methods share
+    rels = stored(extract_relations(objects, kinds), "rels")
     prepared = prepare_query(q_objects, q_rels, scoring, kinds=kinds)
     close = matching.closeness(q_objects, objects, matching.attr_idf(objects), scales or {})
-    entries = postings.build_postings(objects, rels)
-    return Retrieval(objects, rels, q_objects, q_rels, prepared, close, matching.assign(close, conflict), entries, postings.build_pic_stats(entries))
+    entries = stored(postings.build_postings(objects, rels), "postings")
+    assignment = stored(matching.assign(close, conflict), "assignment")
+    return Retrieval(objects, rels, q_objects, q_rels, prepared, close, assignment, entries, postings.build_pic_stats(entries))
 
 
 def basket_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", kinds=RANKED_KINDS, n: int = 10, by_size: bool = True) -> Retrieval:
     """Orders ranked against the n orders with most lines."""
-    objects = pictures.baskets(spark, sf_dir, by_size)
-    q_objects, q_rels = by_example(objects, extract_relations(objects, kinds), n)
+    objects = stored(pictures.baskets(spark, sf_dir, by_size), "objects")
+    q_objects, q_rels = by_example(objects, kinds, n)
     return retrieval(objects, q_objects, q_rels, scoring, kinds, SCALES)
 
 
 def account_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", n: int = 10) -> Retrieval:
-    objects = pictures.accounts(spark, sf_dir)
-    q_objects, q_rels = by_example(objects, extract_relations(objects, RANKED_KINDS), n)
+    objects = stored(pictures.accounts(spark, sf_dir), "objects")
+    q_objects, q_rels = by_example(objects, RANKED_KINDS, n)
     return retrieval(objects, q_objects, q_rels, scoring, RANKED_KINDS, {"price": 200000.0})
 
 
 def synthetic_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", n_pictures: int = 10_000, seed: int = 7) -> Retrieval:
     """The simulated collection and its ten queries: types do not repeat in a picture, so matching is by type alone."""
-    objects = pictures.synthetic(spark, sf_dir, n_pictures, seed)
+    objects = stored(pictures.synthetic(spark, sf_dir, n_pictures, seed), "objects")
     drawn = pictures.synthetic_queries(spark, seed)
     q_rels = extract_relations(drawn, RANKED_KINDS).select(F.col("owner_id").cast("int").alias("query_id"), "a", "kind", "b")
     q_objects = drawn.select(F.col("pic_id").cast("int").alias("query_id"), F.col("obj_id").alias("q_obj"), "obj_type", "cat_attrs", "num_attrs")
@@ -142,7 +149,7 @@ def synthetic_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essent
 
 
 def exact_and_estimate(r: Retrieval, alpha: float = 0.1) -> tuple[DataFrame, DataFrame]:
-    found = r.found()
+    found = stored(r.found(), "found")
     return ranking.score_exact(found, r.prepared), ranking.estimate(ranking.counters(found, r.stats), alpha).select("query_id", "pic_id", "estimate")
 
 

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import os
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -56,6 +60,21 @@ def read_postings(spark: SparkSession, path: str, keys: DataFrame | None = None)
     return postings if keys is None else postings.join(F.broadcast(keys.select("type_a", "kind", "type_b").distinct()), ["type_a", "kind", "type_b"], "left_semi")
 
 
+def scratch_root(spark: SparkSession) -> str:
+    """The shared folder the cluster names; a local one only where none is named, as in tests."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        root = "file://" + os.path.join(tempfile.gettempdir(), f"picrank-{os.getpid()}")
+    return root.rstrip("/")
+
+
+def stored(df: DataFrame, name: str) -> DataFrame:
+    """df written to the shared folder and read back: what is used many times is made once, and lineage ends here."""
+    path = f"{scratch_root(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def drain(df: DataFrame) -> None:
     """Run the whole plan and keep nothing."""
     df.write.format("noop").mode("overwrite").save()

@@ -6,7 +6,6 @@ a stream of files and run until all of it is taken (availableNow).
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -16,14 +15,14 @@ from pyspark.sql import functions as F
 
 from ..operators.postings import build_postings
 from ..operators.relations import extract_relations
+from ..sources.io import scratch_root
 from ..sources.pictures import session_objects
 
 KINDS = ("above", "inside", "overlaps")
 
 
 def shared_folder(spark: SparkSession, name: str) -> str:
-    root = (spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.gettempdir()).rstrip("/")
-    return f"{root}/{name}-{uuid.uuid4().hex}"
+    return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
 def event_stream(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) -> DataFrame:
