@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernel
-from ..sources.io import stored
+from ..sources.io import importable, stored
 from .relations import canonicalise
 
 KEY = ["owner_id", "a", "kind", "b"]
@@ -165,6 +165,7 @@ def grouped(rels: DataFrame, f, schema: str = "a int, kind string, b int") -> Da
             rows = [(owner, *r) for owner, own in zip(batch["owner_id"], batch["rels"], strict=True) for r in sorted(f(kernel.canonical((x["a"], x["kind"], x["b"]) for x in own)))]
             yield pd.DataFrame(rows, columns=names)
 
+    importable(rels.sparkSession)
     sets = rels.groupBy("owner_id").agg(F.collect_list(F.struct("a", "kind", "b")).alias("rels"))
     return sets.mapInPandas(run, f"owner_id long, {schema}")
 
