@@ -247,6 +247,7 @@ by_facts AS (SELECT s.query_id, s.pic_id, round(sum(v.idf), 6) AS nonspatial_sco
     o["rank_account"] = select(*account_parts(), body=RANK.format(src="scored", u=50))
     o["estimate_counters"] = select(*basket, body="SELECT query_id, pic_id, n_pic, n_qry, n_rest, m_all, m_ess FROM counted")
     o["estimate_closed_form"] = o["estimate_loop"] = select(*basket, body=f"SELECT query_id, pic_id, round(estimate, 4) AS est_size FROM ({estimated()})")
+    o["estimate_udf"] = o["estimate_loop"]
     few = f"few AS (SELECT * FROM ({estimated()}) QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY estimate DESC, pic_id) <= 30), again AS (SELECT s.* FROM scored s JOIN few USING (query_id, pic_id))"
     o["rank_estimated_c3"] = select(*basket, few, body=RANK.format(src="again", u=10))
     synthetic = synthetic_parts()

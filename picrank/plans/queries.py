@@ -485,3 +485,32 @@ def _matched(use_essential: bool):
 
 
 QUERIES["exact_match_full"], QUERIES["exact_match_essential"] = _matched(False), _matched(True)
+
+
+# ---------------------------------------------------------------- functions for SQL
+
+
+@query
+def estimate_udf(spark, d):
+    from ..functions.udf import estimate_steps
+
+    c = _counted(spark, d)
+    return c.select("query_id", "pic_id", F.round(estimate_steps(0.1)("n_pic", "n_qry", "n_rest", "m_all", "m_ess"), 4).alias("est_size"))
+
+
+@query
+def sql_functions(spark, d):
+    from ..functions import udf
+
+    udf.register(spark)
+    sets = w.literal_sets(spark).where("owner_id <= 5").groupBy("owner_id").agg(F.collect_list(F.struct("a", "kind", "b")).alias("rels"))
+    return sets.select("owner_id", F.expr("size(entailed_of(rels))").alias("n_entailed"), F.expr("size(essential_of(entailed_of(rels)))").alias("n_essential"))
+
+
+@query
+def dom_tags_udtf(spark, d):
+    from ..functions import udf
+
+    udf.register(spark)
+    pictures.load(spark, d, "pages").createOrReplaceTempView("picrank_pages")
+    return spark.sql("SELECT p.page_id, t.tag, t.first, t.last, t.depth FROM picrank_pages p, LATERAL tag_intervals(p.html) t")
