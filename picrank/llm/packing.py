@@ -7,9 +7,8 @@ unfilled sequences back, these are dealt anew to fewer partitions, and best-fit
 partition holds what is left or no gap remains. Only (document, piece, length) rows take part in the exchange;
 token ids are never shuffled.
 
-Edge cases: null or empty text is the single separator id (length 1); repeated rows keep their own pieces as long
-as (doc_id, piece) is a key of the input, which `doc_id` repeated in the input breaks - rows then share places;
-an empty table packs into no sequence; extra columns are ignored; a document of any length is cut, never dropped.
+Edge cases: null or empty text is the single separator id (length 1); repeated rows and rows without an id get pieces
+and places of their own; an empty table packs into no sequence; extra columns are ignored; a document of any length is cut, never dropped.
 """
 
 from __future__ import annotations
@@ -212,6 +211,9 @@ def sequences(pieces: DataFrame, placements: DataFrame) -> DataFrame:
 
 
 def pack_documents(docs: DataFrame, vocab_path: str, capacity: int = CAPACITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Every piece of every document with its digest and place."""
-    pieces = materialise(token_pieces(docs, vocab_path, capacity, id_col=id_col, text_col=text_col, with_ids=False), "pieces")
-    return pieces.join(pack(pieces, capacity), ["doc_id", "piece"])
+    """Every piece of every document with its digest and place. Stored pieces are numbered, so null or repeated document
+    ids keep their own places."""
+    pieces = token_pieces(docs, vocab_path, capacity, id_col=id_col, text_col=text_col, with_ids=False)
+    pieces = materialise(pieces.withColumn("row", F.monotonically_increasing_id()), "pieces")
+    places = pack(pieces.select(F.col("row").alias("doc_id"), "piece", "length"), capacity)
+    return pieces.join(places.select(F.col("doc_id").alias("row"), "sequence_id", "offset"), "row").drop("row")

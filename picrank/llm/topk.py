@@ -9,7 +9,7 @@ block pair are merged by one ranking per query.
 Queries are themselves cut into blocks, each candidate block meets each query block by an equi-join on the block's
 number, and no block grows with the data.
 
-Edge cases: vectors that are null, empty of a common length, or hold null or non-finite components take no part;
+Edge cases: rows without an id and vectors that are null or hold null or non-finite components take no part;
 ties go to the smaller id; repeated rows are candidates each; an empty table gives an empty result; fewer than k
 candidates give all; extra columns are ignored. A shorter vector counts as padded with
 zeros.
@@ -33,7 +33,7 @@ CANDIDATES, QUERIES, STEP = 8192, 1024, 16
 def quantised(vectors: DataFrame, scale: int = 256, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """(vec_id, v array<long>): floor(scale * x) of every component; unusable vectors are left out."""
     x = F.col(vector_col)
-    usable = x.isNotNull() & ~F.exists(x, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf")))
+    usable = F.col(id_col).isNotNull() & x.isNotNull() & ~F.exists(x, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf")))
     return vectors.where(usable).select(F.col(id_col).cast("long").alias("vec_id"), F.transform(x, lambda c: F.floor(c.cast("double") * scale)).alias("v"))
 
 

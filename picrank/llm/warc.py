@@ -14,7 +14,7 @@ line separator; files are compressed and of bounded size. They are read back by
 parsed by declared lengths.
 
 Edge cases: null html counts as empty; null, empty or spaced URLs are written percent-encoded or as a `urn:page:`
-name; repeated rows and equal payloads become revisits of the smallest page id; an empty table writes an archive
+name; rows without a page id keep none; repeated rows and equal payloads become revisits of the smallest page id; an empty table writes an archive
 without records; extra columns are ignored.
 """
 
@@ -162,7 +162,7 @@ def with_revisits(records: DataFrame, min_bytes: int = 0) -> DataFrame:
 
     Payloads under min_bytes are always responses. The smallest page_id of equal payloads is the response.
     """
-    seen = records.where(F.col("payload_bytes") >= min_bytes).groupBy("payload_digest").agg(F.min(F.struct("page_id", "record_id", "uri")).alias("first"), F.count("*").alias("n")).where("n > 1").select("payload_digest", "first")
+    seen = records.where(F.col("payload_bytes") >= min_bytes).groupBy("payload_digest").agg(F.min(F.struct(F.col("page_id").isNull().alias("unnamed"), "page_id", "record_id", "uri")).alias("first"), F.count("*").alias("n")).where("n > 1").select("payload_digest", "first")
     known = records.join(seen, "payload_digest", "left")
     again = F.col("first").isNotNull() & (F.col("first.record_id") != F.col("record_id")) & (F.col("payload_bytes") >= min_bytes)
     out = known.withColumn("record_type", F.when(again, "revisit").otherwise("response"))
@@ -237,7 +237,8 @@ def read_warcs(spark, path: str) -> DataFrame:
                         raise ValueError(f"digest of {head['warc-record-id']}")
                     first = head.get("x-refers-to-page-id")
                     size = int(fields.get("content-length", len(payload))) if revisit else len(payload)
-                    rows.append((int(fields["x-page-id"]), size, declared, head["warc-type"], int(first) if first else None, head["warc-record-id"], head["warc-target-uri"], head["warc-date"], None if revisit else payload.decode()))
+                    page = fields.get("x-page-id", "")
+                    rows.append((int(page) if page.lstrip("-").isdigit() else None, size, declared, head["warc-type"], int(first) if first else None, head["warc-record-id"], head["warc-target-uri"], head["warc-date"], None if revisit else payload.decode()))
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), *[pa.string()] * 4], strict=True)], names=names)
 

@@ -54,6 +54,8 @@ def test_packing(docs, none):
     for _, seq in got.sort_values("offset").groupby("sequence_id"):
         assert list(seq["offset"]) == list(np.cumsum([0, *seq["length"]])[:-1]) and seq["length"].sum() <= 2048
     assert packing.pack_documents(none, vocab).count() == 0
+    twice = docs.unionByName(docs.withColumn("doc_id", F.lit(None).cast("long"))).unionByName(docs)
+    assert packing.pack_documents(twice, vocab).count() == 3 * len(got)
 
 
 def test_sequences_hold_the_tokens(docs):
@@ -253,16 +255,18 @@ def test_warc_round_trip(spark, least):
         assert (r["payload_bytes"], r["payload_digest"]) == (len(b), base64.b32encode(hashlib.sha1(b).digest()).decode())
         assert (r["record_type"], r["refers_to"]) == (("response", None) if keep == page else ("revisit", keep))
     assert warc.convert_pages(df.where("false")).count() == 0
+    unnamed = df.withColumn("page_id", F.lit(None).cast("long"))
+    assert warc.convert_pages(unnamed).where("page_id is null").count() == len(rows)
 
 
 def test_top_k_with_odd_vectors(spark):
-    made = [(i, [RNG.choice([-1.0, 0.25, 0.5]) for _ in range(20)], "c") for i in range(300)] + [(300, None, "c"), (301, [None] * 20, "c"), (302, [float("nan")] * 20, "c"), (303, [float("inf")] * 20, "c"), (350, [0.0] * 20, "c")]
+    made = [(i, [RNG.choice([-1.0, 0.25, 0.5]) for _ in range(20)], "c") for i in range(300)] + [(300, None, "c"), (None, [0.5] * 20, "c"), (301, [None] * 20, "c"), (302, [float("nan")] * 20, "c"), (303, [float("inf")] * 20, "c"), (350, [0.0] * 20, "c")]
     df = spark.createDataFrame(made, "vec_id long, embedding array<double>, ids string")
     vectors = topk.quantised(df)
     got = defaultdict(list)
     for r in topk.top_k(vectors, vectors.where("vec_id % 50 = 0"), 5, candidates=64, query_rows=3, step=6).orderBy("query_id", "rank").collect():
         got[r["query_id"]].append((r["vec_id"], r["score"]))
-    usable = {i: np.floor(256 * np.array(v)).astype(int) for i, v, _ in made if i < 300 or i == 350}
+    usable = {i: np.floor(256 * np.array(v)).astype(int) for i, v, _ in made if i is not None and (i < 300 or i == 350)}
     for q in [x for x in usable if x % 50 == 0]:
         want = sorted(((-int(usable[q] @ v), i) for i, v in usable.items() if i != q))[:5]
         assert got[q] == [(i, -s) for s, i in want]
