@@ -83,7 +83,7 @@ def ambiguous(close: DataFrame) -> DataFrame:
 
 
 def object_score(assignment: DataFrame) -> DataFrame:
-    return assignment.groupBy("query_id", "pic_id").agg(F.round(F.sum("closeness"), 6).alias("object_score"))
+    return assignment.groupBy("query_id", "pic_id").agg(F.round(F.sum(F.col("closeness").cast("decimal(20,9)")), 6).cast("double").alias("object_score"))  # exact, in any order
 
 
 def verb_idf(nonspatial: DataFrame, pictures: int) -> DataFrame:

@@ -120,7 +120,7 @@ def join_theta(spark, d):
     return a.join(b, ["p_brand", "p_size"]).where("low < high").select("cheap", "dear")
 
 
-@op("""WITH e AS (SELECT event_id, user_id, CAST(epoch(ts) // 60 AS BIGINT) AS lo, CAST(epoch(ts) // 60 + ceil(value) AS BIGINT) AS hi FROM events)
+@op("""WITH e AS (SELECT event_id, user_id, CAST(floor(epoch(ts) / 60) AS BIGINT) AS lo, CAST(floor(epoch(ts) / 60) + ceil(value) AS BIGINT) AS hi FROM events)
 SELECT a.user_id, a.event_id AS l_event_id, b.event_id AS r_event_id FROM e a JOIN e b ON a.user_id = b.user_id AND a.lo <= b.hi AND b.lo <= a.hi WHERE a.event_id < b.event_id""")
 def join_interval(spark, d):
     minute = F.floor(F.unix_timestamp(F.col("ts").cast("timestamp")) / 60)

@@ -219,7 +219,7 @@ def _oracles() -> dict[str, str]:
     o["assignment_argmax"] = select(*head, ASSIGN, body="SELECT query_id, q_obj, pic_id, obj_id FROM share")
     o["assignment_injective"] = select(*head, ASSIGN, body="SELECT query_id, q_obj, pic_id, obj_id FROM assignment")
     o["ambiguous_assignments"] = select(*head, body="SELECT query_id, pic_id, q_obj, n_best FROM (SELECT query_id, pic_id, q_obj, count(*) AS n_best FROM (SELECT *, rank() OVER (PARTITION BY query_id, pic_id, q_obj ORDER BY closeness DESC) AS r FROM close) WHERE r = 1 GROUP BY 1, 2, 3) WHERE n_best > 1")
-    objects = "by_objects AS (SELECT query_id, pic_id, round(sum(closeness), 6) AS object_score FROM assignment GROUP BY 1, 2)"
+    objects = "by_objects AS (SELECT query_id, pic_id, CAST(round(sum(CAST(closeness AS DECIMAL(20, 9))), 6) AS DOUBLE) AS object_score FROM assignment GROUP BY 1, 2)"
     o["object_score"] = select(*head, ASSIGN, objects, body="SELECT * FROM by_objects")
     facts = """facts AS (SELECT p.pic_id, p.obj_id AS a, 'same_supplier' AS verb, q.obj_id AS b FROM objects p JOIN objects q ON p.pic_id = q.pic_id AND p.obj_id < q.obj_id AND p.supplier = q.supplier
   UNION ALL SELECT p.pic_id, p.obj_id, 'same_brand', q.obj_id FROM objects p JOIN objects q ON p.pic_id = q.pic_id AND p.obj_id < q.obj_id AND p.brand = q.brand),
