@@ -75,6 +75,23 @@ def _greedy(close: DataFrame) -> DataFrame:
     return pairs.mapInPandas(run, "query_id int, q_obj int, pic_id long, obj_id int, closeness double")
 
 
+def all_matchings(close: DataFrame, max_objects: int = 7) -> DataFrame:
+    """(query_id, pic_id, matching, q_obj, obj_id, closeness): every injective partial matching of a query's objects
+    into each picture, numbered within the picture; the empty one has no rows. Their number is factorial in the
+    query's objects, so a query with more than max_objects of them is an error.
+    """
+    one = F.struct("q_obj", "obj_id", "closeness")
+    own = close.groupBy("query_id", "pic_id").agg(F.array_sort(F.collect_list(one)).alias("pairs"), F.countDistinct("q_obj").alias("n"))
+    too_many = F.raise_error(F.lit(f"more than {max_objects} query objects: the number of matchings is factorial"))
+    own = own.withColumn("pairs", F.when(F.col("n") > max_objects, too_many.cast(own.schema["pairs"].dataType)).otherwise(F.col("pairs")))
+    # each pair either stays out or extends the matchings that use neither of its objects
+    free = lambda m, p: ~F.exists(m, lambda x: (x["q_obj"] == p["q_obj"]) | (x["obj_id"] == p["obj_id"]))
+    grown = lambda done, p: F.concat(done, F.transform(F.filter(done, lambda m: free(m, p)), lambda m: F.array_append(m, p)))
+    none = F.array(F.array().cast(own.schema["pairs"].dataType))
+    every = own.select("query_id", "pic_id", F.posexplode(F.aggregate("pairs", none, grown)).alias("matching", "pairs"))
+    return every.select("query_id", "pic_id", "matching", F.inline("pairs"))
+
+
 def ambiguous(close: DataFrame) -> DataFrame:
     """(query_id, pic_id, q_obj, n_best): query objects with more than one closest object."""
     top = Window.partitionBy("query_id", "pic_id", "q_obj").orderBy(F.desc("closeness"))
@@ -86,8 +103,11 @@ def object_score(assignment: DataFrame) -> DataFrame:
     return assignment.groupBy("query_id", "pic_id").agg(F.round(F.sum(F.col("closeness").cast("decimal(20,9)")), 6).cast("double").alias("object_score"))  # exact, in any order
 
 
-def verb_idf(nonspatial: DataFrame, pictures: int) -> DataFrame:
-    return nonspatial.groupBy("verb").agg(F.log(F.lit(float(pictures)) / F.countDistinct("pic_id")).alias("idf"))
+def verb_idf(nonspatial: DataFrame, objects: DataFrame) -> DataFrame:
+    """(verb, idf): idf = ln(pictures / pictures that have the verb)."""
+    n = objects.agg(F.countDistinct("pic_id").alias("n"))
+    counted = nonspatial.groupBy("verb").agg(F.countDistinct("pic_id").alias("df"))
+    return counted.join(F.broadcast(n)).select("verb", F.log(F.col("n") / F.col("df")).alias("idf"))
 
 
 def nonspatial_score(q_nonspatial: DataFrame, assignment: DataFrame, nonspatial: DataFrame, idf: DataFrame) -> DataFrame:

@@ -93,6 +93,18 @@ def compression_ratio(flags: DataFrame) -> DataFrame:
     return flags.groupBy("kind").agg(F.count("*").alias("n_entailed"), F.count_if("is_essential").alias("n_essential")).withColumn("ratio", F.round(F.col("n_essential") / F.col("n_entailed"), 6))
 
 
+def matching_gap(restricted: DataFrame, exhaustive: DataFrame, top_u: int) -> DataFrame:
+    """(query_id, n_pictures, n_matchings, n_same, max_gap, top_shared): how far scores over one maximal matching fall
+    short of those over all matchings, and how many of the best top_u pictures are the same."""
+    key = ["query_id", "pic_id"]
+    ours, full = restricted.select(*key, F.col("score").alias("one")), exhaustive.select(*key, "n_matchings", F.col("score").alias("all"))
+    both = full.join(ours, key, "left").withColumn("one", F.coalesce("one", F.lit(0.0)))
+    place = lambda c: F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc(c), "pic_id")) <= top_u
+    marked = both.withColumn("top_one", place("one")).withColumn("top_all", place("all"))
+    gap = F.col("all") - F.col("one")
+    return marked.groupBy("query_id").agg(F.count("*").alias("n_pictures"), F.sum("n_matchings").alias("n_matchings"), F.count_if(gap <= 1e-5).alias("n_same"), F.round(F.max(gap), 4).alias("max_gap"), F.count_if(F.col("top_one") & F.col("top_all")).alias("top_shared"))
+
+
 def soundness_violations(scored: DataFrame, exact_matches: DataFrame) -> DataFrame:
     """(query_id, n): pictures that are no exact match but score as high as one that is."""
     marked = scored.join(exact_matches.select("query_id", "pic_id").withColumn("exact", F.lit(True)), ["query_id", "pic_id"], "left")

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..sources.io import stored
+from .matching import all_matchings
 from .postings import lookup
 from .scoring import PreparedQuery, satisfied_sets, score_sets
 
@@ -44,6 +45,18 @@ def score_exact(found: DataFrame, prepared: PreparedQuery, memo: bool = True) ->
     return sets.join(score_sets(sets.select(*key).distinct(), prepared), key).select("query_id", "pic_id", "score")
 
 
+def exhaustive_similarity(prepared: PreparedQuery, close: DataFrame, postings: DataFrame, max_objects: int = 7) -> DataFrame:
+    """(query_id, pic_id, n_matchings, score): the best sum of object and spatial score over all matchings, with the
+    empty one counted. The sound measure that the restricted one stands in for; factorial in the query's objects."""
+    key = ["query_id", "pic_id", "matching"]
+    every = stored(all_matchings(close, max_objects), "matchings")
+    by_object = every.groupBy(*key).agg(F.sum(F.col("closeness").cast("decimal(20,9)")).cast("double").alias("objects"))
+    found = lookup(prepared.entailed, every, postings, ["matching"])
+    spatial = score_sets(satisfied_sets(found, prepared.words, ["matching"]), prepared).select(*key, "score")
+    both = by_object.join(spatial, key, "left").select(*key, (F.col("objects") + F.coalesce("score", F.lit(0.0))).alias("score"))
+    return both.groupBy("query_id", "pic_id").agg((F.count("*") + 1).alias("n_matchings"), F.round(F.max("score"), 6).alias("score"))
+
+
 def rank_exact(prepared: PreparedQuery, assignment: DataFrame, postings: DataFrame, top_u: int, memo: bool = True, ties: str = "pic_id") -> DataFrame:
     return top(score_exact(lookup(prepared.entailed, assignment, postings), prepared, memo), top_u, ties)
 

@@ -70,10 +70,10 @@ def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essen
     return PreparedQuery(entailed, deductions, longest)
 
 
-def satisfied_sets(found: DataFrame, words: int) -> DataFrame:
+def satisfied_sets(found: DataFrame, words: int, by: Sequence[str] = ()) -> DataFrame:
     """(query_id, pic_id, s0, s1, ...): lookup rows gathered to one set per picture; partial sums on the map side."""
     bit = F.expr(f"shiftleft(1L, rel_ord % {WORD})")
-    return found.groupBy("query_id", "pic_id").agg(*[F.coalesce(F.bit_or(F.when(F.floor(F.col("rel_ord") / WORD) == i, bit)), F.lit(0).cast("bigint")).alias(f"s{i}") for i in range(words)])
+    return found.groupBy("query_id", "pic_id", *by).agg(*[F.coalesce(F.bit_or(F.when(F.floor(F.col("rel_ord") / WORD) == i, bit)), F.lit(0).cast("bigint")).alias(f"s{i}") for i in range(words)])
 
 
 def set_score(words: int) -> Column:

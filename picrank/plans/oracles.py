@@ -223,12 +223,30 @@ def _oracles() -> dict[str, str]:
     o["object_score"] = select(*head, ASSIGN, objects, body="SELECT * FROM by_objects")
     facts = """facts AS (SELECT p.pic_id, p.obj_id AS a, 'same_supplier' AS verb, q.obj_id AS b FROM objects p JOIN objects q ON p.pic_id = q.pic_id AND p.obj_id < q.obj_id AND p.supplier = q.supplier
   UNION ALL SELECT p.pic_id, p.obj_id, 'same_brand', q.obj_id FROM objects p JOIN objects q ON p.pic_id = q.pic_id AND p.obj_id < q.obj_id AND p.brand = q.brand),
-verbs AS (SELECT verb, ln(1000.0 / count(DISTINCT pic_id)) AS idf FROM facts GROUP BY 1), both_ways AS (SELECT pic_id, a, verb, b FROM facts UNION ALL SELECT pic_id, b, verb, a FROM facts),
+verbs AS (SELECT verb, ln((SELECT count(DISTINCT pic_id) FROM objects) / count(DISTINCT pic_id)) AS idf FROM facts GROUP BY 1), both_ways AS (SELECT pic_id, a, verb, b FROM facts UNION ALL SELECT pic_id, b, verb, a FROM facts),
 by_facts AS (SELECT s.query_id, s.pic_id, round(sum(v.idf), 6) AS nonspatial_score FROM facts f JOIN picks k ON k.pic_id = f.pic_id JOIN verbs v ON v.verb = f.verb
   JOIN assignment s ON s.query_id = k.query_id AND s.q_obj = f.a JOIN assignment t ON t.query_id = k.query_id AND t.pic_id = s.pic_id AND t.q_obj = f.b
   WHERE EXISTS (SELECT 1 FROM both_ways h WHERE h.pic_id = s.pic_id AND h.verb = f.verb AND h.a = s.obj_id AND h.b = t.obj_id) GROUP BY 1, 2)"""
     o["nonspatial_score"] = select(*head, ASSIGN, facts, body="SELECT * FROM by_facts")
     total = "totals AS (SELECT query_id, pic_id, coalesce(object_score, 0) AS object_score, coalesce(nonspatial_score, 0) AS nonspatial_score, coalesce(s.score, 0) AS spatial_score, round(coalesce(object_score, 0) + coalesce(nonspatial_score, 0) + coalesce(s.score, 0), 6) AS score FROM by_objects FULL JOIN by_facts USING (query_id, pic_id) FULL JOIN scored s USING (query_id, pic_id))"
+    few = [SIZED, PICKS.replace("GROUP BY 1 ORDER", "GROUP BY 1 HAVING count(*) <= 6 ORDER"), *basket[2:6]]
+    walk = """walk(query_id, pic_id, k, chosen) AS (SELECT DISTINCT query_id, pic_id, 0, []::INTEGER[] FROM close
+  UNION ALL SELECT w.query_id, w.pic_id, w.k + 1, list_append(w.chosen, c.obj_id) FROM walk w JOIN (SELECT query_id, pic_id, q_obj, obj_id FROM close UNION ALL SELECT query_id, pic_id, unnest(range(1, 7)), 0 FROM (SELECT DISTINCT query_id, pic_id FROM close)) c
+    ON c.query_id = w.query_id AND c.pic_id = w.pic_id AND c.q_obj = w.k + 1 WHERE c.obj_id = 0 OR NOT list_contains(w.chosen, c.obj_id))"""
+    gap = """done AS (SELECT *, row_number() OVER () AS m FROM walk WHERE k = 6),
+placed AS (SELECT query_id, pic_id, m, CAST(unnest(range(1, 7)) AS INTEGER) AS q_obj, unnest(chosen) AS obj_id FROM done),
+by_m AS (SELECT m, sum(CAST(c.closeness AS DECIMAL(20, 9)))::DOUBLE AS objects FROM placed JOIN close c USING (query_id, pic_id, q_obj, obj_id) GROUP BY 1),
+asked AS (SELECT query_id, a, kind, b FROM rels JOIN picks ON pic_id = owner_id),
+met(query_id, pic_id, m) AS (SELECT query_id, pic_id, s.m FROM asked q JOIN (SELECT query_id, pic_id, m, q_obj AS a, obj_id AS oa FROM placed WHERE obj_id > 0) s USING (query_id, a)
+  JOIN (SELECT m, q_obj AS b, obj_id AS ob FROM placed WHERE obj_id > 0) t ON t.m = s.m AND t.b = q.b
+  JOIN rels r ON r.owner_id = s.pic_id AND r.kind = q.kind AND r.a = CASE WHEN q.kind = 'overlaps' THEN least(oa, ob) ELSE oa END AND r.b = CASE WHEN q.kind = 'overlaps' THEN greatest(oa, ob) ELSE ob END),
+full_scores AS (SELECT query_id, pic_id, count(*) AS n_matchings, round(max(coalesce(objects, 0) + coalesce(n, 0)), 6) AS every FROM done LEFT JOIN by_m USING (m) LEFT JOIN (SELECT m, count(*) AS n FROM met GROUP BY 1) USING (m) GROUP BY 1, 2),
+one_met AS (SELECT q.query_id, s.pic_id, count(*) AS n FROM asked q JOIN assignment s ON s.query_id = q.query_id AND s.q_obj = q.a JOIN assignment t ON t.query_id = q.query_id AND t.pic_id = s.pic_id AND t.q_obj = q.b
+  JOIN rels r ON r.owner_id = s.pic_id AND r.kind = q.kind AND r.a = CASE WHEN q.kind = 'overlaps' THEN least(s.obj_id, t.obj_id) ELSE s.obj_id END AND r.b = CASE WHEN q.kind = 'overlaps' THEN greatest(s.obj_id, t.obj_id) ELSE t.obj_id END GROUP BY 1, 2),
+both_scores AS (SELECT query_id, pic_id, n_matchings, every, round(coalesce(o.object_score, 0) + coalesce(r.n, 0), 6) AS one FROM full_scores LEFT JOIN by_objects o USING (query_id, pic_id) LEFT JOIN one_met r USING (query_id, pic_id)),
+placed_scores AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY one DESC, pic_id) <= 10 AS top_one, row_number() OVER (PARTITION BY query_id ORDER BY every DESC, pic_id) <= 10 AS top_all FROM both_scores)"""
+    o["matching_gap"] = select(*few, objects, walk, gap, body="SELECT query_id, count(*) AS n_pictures, CAST(sum(n_matchings) AS BIGINT) AS n_matchings, count_if(every - one <= 1e-5) AS n_same, round(max(every - one), 4) AS max_gap, count_if(top_one AND top_all) AS top_shared FROM placed_scores GROUP BY 1", recursive=True)
+    o["people_total_similarity"] = "SELECT CAST(1 AS INTEGER) AS query_id, CAST(p AS BIGINT) AS pic_id, round(o, 6) AS object_score, round(v, 6) AS nonspatial_score, s AS spatial_score, round(round(o, 6) + round(v, 6) + s, 6) AS score FROM (VALUES (1, 2 * ln(1.5), ln(3), 1.0::DOUBLE), (2, 0.0::DOUBLE, 0.0::DOUBLE, 1.0::DOUBLE), (3, 2 * ln(1.5), 0.0::DOUBLE, 0.0::DOUBLE)) t(p, o, v, s)"
     every = [*basket, objects, facts, total]
     o["total_similarity"] = select(*every, body="SELECT * FROM totals")
     o["rank_total"] = select(*every, body=RANK.format(src="totals", u=50))

@@ -241,7 +241,7 @@ def object_score(spark, d):
 def _nonspatial(spark, d, r):
     facts = pictures.nonspatial_relations(spark, d)
     asked = facts.join(F.broadcast(w.picks(r.objects)), "pic_id").select("query_id", "a", "verb", "b")
-    return matching.nonspatial_score(asked, r.assignment, facts, matching.verb_idf(facts, 1000))
+    return matching.nonspatial_score(asked, r.assignment, facts, matching.verb_idf(facts, r.objects))
 
 
 @query
@@ -255,6 +255,21 @@ def total_similarity(spark, d):
     return ranking.total_similarity(matching.object_score(r.assignment), _nonspatial(spark, d, r), ranking.score_exact(r.found(), r.prepared))
 
 
+@query
+def matching_gap(spark, d):
+    """The similarity over one maximal matching beside that over all matchings, for queries of up to six objects."""
+    r = w.basket_retrieval(spark, d, "all_satisfied", max_objects=6)
+    none = spark.createDataFrame([], "query_id int, pic_id long, nonspatial_score double")
+    restricted = ranking.total_similarity(matching.object_score(r.assignment), none, ranking.score_exact(r.found(), r.prepared)).select("query_id", "pic_id", "score")
+    return measures.matching_gap(restricted, ranking.exhaustive_similarity(r.prepared, r.close, r.postings, 6), 10)
+
+
+@query
+def people_total_similarity(spark, d):
+    q_objects, objects, q_rels, rels, asked, facts = w.people_example(spark)
+    return w.score_people(q_objects, objects, q_rels, rels, asked, facts)
+
+
 # ---------------------------------------------------------------- scoring
 
 

@@ -85,6 +85,32 @@ def score_literals(q_rels: DataFrame, facts: DataFrame, scoring: str) -> DataFra
     return ranking.score_exact(postings.lookup(prepared.entailed, assignment, entries), prepared)
 
 
+#: The two people of the example, a tall and a slender one in a row, shaking hands, and three pictures:
+#: the same scene, other people in the same row, and the same people the other way round.
+PEOPLE = {1: [("man", "tall"), ("woman", "slender")], 2: [("man", "short"), ("woman", "sturdy")], 3: [("woman", "slender"), ("man", "tall")]}
+
+
+def people_example(spark: SparkSession) -> tuple[DataFrame, ...]:
+    """(q_objects, objects, q_rels, rels, asked, facts) of the example: the query is picture 1's scene."""
+    people = [(p, i, who, {"build": build}, {}) for p, own in PEOPLE.items() for i, (who, build) in enumerate(own, 1)]
+    objects = spark.createDataFrame(people, "pic_id long, obj_id int, obj_type string, cat_attrs map<string,string>, num_attrs map<string,double>")
+    q_objects = objects.where("pic_id = 1").select(F.lit(1).alias("query_id"), F.col("obj_id").alias("q_obj"), "obj_type", "cat_attrs", "num_attrs")
+    q_rels = spark.createDataFrame([(1, 1, "left_of", 2)], "query_id int, a int, kind string, b int")
+    rels = spark.createDataFrame([(p, 1, "left_of", 2) for p in PEOPLE], "owner_id long, a int, kind string, b int")
+    asked = spark.createDataFrame([(1, 1, "hand-shake", 2)], "query_id int, a int, verb string, b int")
+    facts = spark.createDataFrame([(1, 1, "hand-shake", 2)], "pic_id long, a int, verb string, b int")
+    return q_objects, objects, q_rels, rels, asked, facts
+
+
+def score_people(q_objects: DataFrame, objects: DataFrame, q_rels: DataFrame, rels: DataFrame, asked: DataFrame, facts: DataFrame) -> DataFrame:
+    """(query_id, pic_id, object_score, nonspatial_score, spatial_score, score) of the example's pictures."""
+    prepared = prepare_query(q_objects, q_rels, kinds=LITERAL_KINDS)
+    assignment = matching.assign(matching.closeness(q_objects, objects, matching.attr_idf(objects), {}))
+    found = postings.lookup(prepared.entailed, assignment, postings.build_postings(objects, rels))
+    spoken = matching.nonspatial_score(asked, assignment, facts, matching.verb_idf(facts, objects))
+    return ranking.total_similarity(matching.object_score(assignment), spoken, ranking.score_exact(found, prepared))
+
+
 @dataclass
 class Retrieval:
     """All that the ranking methods need, for one collection and one set of queries."""
@@ -103,15 +129,16 @@ class Retrieval:
         return postings.lookup(self.prepared.entailed, self.assignment, self.postings)
 
 
-def picks(objects: DataFrame, n: int = 10) -> DataFrame:
-    """(pic_id, query_id): the n pictures with most objects, numbered from 1, ties to the lower pic_id."""
-    sizes = objects.groupBy("pic_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "pic_id").limit(n)  # n rows
+def picks(objects: DataFrame, n: int = 10, max_objects: int | None = None) -> DataFrame:
+    """(pic_id, query_id): the n pictures with most objects (of those with max_objects at most), numbered from 1, ties
+    to the lower pic_id."""
+    sizes = objects.groupBy("pic_id").agg(F.count("*").alias("n")).where(F.lit(True) if max_objects is None else F.col("n") <= max_objects).orderBy(F.desc("n"), "pic_id").limit(n)  # n rows
     return sizes.select("pic_id", F.row_number().over(Window.orderBy(F.desc("n"), "pic_id")).cast("int").alias("query_id"))
 
 
-def by_example(objects: DataFrame, kinds=RANKED_KINDS, n: int = 10) -> tuple[DataFrame, DataFrame]:
+def by_example(objects: DataFrame, kinds=RANKED_KINDS, n: int = 10, max_objects: int | None = None) -> tuple[DataFrame, DataFrame]:
     """(q_objects, q_rels) of the picked pictures; only their relationships are extracted."""
-    own = stored(objects.join(F.broadcast(picks(objects, n)), "pic_id"), "examples")
+    own = stored(objects.join(F.broadcast(picks(objects, n, max_objects)), "pic_id"), "examples")
     q_rels = extract_relations(own, kinds).join(F.broadcast(own.select(F.col("pic_id").alias("owner_id"), "query_id").distinct()), "owner_id").select("query_id", "a", "kind", "b")
     return own.select("query_id", F.col("obj_id").alias("q_obj"), "obj_type", "cat_attrs", "num_attrs"), q_rels
 
@@ -126,10 +153,10 @@ def retrieval(objects: DataFrame, q_objects: DataFrame, q_rels: DataFrame, scori
     return Retrieval(objects, rels, q_objects, q_rels, prepared, close, assignment, entries, postings.build_pic_stats(entries))
 
 
-def basket_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", kinds=RANKED_KINDS, n: int = 10, by_size: bool = True) -> Retrieval:
+def basket_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", kinds=RANKED_KINDS, n: int = 10, by_size: bool = True, max_objects: int | None = None) -> Retrieval:
     """Orders ranked against the n orders with most lines."""
     objects = stored(pictures.baskets(spark, sf_dir, by_size), "objects")
-    q_objects, q_rels = by_example(objects, kinds, n)
+    q_objects, q_rels = by_example(objects, kinds, n, max_objects)
     return retrieval(objects, q_objects, q_rels, scoring, kinds, SCALES)
 
 

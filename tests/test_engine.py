@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from picrank.functions import kernel
-from picrank.operators import entail, essential, ranking, relations
+from picrank.operators import entail, essential, matching, ranking, relations
 from picrank.plans import workloads as w
 from picrank.sources import pictures
 
@@ -34,7 +34,7 @@ def sql(sf):
     return c
 
 
-@pytest.mark.parametrize("name", ["account_objects", "rel_counts_rollup", "above_as_described", "entailed_all", "picture_flags", "closeness", "nonspatial_score", "rank_exact_memo", "rank_scan", "rank_estimated_c3", "example1_scores", "star_scores", "monotonicity_check", "work_counters", "entries_saved", "exact_match_essential", "op_join_interval", "op_join_asof", "stream_tumbling"])
+@pytest.mark.parametrize("name", ["account_objects", "rel_counts_rollup", "above_as_described", "entailed_all", "picture_flags", "closeness", "nonspatial_score", "total_similarity", "matching_gap", "people_total_similarity", "rank_exact_memo", "rank_scan", "rank_estimated_c3", "example1_scores", "star_scores", "monotonicity_check", "work_counters", "entries_saved", "exact_match_essential", "op_join_interval", "op_join_asof", "stream_tumbling"])
 def test_query_equals_its_sql(spark, sf, sql, name):
     assert plain(entry.queries()[name](spark, sf).toPandas()) == plain(sql.sql(entry.oracle_sql()[name]).df())
 
@@ -77,6 +77,19 @@ def test_methods_agree_and_estimates_bound(spark, sf):
     assert low.count() == 0
 
 
+def test_all_matchings(spark):
+    pairs = {(1, 1): 1.0, (1, 2): 0.5, (2, 1): 0.25, (2, 3): 2.0, (3, 3): 0.75}
+    close = spark.createDataFrame([(1, 9, q, o, c) for (q, o), c in pairs.items()], "query_id int, pic_id long, q_obj int, obj_id int, closeness double")
+    got = {}
+    for r in matching.all_matchings(close).collect():
+        got.setdefault(r["matching"], set()).add((r["q_obj"], r["obj_id"]))
+    by_q = {q: [o for p, o in pairs if p == q] for q in (1, 2, 3)}
+    want = {frozenset((q, o) for q, o in m.items() if o is not None) for m in kernel.exhaustive_matchings([1, 2, 3], by_q)}
+    assert {frozenset(m) for m in got.values()} | {frozenset()} == want and len(got) == len(want) - 1
+    with pytest.raises(Exception, match="factorial"):
+        matching.all_matchings(close, max_objects=2).collect()
+
+
 def test_estimator_edges(spark):
     made = spark.createDataFrame([(2, 1, 2, 10, 4), (4, 1, 3, 10, 4), (2, 1, 0, 10, 4), (0, 0, 5, 7, 3)], "n_pic int, n_qry int, n_rest int, m_all int, m_ess int")
     got = made.select(F.round(ranking.closed_form(0.1), 6).alias("a"), F.round(ranking.step_by_step(0.1), 6).alias("b")).collect()
