@@ -178,7 +178,7 @@ def grouping_sets(spark, d):
     return e.groupingSets([["event_type"], ["day"]], "event_type", "day").agg(F.count("*").alias("n"))
 
 
-@op("SELECT user_id, count_if(event_type = 'click') AS click, count_if(event_type = 'purchase') AS purchase, count_if(event_type = 'view') AS view FROM events WHERE event_type IN ('click', 'purchase', 'view') GROUP BY 1")
+@op("SELECT user_id, count(*) FILTER (WHERE event_type = 'click') AS click, count(*) FILTER (WHERE event_type = 'purchase') AS purchase, count(*) FILTER (WHERE event_type = 'view') AS view FROM events WHERE event_type IN ('click', 'purchase', 'view') GROUP BY 1")
 def pivot(spark, d):
     e = load(spark, d, "events").where(F.col("event_type").isin("click", "purchase", "view"))
     wide = e.groupBy("user_id").pivot("event_type", ["click", "purchase", "view"]).count()

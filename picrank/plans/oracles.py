@@ -120,9 +120,9 @@ found AS (
     AND f.b = CASE WHEN q.kind IN ('overlaps', 'outside') THEN greatest(s.obj_id, t.obj_id) ELSE t.obj_id END
 )"""
 
-SCORED = "scored AS (SELECT query_id, pic_id, CAST(count_if(is_essential) AS DOUBLE) AS score FROM sat GROUP BY 1, 2)"
-COUNTED = """stats AS (SELECT owner_id AS pic_id, count(*) AS m_all, count_if(is_essential) AS m_ess FROM flags GROUP BY 1),
-counted AS (SELECT query_id, pic_id, count_if(p_essential) AS n_pic, count_if(q_essential AND NOT p_essential) AS n_qry, count_if(NOT q_essential AND NOT p_essential) AS n_rest, any_value(m_all) AS m_all, any_value(m_ess) AS m_ess
+SCORED = "scored AS (SELECT query_id, pic_id, CAST(count(*) FILTER (WHERE is_essential) AS DOUBLE) AS score FROM sat GROUP BY 1, 2)"
+COUNTED = """stats AS (SELECT owner_id AS pic_id, count(*) AS m_all, count(*) FILTER (WHERE is_essential) AS m_ess FROM flags GROUP BY 1),
+counted AS (SELECT query_id, pic_id, count(*) FILTER (WHERE p_essential) AS n_pic, count(*) FILTER (WHERE q_essential AND NOT p_essential) AS n_qry, count(*) FILTER (WHERE NOT q_essential AND NOT p_essential) AS n_rest, any_value(m_all) AS m_all, any_value(m_ess) AS m_ess
   FROM found JOIN stats USING (pic_id) GROUP BY 1, 2)"""
 
 
@@ -209,9 +209,9 @@ def _oracles() -> dict[str, str]:
     o["essential_raw_longest_path"] = select(TYPED, rels(kinds=w.RANKED_KINDS), flags("rels", "flags"), body=f"SELECT {key} FROM flags WHERE is_essential AND kind = 'above'")
     o["essential_definition"] = select(SESSION, rels(), flags("rels", "flags"), body=f"SELECT {key} FROM flags WHERE is_essential")
     o["picture_flags"] = select(TYPED, rels(), flags("rels", "flags"), body=f"SELECT {key}, is_essential FROM flags")
-    o["pic_stats"] = select(TYPED, rels(), flags("rels", "flags"), body="SELECT owner_id AS pic_id, count(*) AS m_all, count_if(is_essential) AS m_ess FROM flags GROUP BY 1")
+    o["pic_stats"] = select(TYPED, rels(), flags("rels", "flags"), body="SELECT owner_id AS pic_id, count(*) AS m_all, count(*) FILTER (WHERE is_essential) AS m_ess FROM flags GROUP BY 1")
     o["compress_restore"] = select(ACCOUNT, rels(), body=f"SELECT {key} FROM rels")
-    o["compression_ratio"] = select(TYPED, rels(), flags("rels", "flags"), body="SELECT kind, count(*) AS n_entailed, count_if(is_essential) AS n_essential, round(count_if(is_essential) / count(*), 6) AS ratio FROM flags GROUP BY 1")
+    o["compression_ratio"] = select(TYPED, rels(), flags("rels", "flags"), body="SELECT kind, count(*) AS n_entailed, count(*) FILTER (WHERE is_essential) AS n_essential, round(count(*) FILTER (WHERE is_essential) / count(*), 6) AS ratio FROM flags GROUP BY 1")
     basket = basket_parts()
     head = basket[:4]
     o["attr_idf"] = select(TYPED, head[3].split(", close AS")[0], body="SELECT attr, value, df, round(idf, 6) AS idf FROM idf")
@@ -245,7 +245,7 @@ one_met AS (SELECT q.query_id, s.pic_id, count(*) AS n FROM asked q JOIN assignm
   JOIN rels r ON r.owner_id = s.pic_id AND r.kind = q.kind AND r.a = CASE WHEN q.kind = 'overlaps' THEN least(s.obj_id, t.obj_id) ELSE s.obj_id END AND r.b = CASE WHEN q.kind = 'overlaps' THEN greatest(s.obj_id, t.obj_id) ELSE t.obj_id END GROUP BY 1, 2),
 both_scores AS (SELECT query_id, pic_id, n_matchings, every, round(coalesce(o.object_score, 0) + coalesce(r.n, 0), 6) AS one FROM full_scores LEFT JOIN by_objects o USING (query_id, pic_id) LEFT JOIN one_met r USING (query_id, pic_id)),
 placed_scores AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY one DESC, pic_id) <= 10 AS top_one, row_number() OVER (PARTITION BY query_id ORDER BY every DESC, pic_id) <= 10 AS top_all FROM both_scores)"""
-    o["matching_gap"] = select(*few, objects, walk, gap, body="SELECT query_id, count(*) AS n_pictures, CAST(sum(n_matchings) AS BIGINT) AS n_matchings, count_if(every - one <= 1e-5) AS n_same, round(max(every - one), 4) AS max_gap, count_if(top_one AND top_all) AS top_shared FROM placed_scores GROUP BY 1", recursive=True)
+    o["matching_gap"] = select(*few, objects, walk, gap, body="SELECT query_id, count(*) AS n_pictures, CAST(sum(n_matchings) AS BIGINT) AS n_matchings, count(*) FILTER (WHERE every - one <= 1e-5) AS n_same, round(max(every - one), 4) AS max_gap, count(*) FILTER (WHERE top_one AND top_all) AS top_shared FROM placed_scores GROUP BY 1", recursive=True)
     o["people_total_similarity"] = "SELECT CAST(1 AS INTEGER) AS query_id, CAST(p AS BIGINT) AS pic_id, round(o, 6) AS object_score, round(v, 6) AS nonspatial_score, s AS spatial_score, round(round(o, 6) + round(v, 6) + s, 6) AS score FROM (VALUES (1, 2 * ln(1.5), ln(3), 1.0::DOUBLE), (2, 0.0::DOUBLE, 0.0::DOUBLE, 1.0::DOUBLE), (3, 2 * ln(1.5), 0.0::DOUBLE, 0.0::DOUBLE)) t(p, o, v, s)"
     every = [*basket, objects, facts, total]
     o["total_similarity"] = select(*every, body="SELECT * FROM totals")
@@ -275,17 +275,17 @@ placed_scores AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY on
     o["capture_depth_basket"] = select(*depth(basket), body="SELECT * FROM depths")
     o["capture_depth_account"] = select(*depth(account_parts()), body="SELECT * FROM depths")
     parts, body = recall(synthetic, "(10), (20), (30), (40), (50)", "(1.0), (1.5), (2.0), (3.0), (5.0)", ["0.1"])
-    o["recall_c_sweep"] = select(*parts, body=f"SELECT query_id, CAST(u AS INTEGER) AS u, CAST(c AS DOUBLE) AS c, round(count_if(place <= floor(c * u)) / count(*), 6) AS recall {body}")
+    o["recall_c_sweep"] = select(*parts, body=f"SELECT query_id, CAST(u AS INTEGER) AS u, CAST(c AS DOUBLE) AS c, round(count(*) FILTER (WHERE place <= floor(c * u)) / count(*), 6) AS recall {body}")
     parts, body = recall(synthetic, "(10), (30), (50)", "(3.0)", ["0.0", "0.05", "0.1", "0.2", "0.5"])
-    o["alpha_sweep"] = select(*parts, body=f"SELECT query_id, CAST(u AS INTEGER) AS u, CAST(c AS DOUBLE) AS c, alpha, round(count_if(place <= floor(c * u)) / count(*), 6) AS recall {body}")
+    o["alpha_sweep"] = select(*parts, body=f"SELECT query_id, CAST(u AS INTEGER) AS u, CAST(c AS DOUBLE) AS c, alpha, round(count(*) FILTER (WHERE place <= floor(c * u)) / count(*), 6) AS recall {body}")
     o["estimate_error"] = select(*synthetic, body=f"SELECT query_id, round(avg(estimate - score), 6) AS mean_error, round(max(abs(estimate - score)), 6) AS largest, count(*) AS n FROM scored JOIN ({estimated()}) USING (query_id, pic_id) GROUP BY 1")
-    o["query_profile"] = select(SYNTHETIC_QUERIES, rels("q_rels", w.RANKED_KINDS, "drawn"), flags("q_rels", "q_all"), body="SELECT CAST(owner_id AS INTEGER) AS query_id, (SELECT count(*) FROM drawn d WHERE d.pic_id = owner_id) AS n_objects, count_if(is_essential) AS n_essential, count_if(NOT is_essential) AS n_inessential FROM q_all GROUP BY owner_id")
+    o["query_profile"] = select(SYNTHETIC_QUERIES, rels("q_rels", w.RANKED_KINDS, "drawn"), flags("q_rels", "q_all"), body="SELECT CAST(owner_id AS INTEGER) AS query_id, (SELECT count(*) FROM drawn d WHERE d.pic_id = owner_id) AS n_objects, count(*) FILTER (WHERE is_essential) AS n_essential, count(*) FILTER (WHERE NOT is_essential) AS n_inessential FROM q_all GROUP BY owner_id")
     work = "k AS (SELECT query_id, count(*) AS n_entailed FROM q_flags GROUP BY 1), e AS (SELECT query_id, count(*) AS n_entries, count(DISTINCT pic_id) AS n_candidates FROM found GROUP BY 1)"
     sets = "SELECT query_id, count(DISTINCT s) AS n_distinct_sat FROM (SELECT query_id, pic_id, string_agg(kind || a || '-' || b, ',' ORDER BY kind, a, b) AS s FROM found GROUP BY 1, 2) GROUP BY 1"
     o["distinct_satisfied"] = select(*basket, body=sets)
     o["work_counters"] = select(*basket, work, body=f"SELECT query_id, n_entailed, n_entries, n_candidates, n_distinct_sat FROM k JOIN e USING (query_id) JOIN ({sets}) USING (query_id)")
     asked = "asked AS (SELECT q.query_id, q.a, q.kind, q.b, q.is_essential, p.obj_type AS type_a, r.obj_type AS type_b FROM q_flags q JOIN q_objects p ON p.query_id = q.query_id AND p.q_obj = q.a JOIN q_objects r ON r.query_id = q.query_id AND r.q_obj = q.b), sizes AS (SELECT p.obj_type AS type_a, f.kind, q.obj_type AS type_b, count(*) AS n FROM flags f JOIN objects p ON p.pic_id = f.owner_id AND p.obj_id = f.a JOIN objects q ON q.pic_id = f.owner_id AND q.obj_id = f.b GROUP BY 1, 2, 3)"
-    o["entries_saved"] = select(*basket, asked, body="SELECT query_id, count(*) AS lists_full, count_if(is_essential) AS lists_essential, CAST(sum(coalesce(n, 0)) AS BIGINT) AS entries_full, CAST(sum(CASE WHEN is_essential THEN coalesce(n, 0) ELSE 0 END) AS BIGINT) AS entries_essential FROM asked LEFT JOIN sizes USING (type_a, kind, type_b) GROUP BY 1")
+    o["entries_saved"] = select(*basket, asked, body="SELECT query_id, count(*) AS lists_full, count(*) FILTER (WHERE is_essential) AS lists_essential, CAST(sum(coalesce(n, 0)) AS BIGINT) AS entries_full, CAST(sum(CASE WHEN is_essential THEN coalesce(n, 0) ELSE 0 END) AS BIGINT) AS entries_essential FROM asked LEFT JOIN sizes USING (type_a, kind, type_b) GROUP BY 1")
     o["exact_match_full"] = o["exact_match_essential"] = select(*basket, body="SELECT query_id, pic_id FROM found GROUP BY 1, 2 HAVING count(*) = (SELECT count(*) FROM q_flags f WHERE f.query_id = found.query_id)")
     return o
 
