@@ -17,8 +17,6 @@ share its id; an empty table gives an empty result; extra columns are ignored; t
 
 from __future__ import annotations
 
-from math import ceil
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -83,8 +81,8 @@ def scan_licenses(docs: DataFrame, templates: dict[str, str] | None = None, cont
     templates = TEMPLATES if templates is None else templates
     spark = docs.sparkSession
     known = template_table(spark, templates, bands)
-    least = [r["h"] for r in known.select("h").distinct().collect()]  # at most templates x bands, whatever the input
-    width = max((ceil(1.5 * len(t.split())) for t in templates.values()), default=1)
+    rows = known.select("h", "width").distinct().collect()  # at most templates x bands, whatever the input
+    least, width = list({r["h"] for r in rows}), max((r["width"] for r in rows), default=1)
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), words_of(non_null_text(text_col)).alias("words")).withColumn("hashes", hashes_of(F.col("words")))
     hits = F.filter(F.transform("hashes", lambda h, i: F.when(h.isin(least) if least else F.lit(False), i)), lambda i: i.isNotNull())
     # around a hit: all windows that hold it lie within `width` shingles on either side

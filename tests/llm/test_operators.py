@@ -318,6 +318,15 @@ def test_licenses(spark, docs):
     assert licenses.scan_licenses(df.where("false")).count() == 0
 
 
+def test_long_templates_at_any_depth(spark):
+    long = {k: t for k, t in licenses.TEMPLATES.items() if len(t.split()) > 10}
+    keys, depths = sorted(long), range(0, 301, 3)
+    df = spark.createDataFrame([(1000 * k + at, "x " * at + long[name] + " y" * 120) for k, name in enumerate(keys) for at in depths], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in licenses.scan_licenses(df).where("containment = 1").collect() if r["license"] == keys[r["doc_id"] // 1000]}
+    assert set(got) == {1000 * k + at for k in range(len(keys)) for at in depths}
+    assert all(r["first_word"] <= r["doc_id"] % 1000 for r in got.values())
+
+
 def test_license_scan_is_native(spark, docs):
     plan = licenses.scan_licenses(docs)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Pandas|Arrow", plan)
