@@ -78,14 +78,16 @@ def work_counters(found: DataFrame, sets: DataFrame, entailed: DataFrame) -> Dat
 
 
 def monotonicity_violations(scored_sets: DataFrame) -> DataFrame:
-    """(query_id, n_pairs, n_violations) over distinct satisfied sets of a query of which one holds the other."""
+    """(query_id, n_pairs, n_violations) over distinct satisfied sets of a query of which one holds the other. A score
+    is a number or, compared exactly, an array of counts by tier."""
     words = [c for c in scored_sets.columns if c.startswith("s") and c[1:].isdigit()]
     one = scored_sets.select("query_id", *words, "score").distinct()
     two = one.select("query_id", *[F.col(w).alias(f"t{w[1:]}") for w in words], F.col("score").alias("score2"))
     pairs = one.join(two, "query_id")
     for w in words:
         pairs = pairs.where(F.col(w).bitwiseAND(F.bitwise_not(F.col(f"t{w[1:]}"))) == 0)
-    return pairs.groupBy("query_id").agg(F.count("*").alias("n_pairs"), F.count_if(F.col("score") > F.col("score2") + 1e-9).alias("n_violations"))
+    most = F.col("score2") if scored_sets.schema["score"].dataType.typeName() == "array" else F.col("score2") + 1e-9
+    return pairs.groupBy("query_id").agg(F.count("*").alias("n_pairs"), F.count_if(F.col("score") > most).alias("n_violations"))
 
 
 def compression_ratio(flags: DataFrame) -> DataFrame:

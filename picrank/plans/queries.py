@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import kernel
 from ..operators import applications, entail, essential, matching, measures, postings, ranking, relations
-from ..operators.scoring import prepare_query, satisfied_sets, score_sets
+from ..operators.scoring import SCORINGS, exact_key, prepare_query, satisfied_sets, score_sets
 from ..sources import pictures
 from ..sources.io import stored
 from . import workloads as w
@@ -464,7 +464,7 @@ def work_counters(spark, d):
 
 @query
 def monotonicity_check(spark, d):
-    """Both weightings over the distinct satisfied sets of the simulated queries and of a star."""
+    """Scorings over the two literal pictures of a star only; `monotonicity_pictures` has those of the data."""
     out = None
     for scoring in ("essential_equal", "essential_tiered", "all_satisfied"):
         q, facts = w.star(spark, 3, 3)
@@ -476,6 +476,29 @@ def monotonicity_check(spark, d):
     return out
 
 
+@query
+def monotonicity_pictures(spark, d):
+    """(input, scoring, query_id, n_pairs, n_violations): every scoring over the distinct satisfied sets of the simulated
+    queries, of the baskets and of a star. Tiered scores are compared tier by tier, as their weights get very small."""
+    star_rels, facts = w.star(spark, 3, 3)
+    inputs = [("star", w.one_type_per_object(star_rels), star_rels, w.LITERAL_KINDS, lambda p: postings.lookup(p.entailed, *w.pictures_of_facts(star_rels, facts)))]
+    for name, make in (("simulated", w.synthetic_retrieval), ("baskets", w.basket_retrieval)):
+        r = make(spark, d)
+        inputs.append((name, r.q_objects, r.q_rels, w.RANKED_KINDS, lambda _, r=r: r.found()))
+    out = None
+    for name, q_objects, q_rels, kinds, found in inputs:
+        sets = None
+        for scoring in SCORINGS:
+            prepared = prepare_query(q_objects, q_rels, scoring, kinds=kinds)
+            if sets is None:  # the same for all scorings
+                sets = stored(satisfied_sets(found(prepared), prepared.words).drop("pic_id").distinct(), "sets")
+            scored = exact_key(sets, prepared).withColumnRenamed("counts", "score") if scoring == "essential_tiered" else score_sets(sets, prepared)
+            own = measures.monotonicity_violations(scored).select(F.lit(name).alias("input"), F.lit(scoring).alias("scoring"), "query_id", "n_pairs", "n_violations")
+            own = stored(own, "monotonicity")  # a few rows; one plan of all inputs and scorings would burden the driver
+            out = own if out is None else out.unionByName(own)
+    return out
+
+
 @query
 def entries_saved(spark, d):
     r = w.basket_retrieval(spark, d)

@@ -77,6 +77,22 @@ def test_methods_agree_and_estimates_bound(spark, sf):
     assert low.count() == 0
 
 
+def test_monotonicity_of_pictures(spark, sf):
+    got = {(r["input"], r["scoring"], r["query_id"]): (r["n_pairs"], r["n_violations"]) for r in entry.queries()["monotonicity_pictures"](spark, sf).collect()}
+    assert got["star", "essential_equal", 1] == (3, 1) and got["star", "essential_tiered", 1] == (3, 0)
+    assert not any(bad for (_, scoring, _), (_, bad) in got.items() if scoring != "essential_equal")
+    for name, r in (("baskets", w.basket_retrieval(spark, sf)), ("simulated", w.synthetic_retrieval(spark, sf))):
+        known = {(x["query_id"], x["rel_ord"]): (x["a"], x["kind"], x["b"]) for x in r.prepared.entailed.collect()}
+        own = {}
+        for x in r.found().collect():
+            own.setdefault((x["query_id"], x["pic_id"]), set()).add(known[x["query_id"], x["rel_ord"]])
+        for q in {q for q, _ in known}:
+            size = {s: len(kernel.essential(s)) for s in {frozenset(s) for (x, _), s in own.items() if x == q}}
+            pairs = [(s, t) for s in size for t in size if s <= t]
+            assert got[name, "essential_equal", q] == (len(pairs), sum(size[s] > size[t] for s, t in pairs))
+            assert all(got[name, scoring, q][0] == len(pairs) for scoring in ("all_satisfied", "explicit_only", "essential_tiered"))
+
+
 def test_all_matchings(spark):
     pairs = {(1, 1): 1.0, (1, 2): 0.5, (2, 1): 0.25, (2, 3): 2.0, (3, 3): 0.75}
     close = spark.createDataFrame([(1, 9, q, o, c) for (q, o), c in pairs.items()], "query_id int, pic_id long, q_obj int, obj_id int, closeness double")
