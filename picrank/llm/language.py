@@ -8,7 +8,9 @@ The parse runs in lockstep over many stretches of text at once, a row of states
 stretches of `stretch` characters, each parsed from its own start, and the counts of a text's stretches are added.
 
 Bounds of the fit, all parameters: `sample_rows` rows per language (those with the smallest hash of their id), the
-first `sample_chars` characters of each, `language_chars` characters per language. Every whole text is parsed.
+first `sample_chars` characters of each, `language_chars` characters per language. Every whole text is parsed. Every letter of the samples
+has its own code: transitions by the `dense_symbols` most frequent ones are a dense table, those by all others are
+sorted keys, so scripts of thousands of letters cost no table of that width.
 
 Edge cases: null texts and texts without a letter are `und` with score 0; with nothing learnt every text is `und`;
 ties go to the alphabetically first language; repeated rows each get their result; an empty table gives an empty
@@ -63,32 +65,38 @@ class SuffixAutomaton:
             link[new] = q
         self.last = new
 
-    def table(self, symbols: int) -> np.ndarray:
-        """state * symbols + symbol -> next state, -1 where there is none."""
-        out = np.full((len(self.next), symbols), -1, np.int32)
+    def table(self, width: int, symbols: int) -> tuple[np.ndarray, np.ndarray]:
+        """[state, symbol] -> next state, -1 where there is none, for symbols under width; rows (state, symbol, next
+        state) for the others under `symbols`."""
+        out, rest = np.full((len(self.next), width), -1, np.int32), []
         for s, row in enumerate(self.next):
             for c, t in row.items():
-                out[s, c] = t
-        return out
+                if c < width:
+                    out[s, c] = t
+                elif c < symbols:
+                    rest.append((s, c, t))
+        return out, np.array(rest, np.int64).reshape(-1, 3)
 
 
 class Languages:
-    """The learnt languages: names, the code of every character, one table of all automata in a row."""
+    """The learnt languages: names, the code of every character, one table of all automata in a row and sorted keys
+    (state, symbol) beside it for symbols beyond the dense_symbols most frequent letters."""
 
-    def __init__(self, samples: dict[str, list[str]], max_symbols: int = 120):
+    def __init__(self, samples: dict[str, list[str]], dense_symbols: int = 120):
         from collections import Counter
 
         self.names = sorted(samples)
         seen = Counter(c for texts in samples.values() for t in texts for c in t.lower() if LETTER.match(c))
-        kept = [c for c, _ in sorted(seen.items(), key=lambda x: (-x[1], x[0]))[:max_symbols]]
+        kept = [c for c, _ in sorted(seen.items(), key=lambda x: (-x[1], x[0]))]
         self.symbols = len(kept) + 2  # code 0: anything but a letter; the last: other letters, which no sample has
-        self.of_char = np.zeros(0x110000, np.uint8)
+        self.width = min(len(kept), dense_symbols) + 1
+        self.of_char = np.zeros(0x110000, np.int32)
         for i in range(0x110000):
-            if i < 0x3134F and chr(i).isalpha():
+            if chr(i).isalpha():
                 self.of_char[i] = self.symbols - 1
         for k, c in enumerate(kept):
             self.of_char[ord(c)] = k + 1
-        tables = []
+        tables, rests = [], []
         for name in self.names:
             automaton = SuffixAutomaton()
             for text in samples[name]:
@@ -96,11 +104,34 @@ class Languages:
                     if c != self.symbols - 1:
                         automaton.add(c)
                 automaton.add(self.symbols)  # a border that no text has
-            tables.append(automaton.table(self.symbols + 1)[:, : self.symbols])
+            dense, rest = automaton.table(self.width, self.symbols)
+            tables.append(dense)
+            rests.append(rest)
         starts = np.concatenate([[0], np.cumsum([len(t) for t in tables])])[: len(tables)].astype(np.int32)
         # states are numbered through, so a state alone names its language
         self.table = np.concatenate([np.where(t >= 0, t + s, -1) for t, s in zip(tables, starts, strict=True)]).astype(np.int32).reshape(-1) if tables else np.zeros(0, np.int32)
         self.roots = starts
+        rest = np.concatenate([np.zeros((0, 3), np.int64), *[r + [s, 0, s] for r, s in zip(rests, starts.tolist(), strict=True)]])
+        keys = rest[:, 0] * self.symbols + rest[:, 1]
+        order = np.argsort(keys)
+        self.keys, self.targets = keys[order], rest[order, 2].astype(np.int32)
+        self.from_root = self.moves(np.repeat(self.roots[:, None], self.symbols, axis=1), np.arange(self.symbols, dtype=np.int32))
+
+    def moves(self, state: np.ndarray, symbol: np.ndarray) -> np.ndarray:
+        """[language, lane]: the next state of each state by its lane's symbol, -1 where there is none."""
+        if not len(self.table):
+            return np.full(state.shape, -1, np.int32)
+        out = self.table[state * self.width + np.minimum(symbol, self.width - 1)]
+        beyond = np.flatnonzero(symbol >= self.width)
+        if len(beyond):
+            keys = state[:, beyond].astype(np.int64) * self.symbols + symbol[beyond]
+            at = np.searchsorted(self.keys, keys)
+            found = at < len(self.keys)
+            found[found] = self.keys[at[found]] == keys[found]
+            got = np.full(keys.shape, -1, np.int32)
+            got[found] = self.targets[at[found]]
+            out[:, beyond] = got
+        return out
 
     def codes(self, text: str) -> np.ndarray:
         """Codes of the lower-cased text, runs of other characters as one."""
@@ -113,7 +144,6 @@ class Languages:
         """[language, stretch]: phrases that each stretch needs."""
         sizes = np.fromiter(map(len, stretches), np.int64, len(stretches))
         order = np.argsort(-sizes, kind="stable")
-        n = self.symbols
         lanes = np.zeros((sizes.max(initial=0), len(stretches)), np.int32)
         for lane, k in enumerate(order.tolist()):
             lanes[: sizes[k], lane] = stretches[k]
@@ -121,14 +151,13 @@ class Languages:
         state = np.repeat(self.roots[:, None], len(stretches), axis=1).astype(np.int32)
         count = np.zeros(state.shape, np.int32)
         root = self.roots[:, None]
-        from_root = np.stack([self.table[r * n : r * n + n] for r in self.roots])
-        unknown = from_root < 0
-        from_root = np.where(unknown, root, from_root).astype(np.int32)
+        unknown = self.from_root < 0
+        from_root = np.where(unknown, root, self.from_root).astype(np.int32)
         for step in range(len(lanes)):
             m = active[step]
             c = lanes[step, :m]
             s = state[:, :m]
-            moved = self.table[s * n + c]
+            moved = self.moves(s, c)
             row, lane = np.nonzero(moved < 0)
             at_root = s[row, lane] == self.roots[row]
             moved[row, lane] = from_root[row, c[lane]]

@@ -307,6 +307,34 @@ def test_cross_parsing_counts_longest_phrases():
     assert known.phrases([known.codes(text)])[0][0] == parts
 
 
+def test_scripts_of_many_letters(spark):
+    rng = random.Random(5)
+    words = lambda first, n: ["".join(chr(first + rng.randrange(n)) for _ in range(3)) for _ in range(300)]
+    han, hangul, latin, yi = words(0x4E00, 900), words(0xAC00, 900), words(0x61, 26), words(0xA000, 300)
+    line = lambda own, n: " ".join(rng.choice(own) for _ in range(n))
+    known = language.Languages({"en": [line(latin, 2000)], "ii": [line(yi, 8000)], "ko": [line(hangul, 2000)], "zh": [line(han, 2000)]})
+    df = spark.createDataFrame([(i, line((latin, hangul, han)[i % 3], 40)) for i in range(60)], "doc_id long, text string")
+    got = {r["doc_id"]: r["lang_pred"] for r in language.predict(df, known).collect()}
+    assert got == {i: ("en", "ko", "zh")[i % 3] for i in range(60)}
+
+
+@pytest.mark.parametrize("dense", [0, 3, 10_000])
+def test_phrases_do_not_depend_on_the_layout(dense):
+    rng = random.Random(6)
+    text = lambda n: "".join(chr(0x4E00 + int(rng.expovariate(0.1))) for _ in range(n))
+    samples = {name: [text(800), text(400)] for name in "ab"}
+    known, asked = language.Languages(samples, dense), [text(rng.randrange(1, 90)) for _ in range(20)]
+    for name, counts in zip("ab", known.phrases([known.codes(t) for t in asked]), strict=True):
+        for t, count in zip(asked, counts, strict=True):
+            parts, k = 0, 0
+            while k < len(t):
+                n = 1
+                while k + n < len(t) and any(t[k : k + n + 1] in s for s in samples[name]):
+                    n += 1
+                parts, k = parts + 1, k + n
+            assert count == parts
+
+
 def test_licenses(spark, docs):
     mit = licenses.TEMPLATES["mit"]
     near = mit.replace("merge, publish, ", "merge ")
