@@ -1,4 +1,4 @@
-"""Streams: windows over events, deduplication, and postings that grow as pictures close.
+"""Streams: windows over events, deduplication, and postings that follow their pictures as these grow.
 
 Batch is the reference's own mode; these serve collections that grow. The registered queries read the events table as
 a stream of files and run until all of it is taken (availableNow).
@@ -12,6 +12,7 @@ from collections.abc import Callable, Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..operators.postings import build_postings
 from ..operators.relations import extract_relations
@@ -19,6 +20,7 @@ from ..sources.io import scratch_root
 from ..sources.pictures import session_objects
 
 KINDS = ("above", "inside", "overlaps")
+POSTINGS = "type_a string, kind string, type_b string, pic_id long, oid_a int, oid_b int, is_essential boolean, batch long"
 
 
 def shared_folder(spark: SparkSession, name: str) -> str:
@@ -52,7 +54,11 @@ def sessions(events: DataFrame, gap: str, late: str = "2 hours") -> DataFrame:
     return events.withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), "n")
 
 
-def deduplicated(events: DataFrame, late: str = "2 hours") -> DataFrame:
+def deduplicated(events: DataFrame, late: str | None = None) -> DataFrame:
+    """Events by the first row of each event_id. With `late`, ids are forgotten that long after their time, and rows that
+    come later than that are lost; without it every id stays in state and no row is lost, whatever the order of files."""
+    if late is None:
+        return events.dropDuplicates(["event_id"])
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
@@ -76,19 +82,39 @@ def open_pictures(events: DataFrame, cap: int = 10_000) -> DataFrame:
     return day.groupBy("pic_id").applyInPandasWithState(step, "pic_id long, n long, total double", "n long, total double", "append", "EventTimeTimeout")
 
 
+def _logged(spark: SparkSession, path: str, schema: T.StructType) -> DataFrame:
+    """The events taken so far, by batch and day of month."""
+    return spark.read.schema(T.StructType([*schema.fields, T.StructField("batch", T.LongType()), T.StructField("_day", T.IntegerType())])).parquet(f"{path}/events")
+
+
 def append_postings(events: DataFrame, path: str, state: str) -> None:
-    """Postings of the pictures of each micro-batch, in a folder per batch: writing one again replaces it.
+    """Postings of all pictures that a micro-batch touches, in a folder per batch: writing one again replaces it.
 
-    A picture (a user's day) must come whole within a batch; `events` split by day do.
+    A picture's events may come in any order over any number of batches: all events are kept, by day, and each batch
+    builds the pictures it touches again from all their events. `current_postings` reads each picture's last version.
     """
+    schema = events.schema
 
     def write(batch: DataFrame, number: int) -> None:
-        objects = session_objects(batch)
-        build_postings(objects, extract_relations(objects, KINDS)).write.mode("overwrite").parquet(f"{path}/batch={number}")
+        spark = batch.sparkSession
+        batch.withColumn("_day", F.dayofmonth("ts")).write.mode("overwrite").partitionBy("_day").parquet(f"{path}/events/batch={number}")
+        log = _logged(spark, path, schema)
+        new = log.where(F.col("batch") == number)
+        days = [r["_day"] for r in new.select("_day").distinct().collect()]  # 31 at most, and null
+        touched = new.select("user_id", "_day").distinct()
+        whole = log.where((F.col("batch") <= number) & (F.col("_day").isin([x for x in days if x is not None]))).join(touched, ["user_id", "_day"], "left_semi")
+        objects = session_objects(whole.select(schema.names))
+        build_postings(objects, extract_relations(objects, KINDS)).write.mode("overwrite").parquet(f"{path}/postings/batch={number}")
 
     events.writeStream.option("checkpointLocation", state).trigger(availableNow=True).foreachBatch(write).start().awaitTermination()
 
 
+def current_postings(spark: SparkSession, path: str, schema: T.StructType) -> DataFrame:
+    """Postings of the last version of each picture; `schema` is that of the events."""
+    last = _logged(spark, path, schema).groupBy((F.col("user_id") * 100 + F.col("_day")).alias("pic_id")).agg(F.max("batch").alias("batch"))
+    return spark.read.schema(POSTINGS).parquet(f"{path}/postings").join(last, ["pic_id", "batch"], "left_semi").drop("batch")
+
+
 def standing_query(postings: DataFrame, q_entailed: DataFrame) -> DataFrame:
     """New postings that a prepared query asks for, with their weights: a stream-static join with the small side sent out."""
     keys = q_entailed.select("query_id", "rel_ord", "type_a", "kind", "type_b", "weight")
@@ -120,8 +146,9 @@ def stream_dedup(spark, d):
 
 def stream_incremental_postings(spark, d):
     path, state = shared_folder(spark, "postings"), shared_folder(spark, "postings-state")
-    append_postings(event_stream(spark, d), path, state)
-    return spark.read.parquet(path).select("type_a", "kind", "type_b", "pic_id", "oid_a", "oid_b", "is_essential")
+    events = event_stream(spark, d)
+    append_postings(events, path, state)
+    return current_postings(spark, path, events.schema).select("type_a", "kind", "type_b", "pic_id", "oid_a", "oid_b", "is_essential")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_incremental_postings)}

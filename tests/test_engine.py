@@ -11,9 +11,10 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from picrank.functions import kernel
-from picrank.operators import entail, essential, matching, ranking, relations
+from picrank.operators import entail, essential, matching, postings, ranking, relations
 from picrank.plans import workloads as w
 from picrank.sources import pictures
+from picrank.streaming import incremental
 
 
 def plain(df: pd.DataFrame) -> list[tuple]:
@@ -93,6 +94,26 @@ def test_monotonicity_of_pictures(spark, sf):
             assert all(got[name, scoring, q][0] == len(pairs) for scoring in ("all_satisfied", "explicit_only", "essential_tiered"))
 
 
+def test_streams_of_several_unordered_files(spark, sf, tmp_path):
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    for part, seed in ((events.where("event_id % 3 = 2"), 1), (events.where("event_id % 3 = 0"), 2), (events.where("event_id % 3 = 1"), 3)):
+        part.orderBy(F.rand(seed)).coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
+    objects = pictures.session_objects(events)
+    want = postings.build_postings(objects, relations.extract_relations(objects, incremental.KINDS))
+    assert plain(incremental.stream_incremental_postings(spark, str(tmp_path)).toPandas()) == plain(want.toPandas())
+
+
+def test_stream_dedup_of_files_out_of_time_order(spark, sf, tmp_path):
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    for k, part in enumerate((events.where("event_id % 2 = 0").orderBy(F.desc("ts")).limit(50), events.orderBy("ts").limit(300), events)):
+        part.coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
+        for f in glob.glob(f"{tmp_path}/events.parquet/part-*.parquet"):
+            if os.path.getmtime(f) > 1000:
+                os.utime(f, (k + 1, k + 1))  # files are taken by their time
+    got = incremental.stream_dedup(spark, str(tmp_path))
+    assert plain(got.toPandas()) == plain(events.select("event_id", "user_id").toPandas())
+
+
 def test_all_matchings(spark):
     pairs = {(1, 1): 1.0, (1, 2): 0.5, (2, 1): 0.25, (2, 3): 2.0, (3, 3): 0.75}
     close = spark.createDataFrame([(1, 9, q, o, c) for (q, o), c in pairs.items()], "query_id int, pic_id long, q_obj int, obj_id int, closeness double")
