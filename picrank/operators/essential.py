@@ -51,8 +51,9 @@ def essential_directional(rels: DataFrame, kinds=kernel.DIRECTIONAL) -> DataFram
     arcs = _cut(labelled_edges(rels, kinds).join(F.broadcast(moves), "label").select("owner_id", "kind", "src", "state", "dst", "next"))
     reach = known = arcs.select("owner_id", "kind", F.col("src").alias("a"), F.col("state").alias("s"), F.col("dst").alias("b"), F.col("next").alias("t")).distinct()
     key = ["owner_id", "kind", "a", "s", "b", "t"]
-    for _ in range(256):
-        longer = reach.select("owner_id", "kind", "a", "s", F.col("b").alias("src"), F.col("t").alias("state")).join(arcs, ["owner_id", "kind", "src", "state"]).select("owner_id", "kind", "a", "s", F.col("dst").alias("b"), F.col("next").alias("t"))
+    while True:  # path lengths double in each round, until nothing is new
+        then = known.select("owner_id", "kind", F.col("a").alias("m"), F.col("s").alias("u"), "b", "t")
+        longer = reach.select("owner_id", "kind", "a", "s", F.col("b").alias("m"), F.col("t").alias("u")).join(then, ["owner_id", "kind", "m", "u"]).select(*key)
         reach = _cut(longer.distinct().join(known, key, "left_anti"))
         if not reach.take(1):
             break

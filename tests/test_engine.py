@@ -57,6 +57,12 @@ def test_closures_on_literal_sets(spark):
     assert rows(essential.essential_directional(sets)) == directed
 
 
+def test_long_chains_are_reduced(spark):
+    chain = [(1, i, "above", i + 1) for i in range(1, 270)]
+    rels = spark.createDataFrame([*chain, (1, 1, "above", 270)], "owner_id long, a int, kind string, b int")
+    assert rows(essential.essential_directional(rels, ("above",))) == set(chain)
+
+
 def test_equal_objects(spark):
     both = spark.createDataFrame([(1, 1, "inside", 2), (1, 2, "inside", 1), (1, 2, "above", 3)], "owner_id long, a int, kind string, b int")
     assert relations.inside_cycles(both).count() == 1
