@@ -47,6 +47,12 @@ def parts_for(spark: SparkSession, rows: int, per_part: int) -> int:
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows // per_part))
 
 
+def heavy_from(rows: int) -> int:
+    """Rows of one key beyond which it is dealt apart from the others: at most 10,000 keys, or rows / 1,000,000 on
+    larger inputs, can have more, so these are fit to broadcast; all other keys are fit for one task."""
+    return min(max(rows // 10_000, 2_000), 1_000_000)
+
+
 def trim_memory() -> None:
     """Give freed memory back: Python workers outlive their tasks, and what one stage held would burden the next."""
     pa.default_memory_pool().release_unused()

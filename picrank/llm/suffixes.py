@@ -5,8 +5,10 @@ corpus is neither needed nor possible in one place, so the work is cut by conten
 
 1. Every window of `length` bytes has an anchor, the position of its smallest k-byte hash. Equal windows have equal
    anchors, so windows need to be compared only under the same k bytes. Neighbouring windows with one anchor form a
-   region. Anchors whose k bytes occur once in the corpus are out after one count; they are most of the corpus.
-2. Regions that occur twice as a whole (all their windows, same place of the anchor) are repeated as they stand.
+   region, named by a keyed 128-bit BLAKE2 digest of all its bytes; the key is drawn anew for every run, so no text can
+   be built to collide. Regions are dealt by their anchor; an anchor that holds more than its share of all regions is
+   found by a count first and settled by partial aggregation and broadcast keys instead (the share bounds their number).
+2. Regions that occur twice as a whole (same digest under the same anchor) are repeated as they stand.
 3. What is left are regions that share their anchor's bytes but differ somewhere. The suffixes that start at their
    anchors are sorted by a merge sort whose comparisons take the longest common extension of two suffixes from
    prefix polynomial hashes and a binary search, so a comparison costs the logarithm of its length. The same sort
@@ -18,7 +20,8 @@ corpus is neither needed nor possible in one place, so the work is cut by conten
 An anchor under very many different regions is dealt by the k-byte hash together with the `side` bytes before or
 after it; a window around the anchor holds one of these contexts whole, so equal windows still meet.
 
-Texts move between tasks compressed. Hashes are polynomials over 64-bit integers with overflow, under a fixed odd base.
+Texts move between tasks compressed. Anchors and the sort use polynomials over 64-bit integers with overflow, under a
+fixed odd base; they only bring candidates together, and what they find equal is compared byte by byte.
 
 Edge cases: null text is empty; texts shorter than `length` keep all bytes; repeated rows and equal texts are
 occurrences of each other; an empty table gives an empty one; extra columns are ignored; text of any length is cut
@@ -28,6 +31,7 @@ into overlapping pieces for hashing only.
 from __future__ import annotations
 
 import hashlib
+import os
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,7 +41,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, non_null_text, text_batches
+from .common import heavy_from, materialise, non_null_text, text_batches
 
 LENGTH, K, SIDE = 200, 40, 80
 #: Different regions under one anchor from which the side contexts deal them out.
@@ -81,19 +85,26 @@ class Prefixes:
         return (self.sums[start + n] - self.sums[start]) * self.down[start]
 
 
-def regions(buffer: np.ndarray, bounds: np.ndarray, length: int = LENGTH, k: int = K) -> tuple[np.ndarray, ...]:
-    """(text number, first window, windows, anchor's place in the region, anchor hash, region hash) of all regions.
+def digests(raw: bytes, start: np.ndarray, n: np.ndarray, key: bytes) -> np.ndarray:
+    """[string, 2]: 128 bits of keyed BLAKE2 of each string of n[i] bytes from start[i]."""
+    made = b"".join([hashlib.blake2b(raw[i:j], digest_size=16, key=key).digest() for i, j in zip(start.tolist(), (start + n).tolist(), strict=True)])
+    return np.frombuffer(made, np.int64).reshape(-1, 2)
 
-    buffer holds texts in a row, text i from bounds[i] to bounds[i + 1].
+
+def regions(raw: bytes, bounds: np.ndarray, key: bytes, length: int = LENGTH, k: int = K) -> tuple[np.ndarray, ...]:
+    """(text number, first window, windows, anchor's place in the region, anchor hash, both halves of the region's
+    digest) of all regions.
+
+    raw holds texts in a row, text i from bounds[i] to bounds[i + 1].
     """
     width = length - k + 1
     first, last = bounds[:-1], bounds[1:] - length
     keep = last >= first
     number, first, last = np.flatnonzero(keep), first[keep], last[keep]
     if not len(number):
-        return (np.zeros(0, np.int64),) * 6
-    prefix = Prefixes(buffer)
-    n = len(buffer)
+        return (np.zeros(0, np.int64),) * 7
+    prefix = Prefixes(np.frombuffer(raw, np.uint8))
+    n = len(raw)
     h = mixed((prefix.sums[k:] - prefix.sums[: n - k + 1]) * prefix.down[: n - k + 1])
     position = np.uint64((1 << POSITION_BITS) - 1)
     least = (h & ~position) | np.arange(len(h), dtype=np.uint64)
@@ -110,9 +121,9 @@ def regions(buffer: np.ndarray, bounds: np.ndarray, length: int = LENGTH, k: int
     i = np.flatnonzero(starts)
     counts = np.diff(np.concatenate([i, [len(at)]]))
     p, a = at[i], anchor[i]
-    whole = mixed(prefix.of(p, counts + length - 1) ^ mixed((counts * 4096 + (a - p)).astype(np.uint64)))
+    whole = digests(raw, p, counts + length - 1, key)
     text = number[np.searchsorted(first, p, side="right") - 1]
-    return text, p - bounds[text], counts, a - p, h[a].view(np.int64), whole.view(np.int64)
+    return text, p - bounds[text], counts, a - p, h[a].view(np.int64), whole[:, 0], whole[:, 1]
 
 
 def cut(texts: list[bytes], length: int = LENGTH, piece: int = PIECE) -> Iterator[tuple[list[int], list[int], list[bytes]]]:
@@ -267,9 +278,25 @@ def keyed(docs: DataFrame, id_col: str, text_col: str, extra: list[str] | None =
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(id_col).cast("long"), F.lit(-(1 << 63))).alias("d"), F.xxhash64(text).alias("th"), text.alias("text"), *(extra or []))
 
 
-def all_regions(rows: DataFrame, length: int = LENGTH, k: int = K) -> DataFrame:
-    """(d, th, p int, n int, place int, anchor long, region long) of all texts."""
-    names = ["d", "th", "p", "n", "place", "anchor", "region"]
+def packed(p: np.ndarray, n: np.ndarray, place: np.ndarray) -> np.ndarray:
+    """A region's first window, number of windows and place of the anchor in one long."""
+    return p << 32 | n << 16 | place
+
+
+def unpacked(at) -> list:
+    """Columns p, n and place of a packed column."""
+    at = F.col(at)
+    return [F.shiftright(at, 32).cast("int").alias("p"), F.shiftright(at, 16).bitwiseAND(0xFFFF).cast("int").alias("n"), at.bitwiseAND(0xFFFF).cast("int").alias("place")]
+
+
+REGION = "d long, th long, at long, anchor long, region long, region2 long"
+
+
+def all_regions(rows: DataFrame, key: bytes, length: int = LENGTH, k: int = K) -> DataFrame:
+    """(d, th, at, anchor, region, region2) of all regions of all texts."""
+    if length >= 1 << 16:
+        raise ValueError("strings of 65,536 bytes and more are not supported")
+    names = [x.split()[0] for x in REGION.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in text_batches(batches):
@@ -277,13 +304,87 @@ def all_regions(rows: DataFrame, length: int = LENGTH, k: int = K) -> DataFrame:
             texts = [x.as_py().encode() for x in batch.column(2)]
             for numbers, offsets, parts in cut(texts, length):
                 bounds = np.concatenate([[0], np.cumsum(np.fromiter(map(len, parts), np.int64, len(parts)))])
-                i, p, n, place, anchor, region = regions(np.frombuffer(b"".join(parts), np.uint8), bounds, length, k)
+                i, p, n, place, anchor, *region = regions(b"".join(parts), bounds, key, length, k)
                 if len(i):
                     own = np.array(numbers)[i]
-                    p = p + np.array(offsets)[i]
-                    yield pa.RecordBatch.from_arrays([pa.array(d[own]), pa.array(th[own]), pa.array(p.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(place.astype(np.int32)), pa.array(anchor), pa.array(region)], names=names)
+                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[own], th[own], packed(p + np.array(offsets)[i], n, place), anchor, *region)], names=names)
+
+    return rows.select("d", "th", "text").mapInArrow(run, REGION)
+
 
-    return rows.select("d", "th", "text").mapInArrow(run, "d long, th long, p int, n int, place int, anchor long, region long")
+def by_whole_anchor(batches: Iterator[pa.RecordBatch], size: int = 100_000) -> Iterator[dict[str, np.ndarray]]:
+    """Columns of sorted rows in lots that end with an anchor."""
+    held, rows = [], 0
+
+    def columns(table: pa.Table) -> dict[str, np.ndarray]:
+        return {c: table.column(c).to_numpy() for c in table.column_names}
+
+    for batch in batches:
+        held.append(batch)
+        rows += batch.num_rows
+        if rows >= size:
+            table = pa.Table.from_batches(held)
+            anchor = table.column("anchor").to_numpy()
+            edge = int(np.searchsorted(anchor, anchor[-1]))
+            if edge:
+                yield columns(table.slice(0, edge))
+                held, rows = table.slice(edge).to_batches(), table.num_rows - edge
+    if rows:
+        yield columns(pa.Table.from_batches(held))
+
+
+#: What is known of a region: it occurs twice as a whole, or it is to be compared with others of its anchor (as one
+#: that occurs once or as one for all that are equal), the latter under a crowded anchor or not.
+WHOLE, OPEN, ALONE, CROWDED_OPEN, CROWDED_ALONE = range(5)
+SETTLED = "d long, th long, at long, anchor long, kind int"
+
+
+def settled_by_anchor(found: DataFrame, crowded: int) -> DataFrame:
+    """SETTLED rows of regions whose anchors are no heavy ones: one exchange by anchor, then a pass over sorted rows."""
+    names = [x.split()[0] for x in SETTLED.split(", ")]
+
+    def run(batches):
+        for lot in by_whole_anchor(batches):
+            turn = lambda *names: np.concatenate([[True], np.any([lot[c][1:] != lot[c][:-1] for c in names], axis=0)])  # noqa: B023, E731
+            first = np.flatnonzero(turn("anchor", "region", "region2"))
+            count = np.diff(np.append(first, len(lot["d"])))
+            group = np.cumsum(turn("anchor")[first]) - 1  # of each different region
+            different = np.bincount(group)
+            least = np.full(len(different), np.iinfo(np.int64).max)
+            np.minimum.at(least, group, count)
+            whole = np.flatnonzero(np.repeat(count > 1, count))
+            open_ = (different > 1)[group] & (least == 1)[group]
+            kind = np.where(different[group] > crowded, CROWDED_OPEN, OPEN) + (count == 1)
+            row = np.concatenate([whole, first[open_]])
+            kinds = np.concatenate([np.full(len(whole), WHOLE), kind[open_]]).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([*(pa.array(lot[c][row]) for c in names[:4]), pa.array(kinds)], names=names)
+
+    order = ["anchor", "region", "region2", "d", "th", "at"]
+    return found.repartition("anchor").sortWithinPartitions(*order).select(*[x.split()[0] for x in REGION.split(", ")]).mapInArrow(run, SETTLED)
+
+
+def settled_heavy(hot: DataFrame, limit: int, crowded: int) -> DataFrame:
+    """SETTLED rows of regions under heavy anchors. What meets by key has at most `limit` rows a key; other keys are
+    few enough to broadcast."""
+    key = ["anchor", "region", "region2"]
+    different = materialise(hot.groupBy(key).agg(F.count("*").alias("c"), F.min(F.struct("d", "th", "at")).alias("first")), "heavy-regions")
+    anchors = different.groupBy("anchor").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1")
+    kind = F.when(F.col("m") > crowded, CROWDED_OPEN).otherwise(OPEN) + (F.col("c") == 1).cast("int")
+    open_ = different.join(F.broadcast(anchors), "anchor").select("first.*", "anchor", kind.cast("int").alias("kind"))
+    often = F.broadcast(different.where(F.col("c") > limit).select(key))
+    seldom = different.where(F.col("c").between(2, limit)).select(key)
+    whole = hot.join(often, key, "left_semi").unionByName(hot.join(often, key, "left_anti").join(seldom, key, "left_semi"))
+    return whole.select("d", "th", "at", "anchor", F.lit(WHOLE).alias("kind")).unionByName(open_)
+
+
+def settled(found: DataFrame, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
+    """SETTLED rows of all regions that share their anchor's bytes with another one."""
+    limit = limit or heavy_from(found.count())
+    heavy = materialise(found.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > limit).select("anchor"), "heavy-anchors")
+    if heavy.isEmpty():
+        return settled_by_anchor(found, crowded)
+    light = settled_by_anchor(found.join(F.broadcast(heavy), "anchor", "left_anti"), crowded)
+    return light.unionByName(settled_heavy(found.join(F.broadcast(heavy), "anchor", "left_semi"), limit, crowded))
 
 
 def compressed(rows: DataFrame) -> DataFrame:
@@ -303,16 +404,13 @@ def fields(df: DataFrame, names: list[str]) -> str:
     return "".join(f", `{c}` {df.schema[c].dataType.simpleString()}" for c in names)
 
 
-def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int = SIDE, crowded: int = CROWDED) -> DataFrame:
+def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int = SIDE, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
     """(d, th, first int, last int): runs of window starts that are repeated, in any order, possibly overlapping."""
-    found = materialise(all_regions(rows, length, k), "regions")
-    often = found.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1").select("anchor")
-    shared = materialise(found.join(often, "anchor", "left_semi"), "shared")
-    distinct = materialise(shared.groupBy("anchor", "region").agg(F.count("*").alias("c"), F.min(F.struct("d", "th", "p", "n", "place")).alias("at")), "distinct-regions")
-    whole = shared.join(distinct.where("c > 1").select("anchor", "region"), ["anchor", "region"], "left_semi").select("d", "th", F.col("p").alias("first"), (F.col("p") + F.col("n") - 1).alias("last"))
-    mixed_anchors = distinct.groupBy("anchor").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1").select("anchor", "m")
-    open_ = distinct.join(mixed_anchors, "anchor").select("at.*", "anchor", (F.col("c") == 1).alias("alone"), (F.col("m") > crowded).alias("crowded"))
-    wanted = open_.groupBy("d", "th").agg(F.collect_list(F.struct("p", "n", "place", "anchor", "alone", "crowded")).alias("regions"))
+    found = materialise(all_regions(rows, os.urandom(16), length, k), "regions")
+    known = materialise(settled(found, crowded, limit), "settled").select("d", "th", "anchor", "kind", *unpacked("at"))
+    whole = known.where(F.col("kind") == WHOLE).select("d", "th", F.col("p").alias("first"), (F.col("p") + F.col("n") - 1).alias("last"))
+    flags = [F.col("kind").isin(ALONE, CROWDED_ALONE).alias("alone"), F.col("kind").isin(CROWDED_OPEN, CROWDED_ALONE).alias("crowded")]
+    wanted = known.where(F.col("kind") != WHOLE).groupBy("d", "th").agg(F.collect_list(F.struct("p", "n", "place", "anchor", *flags)).alias("regions"))
     texts = compressed(rows).select("d", "th", "blob").join(wanted, ["d", "th"])
 
     def fetch(batches):

@@ -207,18 +207,79 @@ def repeats(spark):
     return [*out, out[-1], out[-1]]
 
 
-@pytest.mark.parametrize("crowded", [3, 1024])
-def test_suffix_dedup(spark, crowded, monkeypatch):
+@pytest.mark.parametrize(("crowded", "limit"), [(3, None), (1024, None), (3, 4), (1024, 4)])
+def test_suffix_dedup(spark, crowded, limit, monkeypatch):
     texts = repeats(spark)
     df = spark.createDataFrame(pd.DataFrame({"doc_id": range(len(texts)), "text": texts, "region": 1, "kept": "q"}))
     plain = suffixes.repeated_spans
-    monkeypatch.setattr(suffixes, "repeated_spans", lambda rows, length: plain(rows, length, crowded=crowded))
+    monkeypatch.setattr(suffixes, "repeated_spans", lambda rows, length: plain(rows, length, crowded=crowded, limit=limit))
     got = {r["doc_id"]: (r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffixes.repeat_digests(df).collect()}
     want = suffixes.brute_force([(t or "").encode() for t in texts])
     assert got == dict(enumerate(want))
     assert suffixes.repeat_digests(df.where("false")).count() == 0
 
 
+def vanishing(rng):
+    """Two different strings of bytes whose polynomial hashes agree, whatever the place, modulo 2**64 under the base:
+    a small combination of its powers that is a multiple of 2**64, found by reducing a lattice."""
+    n, size = 14, 1 << 64
+    powers = [pow(suffixes.BASE, i, size) for i in range(n)]
+    rows = [[int(i == j) for j in range(n)] + [powers[i] << 40] for i in range(n)] + [[0] * n + [size << 40]]
+    reduced = lll(rows)
+    found = next(r[:n] for r in reduced if any(r[:n]) and r[n] == 0 and max(map(abs, r[:n])) < 60)
+    assert sum(c * p for c, p in zip(found, powers, strict=True)) % size == 0
+    middle = [80] * n
+    return bytes(middle), bytes(m + c for m, c in zip(middle, found, strict=True))
+
+
+def lll(rows):
+    """Lenstra, Lenstra and Lovász's reduction of an integer basis, in fractions."""
+    from fractions import Fraction
+
+    dot = lambda a, b: sum(x * y for x, y in zip(a, b, strict=True))
+    b = [r[:] for r in rows]
+
+    def orthogonal():
+        star, mu = [], [[Fraction(0)] * len(b) for _ in b]
+        for i, r in enumerate(b):
+            v = [Fraction(x) for x in r]
+            for j, s in enumerate(star):
+                mu[i][j] = dot(r, s) / dot(s, s) if any(s) else Fraction(0)
+                v = [x - mu[i][j] * y for x, y in zip(v, s, strict=True)]
+            star.append(v)
+        return star, mu
+
+    star, mu = orthogonal()
+    k = 1
+    while k < len(b):
+        for j in range(k - 1, -1, -1):
+            if (q := round(mu[k][j])):
+                b[k] = [x - q * y for x, y in zip(b[k], b[j], strict=True)]
+                star, mu = orthogonal()
+        if dot(star[k], star[k]) >= (Fraction(3, 4) - mu[k][k - 1] ** 2) * dot(star[k - 1], star[k - 1]):
+            k += 1
+        else:
+            b[k], b[k - 1] = b[k - 1], b[k]
+            star, mu = orthogonal()
+            k = max(k - 1, 1)
+    return b
+
+
+def test_equal_polynomial_hashes_are_not_taken_as_repeats(spark):
+    one, other = vanishing(RNG)
+    text = lambda n: "".join(RNG.choice("cdefgh") for _ in range(n))
+    anchors = {0, 1}
+    while len(anchors) > 1:  # until both have their anchor in what they share
+        head, tail = text(80), text(120 - len(one))
+        texts = [head + x.decode("latin-1") + tail for x in (one, other)]
+        anchors = {int(suffixes.regions(t.encode(), np.array([0, 200]), b"k")[4][0]) for t in texts}
+    prefix = [suffixes.Prefixes(np.frombuffer(t.encode(), np.uint8)) for t in texts]
+    assert texts[0] != texts[1] and len(texts[0].encode()) == 200 and prefix[0].of(np.array([0]), 200) == prefix[1].of(np.array([0]), 200)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = [(r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffixes.repeat_digests(df).orderBy("doc_id").collect()]
+    assert got == suffixes.brute_force([t.encode() for t in texts]) and {r[:2] for r in got} == {(0, 0)}
+
+
 def test_suffix_sort_orders_suffixes():
     text = np.frombuffer(bytes(RNG.choice(b"ab") for _ in range(400)), np.uint8)
     start = np.arange(0, 300, 3)
