@@ -7,19 +7,19 @@ whose sample shares long strings with the text needs few phrases; the one with t
 The parse runs in lockstep over many stretches of text at once, a row of states per language; texts are cut into
 stretches of `stretch` characters, each parsed from its own start, and the counts of a text's stretches are added.
 
-Bounds of the fit, all parameters: `sample_rows` rows per language (those with the smallest hash of their id), the
-first `sample_chars` characters of each, `language_chars` characters per language. Every whole text is parsed. Every letter of the samples
-has its own code: transitions by the `dense_symbols` most frequent ones are a dense table, those by all others are
-sorted keys, so scripts of thousands of letters cost no table of that width.
+Bounds of the fit, all parameters: at most `sample_rows` rows per language (those with the smallest hash of their id)
+and `sample_rows * row_chars` characters of whole texts; texts of up to `row_chars` characters come first, longer ones
+only where these do not fill the sample, shortest first. No text is cut. Every whole text is parsed. Every letter of
+the samples has its own code: transitions by the `dense_symbols` most frequent ones are a dense table, those by all
+others are sorted keys, so scripts of thousands of letters cost no table of that width.
 
-Edge cases: null texts and texts without a letter are `und` with score 0; with nothing learnt every text is `und`;
+Edge cases: null texts and texts without a letter (a character of a Unicode letter category) are `und` with score 0; with nothing learnt every text is `und`;
 ties go to the alphabetically first language; repeated rows each get their result; an empty table gives an empty
 one; extra columns are ignored; characters no sample has are phrases of their own.
 """
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,8 +30,6 @@ from pyspark.sql import functions as F
 from .common import importable, text_batches
 from .quality import held_out
 
-LETTER = re.compile(r"[^\W\d_]")
-
 
 class SuffixAutomaton:
     """Transitions of the automaton of all substrings, grown symbol by symbol."""
@@ -82,11 +80,11 @@ class Languages:
     """The learnt languages: names, the code of every character, one table of all automata in a row and sorted keys
     (state, symbol) beside it for symbols beyond the dense_symbols most frequent letters."""
 
-    def __init__(self, samples: dict[str, list[str]], dense_symbols: int = 120):
+    def __init__(self, samples: dict[str, list[str]], dense_symbols: int = 64):
         from collections import Counter
 
         self.names = sorted(samples)
-        seen = Counter(c for texts in samples.values() for t in texts for c in t.lower() if LETTER.match(c))
+        seen = Counter(c for texts in samples.values() for t in texts for c in t.lower() if c.isalpha())
         kept = [c for c, _ in sorted(seen.items(), key=lambda x: (-x[1], x[0]))]
         self.symbols = len(kept) + 2  # code 0: anything but a letter; the last: other letters, which no sample has
         self.width = min(len(kept), dense_symbols) + 1
@@ -170,20 +168,19 @@ class Languages:
         return out
 
 
-def learn(docs: DataFrame, sample_rows: int = 80, sample_chars: int = 1500, language_chars: int = 40_000) -> Languages:
+def learn(docs: DataFrame, sample_rows: int = 40, row_chars: int = 4000) -> Languages:
     """Samples of each non-null language outside the held-out fold."""
-    rows = docs.where(F.col("lang").isNotNull() & ~held_out() & (F.length(F.trim("text")) > 0)).select("lang", F.substring("text", 1, sample_chars).alias("text"), F.xxhash64("doc_id").alias("h"))
-    picked = rows.selectExpr("*", "row_number() over (partition by lang order by h, text) as k").where(F.col("k") <= sample_rows)
+    n = F.length("text")
+    rows = docs.where(F.col("lang").isNotNull() & ~held_out() & (F.length(F.trim("text")) > 0)).select("lang", "text", n.alias("n"), F.greatest(n, F.lit(row_chars)).alias("size"), F.xxhash64("doc_id").alias("h"))
+    picked = rows.selectExpr("*", "row_number() over (partition by lang order by size, h, text) as k").where(F.col("k") <= sample_rows)
+    fit = picked.selectExpr("*", "sum(n) over (partition by lang order by k) as total").where((F.col("k") == 1) | (F.col("total") <= sample_rows * row_chars))
     samples: dict[str, list[str]] = {}
-    for r in picked.orderBy("lang", "k").collect():
-        own = samples.setdefault(r["lang"], [])
-        left = language_chars - sum(map(len, own))
-        if left > 0:
-            own.append(r["text"][:left])
+    for r in fit.select("lang", "text", "k").orderBy("lang", "k").collect():
+        samples.setdefault(r["lang"], []).append(r["text"])
     return Languages(samples)
 
 
-def predict(docs: DataFrame, languages: Languages, stretch: int = 512, sharpness: float = 30.0, extra: list[str] | None = None) -> DataFrame:
+def predict(docs: DataFrame, languages: Languages, stretch: int = 2048, sharpness: float = 30.0, extra: list[str] | None = None) -> DataFrame:
     """(doc_id, lang_pred, score[, extra columns]) of every whole text."""
     importable(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(languages)
@@ -195,9 +192,9 @@ def predict(docs: DataFrame, languages: Languages, stretch: int = 512, sharpness
         for batch in text_batches(batches, 4 << 20):
             stretches, owner, letters = [], [], []
             for i, x in enumerate(batch.column(1)):
-                text = x.as_py() or ""
-                letters.append(bool(known.names) and LETTER.search(text) is not None)
-                codes = known.codes(text) if letters[-1] else np.zeros(0, np.uint8)
+                codes = known.codes(x.as_py() or "") if known.names else np.zeros(0, np.uint8)
+                letters.append(bool(codes.any()))
+                codes = codes if letters[-1] else codes[:0]
                 for at in range(0, len(codes), stretch):
                     stretches.append(codes[at : at + stretch])
                     owner.append(i)

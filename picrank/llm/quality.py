@@ -7,8 +7,9 @@ count as their shape (lower, Title, UPPER, mixed, number, or the kind of sign),
 before it counts as a repeat. A tanh layer and a logistic layer
 score it, and a temperature fitted on a part of the sample that the network has not seen calibrates the score.
 
-Bounds of the fit, all parameters: `sample_rows` labelled rows (those with the smallest hash of their id) and
-`sample_chars` characters of each; `max_words` word vectors. Scoring reads every whole text.
+Bounds of the fit, all parameters: `sample_rows` labelled rows (those with the smallest hash of their id), of which
+texts of more than `row_chars` characters are not learnt from; `max_words` word vectors. No text is cut, and scoring
+reads every whole text.
 
 Edge cases: null and empty texts have a score like any other (no tokens: the vector of zeros); ids without label, or
 with labels other than 0 and 1, are not learnt from; repeated rows each get their score; with no labelled row every
@@ -162,11 +163,11 @@ def held_out(id_col: str = "doc_id", folds: int = 5):
     return F.crc32(F.col(id_col).cast("string")) % folds == 0
 
 
-def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, sample_chars: int = 20_000, **options) -> Model:
+def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, row_chars: int = 50_000, **options) -> Model:
     """Fit on a bounded sample of labelled rows outside the held-out fold."""
     known = labels.where(F.col("quality").isin(0, 1) & ~held_out()).groupBy("doc_id").agg(F.max("quality").alias("quality"))
     sample = known.withColumn("h", F.xxhash64("doc_id")).orderBy("h", "doc_id").limit(sample_rows).select("doc_id", "quality")  # its size is bounded: fit to broadcast
-    rows = docs.select("doc_id", F.substring(non_null_text(), 1, sample_chars).alias("text")).join(F.broadcast(sample), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(sample_rows).collect()
+    rows = docs.select("doc_id", non_null_text().alias("text")).where(F.length("text") <= row_chars).join(F.broadcast(sample), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(sample_rows).collect()
     return fit([r["text"] for r in rows], [r["quality"] for r in rows], **options)
 
 

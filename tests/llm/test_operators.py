@@ -343,6 +343,15 @@ def test_quality_learns_and_scores_all(spark, docs):
     assert scores[:20].min() > scores[20:].max()
     got = quality.score(docs, model).collect()
     assert len(got) == len(TEXTS) and all(0 <= r["score"] <= 1 for r in got)
+    assert all(abs(r["score"] - model.scores(model.pooled(TEXTS[r["doc_id"]] or "", places)[None])[0]) < 1e-6 for r in got)
+    again = quality.score(docs.unionByName(docs), model).collect()
+    assert Counter((r["doc_id"], r["score"]) for r in again) == Counter({(r["doc_id"], r["score"]): 2 for r in got})
+    # calibration: the temperature's loss on rows it was fitted to is no worse than without it
+    assert 0.25 <= model.temperature <= 8
+    mixed = quality.fit([RNG.choice(good) + RNG.choice(bad) for _ in range(200)], [RNG.randrange(2) for _ in range(200)], epochs=60)
+    unsure = mixed.scores(np.stack([mixed.pooled(t, quality.Places(mixed.rows)) for t in good[:40]]))
+    assert mixed.temperature > 1 and unsure.min() > 0.02 and unsure.max() < 0.98  # nothing to learn: no sure scores
+    assert quality.score(docs.where("false"), model).count() == 0
     labels = spark.createDataFrame([], "doc_id long, quality int")
     assert {r["score"] for r in quality.quality_scores(docs, labels).collect()} == {0.5}
 
@@ -352,9 +361,24 @@ def test_languages(spark, docs):
     known = language.Languages(samples)
     got = {r["doc_id"]: r for r in language.predict(spark.createDataFrame([(1, "abba abab"), (2, "dcdc cdcd"), (3, None), (4, "123 !!"), (5, ""), (6, "abab " * 3000)], "doc_id long, text string"), known).collect()}
     assert [got[i]["lang_pred"] for i in range(1, 7)] == ["aa", "cc", "und", "und", "und", "aa"]
+    signs = spark.createDataFrame([(1, "½ ① ²"), (2, "Ⅷ 42 _"), (3, "½ a")], "doc_id long, text string")
+    assert [r["lang_pred"] for r in language.predict(signs, known).orderBy("doc_id").collect()] == ["und", "und", "aa"]
     assert {r["lang_pred"] for r in language.identify(docs.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
 
 
+def test_samples_are_whole_rows(spark):
+    ids = [i for i in range(200) if zlib.crc32(str(i).encode()) % 5]
+    rows = [(i, "abc " * 300 if i % 7 else "abc " * 5000, "aa") for i in ids[:60]] + [(i, "xyz " * 9000, "bb") for i in ids[60:63]]
+    taken = {}
+    plain = language.Languages
+    language.Languages = lambda samples: taken.update(samples) or plain({})
+    try:
+        language.learn(spark.createDataFrame(rows, "doc_id long, text string, lang string"), sample_rows=30, row_chars=1500)
+    finally:
+        language.Languages = plain
+    assert taken == {"aa": ["abc " * 300] * 30, "bb": ["xyz " * 9000]}
+
+
 def test_cross_parsing_counts_longest_phrases():
     known = language.Languages({"a": ["abcabd"], "b": ["zz"]})
     text = "abdabcabxabz"
