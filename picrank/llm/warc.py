@@ -6,16 +6,17 @@ length, and skips nothing silently: a record whose header does not fit its versi
 beyond the file, comes out with an `error`.
 
 WARC. From each record it makes the fields that the newer format asks for: a record identifier derived from the
-record's content and position (so a rerun gives the same), a date in ISO form, a type, block and payload digests
-(base32 SHA-1), and for payloads seen before a revisit record that refers to the first capture.
+record's content and position (so a rerun over the same partitions gives the same), a date in ISO form, a type, block
+and payload digests (base32 SHA-1), and for payloads seen before a revisit record that refers to the first capture.
+Headers and payloads are bytes throughout, so images and texts of any encoding pass unchanged.
 
-Archives are written by Spark's text writer, one WARC record to a row, with the format's record separator as the
-line separator; files are compressed and of bounded size. They are read back by Spark's binary-file source and
-parsed by declared lengths.
+Archives are of bounded size, each record a gzip member of its own. A task gathers members up to `max_bytes` to an
+archive, and Spark's text writer writes an archive a file; the line separator it adds is an empty member. Archives are
+read back by Spark's binary-file source, inflated member by member and parsed by declared lengths.
 
 Edge cases: null html counts as empty; null, empty or spaced URLs are written percent-encoded or as a `urn:page:`
-name; rows without a page id keep none; repeated rows and equal payloads become revisits of the smallest page id; an empty table writes an archive
-without records; extra columns are ignored.
+name; rows without a page id keep none; repeated rows and equal payloads become revisits of the smallest page id, in
+whatever partitions they lie; an empty table writes an archive without records; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -28,6 +29,7 @@ import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -42,7 +44,8 @@ ARC_FIELD_NAMES = {
     1: "URL IP-address Archive-date Content-type Archive-length",
     2: "URL IP-address Archive-date Content-type Result-code Checksum Location Offset Filename Archive-length",
 }
-RECORD_END = "\r\n\r\n"
+RECORD_END = b"\r\n\r\n"
+REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
 def base32_sha1(b: bytes) -> str:
@@ -75,10 +78,11 @@ def write_arcs(pages: DataFrame, max_bytes: int = 4 << 20, date: str = "20240102
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in text_batches(batches, max_bytes):
+        task = TaskContext.get().partitionId()
+        for k, batch in enumerate(text_batches(batches, max_bytes)):
             ids = batch.column(0).to_pylist()
-            version = 1 + (ids[0] or 0) % 2
-            name = f"pages-{ids[0]}-{len(ids)}.arc"
+            version = 1 + k % 2
+            name = f"pages-{task:06d}-{k:06d}.arc"  # no other batch has this name
             parts = [arc_version_block(version, name, date)]
             size = len(parts[0])
             for page, url, html in zip(ids, batch.column(1).to_pylist(), batch.column(2), strict=True):
@@ -129,7 +133,7 @@ def http_parts(block: bytes) -> tuple[bytes, bytes]:
     return (block[: cut + 4], block[cut + 4 :]) if block.startswith(b"HTTP/") and cut >= 0 else (b"", block)
 
 
-RECORD = "page_id long, uri string, warc_date string, content_type string, http_head string, payload string, payload_bytes long, payload_digest string, record_id string, archive string, error string"
+RECORD = "page_id long, uri string, warc_date string, content_type string, http_head binary, payload binary, payload_bytes long, payload_digest string, record_id string, archive string, error string"
 
 
 def arcs_to_records(arcs: DataFrame) -> DataFrame:
@@ -147,9 +151,9 @@ def arcs_to_records(arcs: DataFrame) -> DataFrame:
                     iso = f"{date[:4]}-{date[4:6]}-{date[6:8]}T{date[8:10]}:{date[10:12]}:{date[12:14]}Z" if len(date) == 14 else None
                     digest = base32_sha1(payload)
                     name = uuid.UUID(bytes=hashlib.blake2b(f"{archive}|{k}|{r.get('url')}|{digest}".encode(), digest_size=16).digest(), version=4)
-                    rows.append((int(page[1]) if page else None, r.get("url"), iso, "application/http; msgtype=response" if head else r.get("content_type"), head.decode("latin-1"), payload.decode("utf-8", "replace"), len(payload), digest, f"<urn:uuid:{name}>", archive, r["error"]))
+                    rows.append((int(page[1]) if page else None, r.get("url"), iso, "application/http; msgtype=response" if head else r.get("content_type"), head, payload, len(payload), digest, f"<urn:uuid:{name}>", archive, r["error"]))
                 if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.int64(), *[pa.string()] * 5, pa.int64(), *[pa.string()] * 4], strict=True)], names=names)
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.int64(), *[pa.string()] * 3, pa.binary(), pa.binary(), pa.int64(), *[pa.string()] * 4], strict=True)], names=names)
 
     return arcs.mapInArrow(run, RECORD)
 
@@ -160,44 +164,87 @@ def arcs_to_records(arcs: DataFrame) -> DataFrame:
 def with_revisits(records: DataFrame, min_bytes: int = 0) -> DataFrame:
     """`records` with record_type and, for revisits, first_page, first_record and first_uri of the capture they repeat.
 
-    Payloads under min_bytes are always responses. The smallest page_id of equal payloads is the response.
+    Payloads under min_bytes are always kept. The smallest page_id of equal payloads is the response; what is no HTTP
+    response is a resource.
     """
     seen = records.where(F.col("payload_bytes") >= min_bytes).groupBy("payload_digest").agg(F.min(F.struct(F.col("page_id").isNull().alias("unnamed"), "page_id", "record_id", "uri")).alias("first"), F.count("*").alias("n")).where("n > 1").select("payload_digest", "first")
     known = records.join(seen, "payload_digest", "left")
     again = F.col("first").isNotNull() & (F.col("first.record_id") != F.col("record_id")) & (F.col("payload_bytes") >= min_bytes)
-    out = known.withColumn("record_type", F.when(again, "revisit").otherwise("response"))
+    out = known.withColumn("record_type", F.when(again, "revisit").when(F.octet_length("http_head") > 0, "response").otherwise("resource"))
     for name, field in (("first_page", "page_id"), ("first_record", "record_id"), ("first_uri", "uri")):
         out = out.withColumn(name, F.when(again, F.col(f"first.{field}")))
     return out.drop("first")
 
 
-def warc_text(records: DataFrame) -> DataFrame:
-    """(value string): each record in WARC form, without the separator that follows it."""
-    revisit = F.col("record_type") == "revisit"
-    line = lambda name, value: F.concat(F.lit(f"{name}: "), value, F.lit("\r\n"))
-    block = F.concat("http_head", F.when(revisit, F.lit("")).otherwise(F.col("payload")))
-    only = lambda value: F.when(revisit, value).otherwise(F.lit(""))
-    length = F.octet_length("http_head") + F.when(revisit, F.lit(0)).otherwise(F.octet_length("payload"))
-    head = F.concat(
-        F.lit("WARC/1.1\r\n"),
-        line("WARC-Type", F.col("record_type")),
-        line("WARC-Record-ID", F.col("record_id")),
-        line("WARC-Date", F.col("warc_date")),
-        line("WARC-Target-URI", F.col("uri")),
-        line("WARC-Payload-Digest", F.concat(F.lit("sha1:"), "payload_digest")),
-        only(line("WARC-Profile", F.lit("http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"))),
-        only(F.coalesce(line("WARC-Refers-To", F.col("first_record")), F.lit(""))),
-        only(F.coalesce(line("WARC-Refers-To-Target-URI", F.col("first_uri")), F.lit(""))),
-        only(F.coalesce(line("X-Refers-To-Page-Id", F.col("first_page").cast("string")), F.lit(""))),
-        line("Content-Type", F.coalesce("content_type", F.lit("application/octet-stream"))),
-        line("Content-Length", length.cast("string")),
-        F.lit("\r\n"),
-    )
-    return records.where("error is null").select(F.concat(head, block).alias("value"))
-
-
-def write_warcs(records: DataFrame, path: str, max_records: int = 20_000) -> None:
-    warc_text(records).write.option("lineSep", RECORD_END).option("compression", "gzip").option("maxRecordsPerFile", max_records).text(path)
+def gzipped(block: bytes) -> bytes:
+    """One gzip member."""
+    pack = zlib.compressobj(6, zlib.DEFLATED, 31)
+    return pack.compress(block) + pack.flush()
+
+
+def warc_record(r: dict) -> bytes:
+    """A record's bytes with its closing lines; a revisit has the HTTP head but not the payload."""
+    revisit = r["record_type"] == "revisit"
+    block = (r["http_head"] or b"") + (b"" if revisit else r["payload"])
+    refers = {"WARC-Refers-To": r["first_record"], "WARC-Refers-To-Target-URI": r["first_uri"], "X-Refers-To-Page-Id": r["first_page"]}
+    lines = {
+        "WARC-Type": r["record_type"],
+        "WARC-Record-ID": r["record_id"],
+        "WARC-Date": r["warc_date"],
+        "WARC-Target-URI": r["uri"],
+        "WARC-Block-Digest": f"sha1:{base32_sha1(block)}",
+        "WARC-Payload-Digest": f"sha1:{r['payload_digest']}",
+        **({"WARC-Profile": REVISIT_PROFILE, **refers, "X-Payload-Length": r["payload_bytes"]} if revisit else {}),
+        "Content-Type": r["content_type"] or "application/octet-stream",
+        "Content-Length": len(block),
+    }
+    head = "".join(f"{k}: {v}\r\n" for k, v in lines.items() if v is not None)
+    return f"WARC/1.1\r\n{head}\r\n".encode() + block + RECORD_END
+
+
+WARC_COLUMNS = ["record_type", "record_id", "warc_date", "uri", "payload_digest", "payload_bytes", "first_record", "first_uri", "first_page", "content_type", "http_head", "payload"]
+
+
+def warc_archives(records: DataFrame, max_bytes: int = 16 << 20) -> DataFrame:
+    """(archive binary): the records as archives of compressed members, each of about max_bytes or one record."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for batch in text_batches(batches):
+            for r in batch.to_pylist():
+                member = gzipped(warc_record(r))
+                if held and size + len(member) > max_bytes:
+                    yield pa.RecordBatch.from_arrays([pa.array([b"".join(held)], pa.binary())], names=["archive"])
+                    held, size = [], 0
+                held.append(member)
+                size += len(member)
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array([b"".join(held)], pa.binary())], names=["archive"])
+
+    return records.where("error is null").select(*WARC_COLUMNS).mapInArrow(run, "archive binary")
+
+
+def write_warcs(records: DataFrame, path: str, max_bytes: int = 16 << 20) -> None:
+    """One archive a file. The writer wants a separator after its value: an empty member is none to a reader."""
+    value = warc_archives(records, max_bytes).select(F.col("archive").cast("string").alias("value"))
+    value.write.option("encoding", "ISO-8859-1").option("lineSep", gzipped(b"").decode("latin-1")).option("maxRecordsPerFile", 1).text(path)
+
+
+def members(content: bytes, lot: int = 8 << 20) -> Iterator[bytes]:
+    """What each gzip member of an archive holds; of a file that is one member or not compressed, all in one."""
+    if content[:2] != b"\x1f\x8b":
+        yield content
+        return
+    view = memoryview(content)
+    while len(view):
+        grow, parts, at = zlib.decompressobj(31), [], 0
+        while not grow.eof and at < len(view):  # bounded input, so what is left unread is never copied whole
+            parts.append(grow.decompress(view[at : at + lot]))
+            at += lot
+        if not grow.eof:
+            raise ValueError("an archive ends within a record")
+        view = view[min(at, len(view)) - len(grow.unused_data) :]
+        yield b"".join(parts)
 
 
 def parse_warc(content: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
@@ -221,34 +268,42 @@ def read_warcs(spark, path: str) -> DataFrame:
 
     A response's digest is computed from its block and must be the declared one; a revisit's is the declared one.
     """
-    schema = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, record_id string, uri string, warc_date string, payload string"
+    schema = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, record_id string, uri string, warc_date string, payload binary"
     names = [x.split()[0] for x in schema.split(", ")]
+    types = [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), *[pa.string()] * 3, pa.binary()]
+
+    def row(head: dict[str, str], block: bytes) -> tuple:
+        http, payload = http_parts(block)
+        fields = dict(x.partition(": ")[::2] for x in http.decode("latin-1").lower().split("\r\n")[1:])
+        declared = head["warc-payload-digest"].removeprefix("sha1:")
+        revisit = head["warc-type"] == "revisit"
+        if not revisit and base32_sha1(payload) != declared or base32_sha1(block) != head.get("warc-block-digest", f"sha1:{base32_sha1(block)}").removeprefix("sha1:"):
+            raise ValueError(f"digest of {head['warc-record-id']}")
+        first, page = head.get("x-refers-to-page-id"), fields.get("x-page-id", "")
+        size = int(head.get("x-payload-length", fields.get("content-length", 0))) if revisit else len(payload)
+        return int(page) if page.lstrip("-").isdigit() else None, size, declared, head["warc-type"], int(first) if first else None, head["warc-record-id"], head.get("warc-target-uri"), head["warc-date"], None if revisit else payload
 
     def run(batches):
         for batch in batches:
             for content in batch.column(0):
-                b, rows = content.as_py(), []
-                for head, block in parse_warc(zlib.decompressobj(31).decompress(b) if b[:2] == b"\x1f\x8b" else b):
-                    http, payload = http_parts(block)
-                    fields = dict(x.partition(": ")[::2] for x in http.decode("latin-1").lower().split("\r\n")[1:])
-                    declared = head["warc-payload-digest"].removeprefix("sha1:")
-                    revisit = head["warc-type"] == "revisit"
-                    if not revisit and base32_sha1(payload) != declared:
-                        raise ValueError(f"digest of {head['warc-record-id']}")
-                    first = head.get("x-refers-to-page-id")
-                    size = int(fields.get("content-length", len(payload))) if revisit else len(payload)
-                    page = fields.get("x-page-id", "")
-                    rows.append((int(page) if page.lstrip("-").isdigit() else None, size, declared, head["warc-type"], int(first) if first else None, head["warc-record-id"], head["warc-target-uri"], head["warc-date"], None if revisit else payload.decode()))
+                rows, size = [], 0
+                for member in members(content.as_py()):
+                    for head, block in parse_warc(member):
+                        rows.append(row(head, block))
+                        size += len(block)
+                    if size > 4 << 20 or len(rows) >= 5000:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
+                        rows, size = [], 0
                 if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), *[pa.string()] * 4], strict=True)], names=names)
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=names)
 
     return spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("content").mapInArrow(run, schema)
 
 
-def convert_pages(pages: DataFrame, path: str | None = None, min_bytes: int = 0) -> DataFrame:
+def convert_pages(pages: DataFrame, path: str | None = None, min_bytes: int = 0, max_bytes: int = 16 << 20) -> DataFrame:
     """Writes `pages` as ARC files, converts them into WARC archives under `path`, and reads those back."""
     spark = pages.sparkSession
     path = path or f"{scratch_root(spark)}/warc-{uuid.uuid4().hex}"
     records = materialise(arcs_to_records(write_arcs(pages)), "arc-records")
-    write_warcs(with_revisits(records, min_bytes), path)
+    write_warcs(with_revisits(records, min_bytes), path, max_bytes)
     return read_warcs(spark, path)

@@ -301,6 +301,35 @@ def test_arc_versions_and_errors():
     assert next(warc.parse_arc(b"junk"))["error"] == "no version block"
 
 
+def test_warc_repeats_over_partitions(spark, tmp_path):
+    rows = [(i if i % 5 else None, f"http://p/{i}", f"<p>{i}</p>" * 40) for i in range(50)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1)
+    got = warc.convert_pages(df.unionByName(df), f"file://{tmp_path}/twice", max_bytes=1500).collect()
+    assert Counter(r["record_type"] for r in got) == {"response": 50, "revisit": 50}
+    assert len({r["record_id"] for r in got}) == 100
+    assert all(r["refers_to"] == r["page_id"] for r in got if r["record_type"] == "revisit")
+    files = [f for f in (tmp_path / "twice").iterdir() if f.name.startswith("part-")]
+    assert len(files) > 5 and all(f.stat().st_size < 4000 for f in files)
+    inside = [m for f in files for m in warc.members(f.read_bytes()) if m]
+    assert len(inside) == 100 and all(len(list(warc.parse_warc(m))) == 1 for m in inside)  # a record a member
+    import gzip
+
+    assert sum(gzip.decompress(f.read_bytes()).count(b"WARC/1.1\r\n") for f in files) == 100
+
+
+def test_warc_carries_bytes(spark, tmp_path):
+    block = b"HTTP/1.1 200 OK\r\nContent-Type: image/png\r\nX-Name: caf\xe9\r\nX-Page-Id: 4\r\n\r\n" + png()
+    plain = bytes(range(256))
+    arc = warc.arc_version_block(2, "n", "20200101000000") + b"".join(b"\n" + warc.arc_record(2, u, "20200101000000", k, b, 9, "n") for u, k, b in (("http://a", "image/png", block), ("dns:a", "text/dns", plain)))
+    arcs = spark.createDataFrame([("n", bytearray(arc))], "archive string, content binary")
+    records = warc.arcs_to_records(arcs)
+    warc.write_warcs(warc.with_revisits(records), f"file://{tmp_path}/bytes")
+    got = {r["uri"]: r for r in warc.read_warcs(spark, f"file://{tmp_path}/bytes").collect()}
+    assert bytes(got["http://a"]["payload"]) == png() and got["http://a"]["record_type"] == "response" and got["http://a"]["page_id"] == 4
+    assert bytes(got["dns:a"]["payload"]) == plain and got["dns:a"]["record_type"] == "resource"
+    assert bytes(records.where("uri = 'http://a'").first()["http_head"]) + png() == block
+
+
 @pytest.mark.parametrize("least", [0, 5])
 def test_warc_round_trip(spark, least):
     html = ["<p>a</p>", "<p>a</p>", None, "", "é\r\n\r\nWARC/1.1\r\n", "<p>a</p>", "ab", "ab"]
