@@ -349,18 +349,32 @@ def test_warc_round_trip(spark, least):
     assert warc.convert_pages(unnamed).where("page_id is null").count() == len(rows)
 
 
-def test_top_k_with_odd_vectors(spark):
+@pytest.mark.parametrize("pass_bytes", [200, 1 << 20])
+def test_top_k_with_odd_vectors(spark, pass_bytes):
     made = [(i, [RNG.choice([-1.0, 0.25, 0.5]) for _ in range(20)], "c") for i in range(300)] + [(300, None, "c"), (None, [0.5] * 20, "c"), (301, [None] * 20, "c"), (302, [float("nan")] * 20, "c"), (303, [float("inf")] * 20, "c"), (350, [0.0] * 20, "c")]
     df = spark.createDataFrame(made, "vec_id long, embedding array<double>, ids string")
     vectors = topk.quantised(df)
     got = defaultdict(list)
-    for r in topk.top_k(vectors, vectors.where("vec_id % 50 = 0"), 5, candidates=64, query_rows=3, step=6).orderBy("query_id", "rank").collect():
+    for r in topk.top_k(vectors, vectors.where("vec_id % 50 = 0"), 5, candidates=64, query_rows=3, step=6, pass_bytes=pass_bytes).orderBy("query_id", "rank").collect():
         got[r["query_id"]].append((r["vec_id"], r["score"]))
     usable = {i: np.floor(256 * np.array(v)).astype(int) for i, v, _ in made if i is not None and (i < 300 or i == 350)}
     for q in [x for x in usable if x % 50 == 0]:
         want = sorted(((-int(usable[q] @ v), i) for i, v in usable.items() if i != q))[:5]
         assert got[q] == [(i, -s) for s, i in want]
     assert topk.top_k(vectors.where("false"), vectors.where("false"), 5).count() == 0
+    twice = vectors.unionByName(vectors)
+    again = topk.top_k(twice, twice.where("vec_id % 50 = 0"), 5, candidates=64, query_rows=3, pass_bytes=pass_bytes).where("query_id = 50").orderBy("rank").collect()
+    want = sorted((-int(usable[50] @ v), i) for i, v in usable.items() for _ in "12" if i != 50)[:5]
+    assert [(-r["score"], r["vec_id"]) for r in again] == want
+
+
+def test_top_k_of_huge_components(spark):
+    made = [(i, [RNG.randrange(-(1 << 30), 1 << 30) for _ in range(8)]) for i in range(60)] + [(60 + i, [(1 << 29) + (i == 3)] * 8) for i in range(5)]
+    vectors = spark.createDataFrame(made, "vec_id long, v array<long>")
+    got = [(r["score"], r["vec_id"]) for r in topk.top_k(vectors, vectors.where("vec_id = 60"), 5, candidates=16).orderBy("rank").collect()]
+    v = dict(made)
+    want = sorted((-sum(a * b for a, b in zip(v[60], v[i], strict=True)), i) for i in v if i != 60)[:5]
+    assert got == [(-s, i) for s, i in want]
 
 
 def test_quality_learns_and_scores_all(spark, docs):
