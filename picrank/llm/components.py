@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import discard, materialise
 
 
 def star_step(edges: DataFrame, large: bool) -> DataFrame:
@@ -35,7 +35,8 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         if state == seen or not state["n"]:
             break
         seen = state
-        edges = materialise(star_step(star_step(edges, True), False), "edges")
+        before, edges = edges, materialise(star_step(star_step(edges, True), False), "edges")
+        discard(before)
     else:
         raise RuntimeError("components did not settle")
     return edges.groupBy(F.col("u").alias("node")).agg(F.min("v").alias("component")).unionByName(edges.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()).groupBy("node").agg(F.min("component").alias("component"))

@@ -17,8 +17,9 @@ corpus is neither needed nor possible in one place, so the work is cut by conten
    within the bounds. Every agreement found by hash is verified byte by byte, and a group in which one fails is
    compared directly.
 
-An anchor under very many different regions is dealt by the k-byte hash together with the `side` bytes before or
-after it; a window around the anchor holds one of these contexts whole, so equal windows still meet.
+An anchor under more than `crowded` different regions is dealt by its bytes together with some before and after them,
+`step` bytes short of a window in all and in every division by steps; a window around the anchor holds one of these
+contexts whole, so equal windows still meet.
 
 Texts move between tasks compressed. Anchors and the sort use polynomials over 64-bit integers with overflow, under a
 fixed odd base; they only bring candidates together, and what they find equal is compared byte by byte.
@@ -43,9 +44,9 @@ from pyspark.sql import functions as F
 
 from .common import heavy_from, materialise, non_null_text, text_batches
 
-LENGTH, K, SIDE = 200, 40, 80
-#: Different regions under one anchor from which the side contexts deal them out.
-CROWDED = 1024
+LENGTH, K, STEP = 200, 40, 32
+#: Different regions under one anchor from which contexts deal them out.
+CROWDED = 256
 PIECE = 1 << 20
 BASE = 0x9E3779B97F4A7C15
 POSITION_BITS = 21
@@ -371,9 +372,10 @@ def settled_heavy(hot: DataFrame, limit: int, crowded: int) -> DataFrame:
     anchors = different.groupBy("anchor").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1")
     kind = F.when(F.col("m") > crowded, CROWDED_OPEN).otherwise(OPEN) + (F.col("c") == 1).cast("int")
     open_ = different.join(F.broadcast(anchors), "anchor").select("first.*", "anchor", kind.cast("int").alias("kind"))
-    often = F.broadcast(different.where(F.col("c") > limit).select(key))
+    often = different.where(F.col("c") > limit).select(*key, F.lit(True).alias("often"))
+    marked = hot.join(F.broadcast(often), key, "left")
     seldom = different.where(F.col("c").between(2, limit)).select(key)
-    whole = hot.join(often, key, "left_semi").unionByName(hot.join(often, key, "left_anti").join(seldom, key, "left_semi"))
+    whole = marked.where("often").unionByName(marked.where("often is null").join(seldom, key, "left_semi"))
     return whole.select("d", "th", "at", "anchor", F.lit(WHOLE).alias("kind")).unionByName(open_)
 
 
@@ -383,8 +385,8 @@ def settled(found: DataFrame, crowded: int = CROWDED, limit: int | None = None)
     heavy = materialise(found.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > limit).select("anchor"), "heavy-anchors")
     if heavy.isEmpty():
         return settled_by_anchor(found, crowded)
-    light = settled_by_anchor(found.join(F.broadcast(heavy), "anchor", "left_anti"), crowded)
-    return light.unionByName(settled_heavy(found.join(F.broadcast(heavy), "anchor", "left_semi"), limit, crowded))
+    marked = found.join(F.broadcast(heavy.withColumn("heavy", F.lit(True))), "anchor", "left")
+    return settled_by_anchor(marked.where("heavy is null"), crowded).unionByName(settled_heavy(marked.where("heavy").drop("heavy"), limit, crowded))
 
 
 def compressed(rows: DataFrame) -> DataFrame:
@@ -404,7 +406,7 @@ def fields(df: DataFrame, names: list[str]) -> str:
     return "".join(f", `{c}` {df.schema[c].dataType.simpleString()}" for c in names)
 
 
-def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int = SIDE, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
+def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int = STEP, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
     """(d, th, first int, last int): runs of window starts that are repeated, in any order, possibly overlapping."""
     found = materialise(all_regions(rows, os.urandom(16), length, k), "regions")
     known = materialise(settled(found, crowded, limit), "settled").select("d", "th", "anchor", "kind", *unpacked("at"))
@@ -413,6 +415,8 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int
     wanted = known.where(F.col("kind") != WHOLE).groupBy("d", "th").agg(F.collect_list(F.struct("p", "n", "place", "anchor", *flags)).alias("regions"))
     texts = compressed(rows).select("d", "th", "blob").join(wanted, ["d", "th"])
 
+    contexts = [(b, length - k - step - b) for b in range(0, length - k - step + 1, step)]
+
     def fetch(batches):
         grow = zstandard.ZstdDecompressor()
         names = ["g", "d", "th", "p", "n", "place", "alone", "bytes"]
@@ -426,10 +430,10 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, side: int
                         out.append((r["anchor"], *row))
                         continue
                     seed = r["anchor"] & ((1 << 63) - 1)
-                    if place >= side:
-                        out.append((xxhash.xxh64_intdigest(b"<" + part[place - side : place], seed) - (1 << 63), *row))
-                    if len(part) - place - k >= side:
-                        out.append((xxhash.xxh64_intdigest(b">" + part[place + k : place + k + side], seed) - (1 << 63), *row))
+                    for before, after in contexts:
+                        if before <= place and after <= len(part) - place - k:
+                            around = part[place - before : place + k + after]
+                            out.append((xxhash.xxh64_intdigest(around, seed + before) - (1 << 63), *row))
                 types = [pa.int64()] * 3 + [pa.int32()] * 3 + [pa.bool_(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names=names) if out else pa.RecordBatch.from_arrays([pa.array([], t) for t in types], names=names)
 
