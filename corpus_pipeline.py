@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from picrank.llm import language, packing, quality, simhash, suffixes
-from picrank.llm.common import importable, materialise, table
+from picrank.llm.common import discard, importable, materialise, table, temporary
 from picrank.llm.queries import vocabulary
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -62,7 +62,10 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     importable(spark)
     docs = table(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if k < len(STAGES) - 1:
-            docs = materialise(docs, f"stage{k}")
+        if k == len(STAGES) - 1:
+            return stage(spark, docs, sf_dir)
+        before = docs
+        with temporary(spark):  # what the stage wrote beside its result goes
+            docs = materialise(stage(spark, before, sf_dir), f"stage{k}", keep=True)
+        discard(before)
     return docs
