@@ -12,7 +12,7 @@ hundred least shingles are never built; this is exact, not a filter by guess. Al
 document up to the last grouping by (document, license, window).
 
 Edge cases: null, empty and shorter texts have no shingles and no match; repeated rows are one document if they
-share its id; an empty table gives an empty result; extra columns are ignored; texts of any length are scanned whole.
+share its id, and so are all rows without an id; an empty table gives an empty result; extra columns are ignored; texts of any length are scanned whole.
 """
 
 from __future__ import annotations

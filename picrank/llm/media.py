@@ -138,9 +138,21 @@ def gzip_end(b: bytes, at: int) -> int | None:
     return min(p, len(b)) - len(d.unused_data) if d.eof else None
 
 
+_ahead: dict[bytes, tuple[int, int]] = {}
+
+
+def ahead(b: bytes, token: bytes, at: int) -> int:
+    """The first place of token from `at` on, -1 if none; kept per payload, so that many starts search it once."""
+    since, place = _ahead.get(token, (at + 1, 0))
+    if not (since <= at and (place < 0 or at <= place)):
+        place = b.find(token, at)
+        _ahead[token] = at, place
+    return place
+
+
 def pdf_end(b: bytes, at: int) -> int | None:
-    end = b.find(b"%%EOF", at)
-    return end + 5 if end > 0 and b.find(b"startxref", at, end) > 0 else None
+    end = ahead(b, b"%%EOF", at)
+    return end + 5 if end > 0 and 0 <= ahead(b, b"startxref", at) < end else None
 
 
 def pgm_end(b: bytes, at: int) -> int | None:
@@ -193,6 +205,7 @@ def automaton():
 def find_media(payload: bytes, nested: bool = False) -> list[tuple[int, int, str]]:
     """(start, length, type) of every validated file in the payload, in order."""
     found, free = [], 0
+    _ahead.clear()
     for last, (n, kind, check) in automaton().iter(payload.decode("latin-1")):
         start = last - n + 1
         if start < free and not nested:
@@ -277,7 +290,8 @@ def sample_features(samples: bytes) -> str:
 
 
 def media_digests(docs: DataFrame) -> DataFrame:
-    """Stores the texts, reads the stored files back, sniffs them and digests what the samples hold."""
+    """Stores the texts, reads the stored files back, sniffs them, digests what the samples hold and carves it for
+    files of other formats (n_carved, and a digest of their bytes in a row)."""
     stored = materialise(store_texts(docs), "media")
 
     def run(batches):
@@ -288,11 +302,14 @@ def media_digests(docs: DataFrame) -> DataFrame:
                 if kind != "audio/wav":
                     raise ValueError(f"a stored file reads back as {kind}")
                 payload = wav_samples(b)
-                rows.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(b), hashlib.sha256(b).hexdigest(), sample_features(payload)))
-            names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-            columns = [pa.array(list(c)) for c in zip(*rows, strict=True)]
+                carved = find_media(payload)
+                digest = hashlib.sha256(b"".join(payload[at : at + n] for at, n, _ in carved)).hexdigest() if carved else None
+                rows.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]), len(b), hashlib.sha256(b).hexdigest(), sample_features(payload), len(carved), digest))
+            names = ["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature", "n_carved", "carved_sha256"]
+            types = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.string()]
+            columns = [pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)]
             corrected = batch.column(batch.schema.get_field_index("corrected"))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns, batch.column(batch.schema.get_field_index("media_type")), corrected], names=["doc_id", "n_bytes", *names, "media_type", "corrected"])
 
-    out = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, media_type string, corrected boolean"
+    out = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, n_carved int, carved_sha256 string, media_type string, corrected boolean"
     return sniff(stored).mapInArrow(run, out)

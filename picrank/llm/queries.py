@@ -25,7 +25,7 @@ def op1_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_word_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .word_bpe import round_trip_digests
 
-    return round_trip_digests(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
+    return round_trip_digests(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"), rescan=True)
 
 
 def op3_media_signatures(spark: SparkSession, sf_dir: str) -> DataFrame:

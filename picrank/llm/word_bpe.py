@@ -9,8 +9,8 @@ is broadcast but the vocabulary.
 Decoding. ids are joined with the vocabulary's (id, piece) table. It has a fixed number of rows (the vocabulary's),
 so the join is done on the map side, by array position. Pieces are joined as the library does without a decoder.
 
-Blocks are named by a digest of what they hold. Both passes over the input must see the same batches, as any file
-scan gives; if they don't, the final join finds a block without partner and fails instead of losing rows.
+Blocks are named by a digest of what they hold. Both passes over the input must see the same batches. A scan of files
+gives that (`rescan=True`); any other input is stored first, so that what is read twice is the same.
 
 Edge cases: null text counts as empty and encodes to no ids; repeated rows each get their result; an empty table
 gives an empty one; extra columns are ignored; texts of any length are encoded whole; strings of special tokens
@@ -31,7 +31,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import non_null_text, text_batches
+from .common import materialise, non_null_text, text_batches
 from .pretokenize import WORD_LEVEL, is_plain
 
 _loaded: dict[str, tuple] = {}
@@ -132,12 +132,13 @@ def encode_words(docs: DataFrame, vocab_path: str) -> DataFrame:
     return rows.repartition("word").sortWithinPartitions("word").mapInArrow(encode, "block long, number int, ids binary")
 
 
-def encode_documents(docs: DataFrame, vocab_path: str, per_document, schema: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode_documents(docs: DataFrame, vocab_path: str, per_document, schema: str, id_col: str = "doc_id", text_col: str = "text", rescan: bool = False) -> DataFrame:
     """One row (doc_id, ...) of `schema` per document: per_document(doc_id, ids as uint32 array) gives its values.
 
-    `docs` is read twice.
+    rescan: `docs` is a scan of files, whose batches are the same when it is read again; else it is stored first.
     """
     docs = docs.select(F.col(id_col).alias("doc_id"), non_null_text(text_col).alias("text"))
+    docs = docs if rescan else materialise(docs, "texts")
     names = [x.split()[0] for x in schema.split(", ")]
 
     def positions_of(batches):
@@ -207,7 +208,7 @@ def encode(docs: DataFrame, vocab_path: str, id_col: str = "doc_id", text_col: s
     return encode_documents(docs, vocab_path, lambda doc, ids: (doc, ids.tobytes()), "doc_id long, ids binary", id_col, text_col)
 
 
-def round_trip_digests(docs: DataFrame, vocab_path: str) -> DataFrame:
+def round_trip_digests(docs: DataFrame, vocab_path: str, rescan: bool = False) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every document."""
     table: list[np.ndarray] = []
 
@@ -217,4 +218,4 @@ def round_trip_digests(docs: DataFrame, vocab_path: str) -> DataFrame:
         text = decode_ids(ids, table[0])
         return doc, len(ids), hashlib.sha256(ids.tobytes()).hexdigest(), hashlib.sha256(text.encode()).hexdigest()
 
-    return encode_documents(docs, vocab_path, digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return encode_documents(docs, vocab_path, digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", rescan=rescan)

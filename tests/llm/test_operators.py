@@ -107,6 +107,8 @@ def test_word_bpe(docs, none):
         assert got[doc]["ids_sha256"] == hashlib.sha256(array("I", ids).tobytes()).hexdigest()
         assert got[doc]["decoded_sha256"] == hashlib.sha256(tok.decode(ids, skip_special_tokens=False).encode()).hexdigest()
     assert word_bpe.round_trip_digests(none, vocab).count() == 0
+    dealt = word_bpe.round_trip_digests(docs.repartition(7).orderBy(F.rand()), vocab)  # not a scan of files
+    assert {r["doc_id"]: r["ids_sha256"] for r in dealt.collect()} == {i: r["ids_sha256"] for i, r in got.items()}
 
 
 def test_decode_keeps_columns(spark):
@@ -135,6 +137,16 @@ def test_media_sniffing_and_carving(spark):
     assert carved == {(3, "image/png"): png(), (3, "image/gif"): GIF}
 
 
+def test_many_starts_without_an_end_take_linear_time():
+    import time
+
+    began = time.time()
+    assert media.find_media(b"%PDF-1.4 " * 400_000) == []
+    assert time.time() - began < 20
+    whole = b"%PDF-1.4\nx\nstartxref\n9\n%%EOF"
+    assert media.find_media(b"%PDF-" * 3 + b"%%EOF" + whole) == [(20, len(whole), "application/pdf")]
+
+
 def test_media_digests(docs, none):
     got = {r["doc_id"]: r for r in media.media_digests(docs).collect()}
     for doc, text in enumerate(TEXTS):
@@ -143,7 +155,10 @@ def test_media_digests(docs, none):
         r = got[doc]
         assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"]) == (len(b), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]))
         assert r["media_bytes"] == len(media.wav(p)) and r["media_sha256"] == hashlib.sha256(media.wav(p)).hexdigest()
-    assert got[5]["feature"] == got[6]["feature"]
+    assert got[5]["feature"] == got[6]["feature"] and {r["n_carved"] for r in got.values()} == {0}
+    pgm = "P5 2 2 255 abcd"
+    odd = media.media_digests(docs.limit(1).withColumn("text", F.lit(f"see {pgm} and %PDF-"))).first()
+    assert (odd["n_carved"], odd["carved_sha256"]) == (1, hashlib.sha256(pgm.encode()).hexdigest())
     assert media.media_digests(none).count() == 0
 
 
@@ -474,6 +489,31 @@ def test_licenses(spark, docs):
     assert licenses.scan_licenses(df.where("false")).count() == 0
 
 
+def plain_containment(template: str, text: str) -> float:
+    """The share of the template's shingles that the best window of the text holds, of all that the bands may look at."""
+    words = lambda t: re.findall(r"[^\W_]+", t.lower())
+    shingles = lambda w: [tuple(w[i : i + 5]) for i in range(len(w) - 4)]
+    own, there = set(shingles(words(template))), shingles(words(text))
+    width, stride = -(-3 * len(own) // 2), -(-len(own) // 2)
+    return max((len(own & set(there[at : at + width])) / len(own) for at in range(0, max(1, len(there)), stride)), default=0.0)
+
+
+def test_license_recall_against_brute_force(spark):
+    rng, texts = random.Random(3), []
+    for k in range(160):
+        words = rng.choice(list(licenses.TEMPLATES.values())).split()
+        for _ in range(rng.randrange(6)):
+            words[rng.randrange(len(words))] = rng.choice(["x", "the", "and", ""])
+        texts.append(" ".join(["pre"] * rng.randrange(200) + words + ["post"] * rng.randrange(200)) if k % 8 else " ".join(words))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {(r["doc_id"], r["license"]): r["containment"] for r in licenses.scan_licenses(df).collect()}
+    want = {(i, name): c for i, t in enumerate(texts) for name, own in licenses.TEMPLATES.items() if (c := plain_containment(own, t)) >= 0.8}
+    assert len(want) > 60 and set(got) <= set(want) and len(got) >= 0.9 * len(want)
+    assert all(abs(c - want[k]) < 1e-9 for k, c in got.items() if c == 1) and all(c <= want[k] + 1e-9 for k, c in got.items())
+    nameless = licenses.scan_licenses(df.withColumn("doc_id", F.lit(None).cast("long"))).collect()
+    assert {(r["doc_id"], r["license"]) for r in nameless} == {(None, name) for _, name in got}
+
+
 def test_long_templates_at_any_depth(spark):
     long = {k: t for k, t in licenses.TEMPLATES.items() if len(t.split()) > 10}
     keys, depths = sorted(long), range(0, 301, 3)
@@ -509,3 +549,79 @@ def test_pipeline_stages(spark):
         if name != "best-fit packing":
             assert docs.columns == corpus_pipeline.COLUMNS and docs.count() <= before.count()
     assert Counter(r["doc_id"] for r in docs.collect()).keys() == {r["doc_id"] for r in before.collect()}
+
+
+def stage(name):
+    import corpus_pipeline
+
+    return dict(corpus_pipeline.STAGES)[name]
+
+
+def test_pipeline_stages_on_odd_tables(spark):
+    import corpus_pipeline
+
+    sf = "/root/testdata/sf0.001"
+    plain = spark.read.parquet(f"{sf}/documents.parquet")
+    first = plain.where("length(text) > 1500").limit(1)
+    odd = spark.createDataFrame([(None, None, None, None, None), (None, "", "en", None, 0), (10**9, " \n ", None, "s", 3), (10**9 + 1, "42 ½", "en", "s", 4)], first.schema)
+    docs = plain.unionByName(odd).unionByName(first).unionByName(first.withColumn("doc_id", F.lit(None).cast("long")))
+    for c in ("score", "predicted", "lang_pred", "kept", "kept_id", "region", "piece", "th", "blob", "fp", "block"):
+        docs = docs.withColumn(c, F.lit("clash"))
+    n, empty = docs.count(), docs.where("false")
+    twice = first.first()["doc_id"]
+    for name, f in corpus_pipeline.STAGES:
+        got = f(spark, docs, sf)
+        if name == "best-fit packing":
+            pieces = got.collect()
+            assert sum(r["start"] == 0 for r in pieces) == n and f(spark, empty, sf).count() == 0
+            continue
+        assert got.columns == corpus_pipeline.COLUMNS and f(spark, empty, sf).count() == 0
+        left = Counter(r["doc_id"] for r in got.collect())
+        if name == "quality classifier":
+            assert left[twice] in (0, 2)  # both rows have one score
+        if name == "language ID":
+            assert left[twice] == 2 and not left[10**9] and not left[10**9 + 1] and left[None] == 1  # no letter, no language
+        if name == "SimHash near-dedup":
+            assert left[twice] + left[None] <= 3 and max(left.values()) <= 2
+        if name == "suffix-array dedup":
+            texts = {r["doc_id"]: r["text"] for r in got.collect()}
+            assert sum(left.values()) == n and texts[twice] == "" and texts[10**9] == " \n "
+
+
+def test_pipeline_quality_and_language_decide_as_their_models(spark):
+    sf = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    model = quality.train(docs, labels)
+    rows, places = docs.collect(), quality.Places(model.rows)
+    kept = {r["doc_id"] for r in rows if model.scores(model.pooled(r["text"] or "", places)[None])[0] >= 0.3}
+    assert {r["doc_id"] for r in stage("quality classifier")(spark, docs, sf).collect()} == kept
+    known = language.learn(docs)
+    got = {r["doc_id"]: r["lang"] for r in stage("language ID")(spark, docs.withColumn("lang", F.lit(None).cast("string")).unionByName(docs.where("false")), sf).collect()}
+    assert got == {}  # nothing to learn from: no language
+    got = {r["doc_id"]: r["lang"] for r in stage("language ID")(spark, docs, sf).collect()}
+    short = [r for r in rows if r["lang"] is None and r["text"] and len(r["text"]) < 1500 and any(map(str.isalpha, r["text"]))]
+    for r in short:  # one stretch: the plain greedy parse of each language
+        cost = known.phrases([known.codes(r["text"])])[:, 0]
+        assert got[r["doc_id"]] == known.names[int(cost.argmin())]
+    assert set(got) == {r["doc_id"] for r in rows if any(map(str.isalpha, r["text"] or ""))}
+
+
+def test_pipeline_packing_holds_every_token(spark):
+    from tokenizers import Tokenizer
+
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    tok = Tokenizer.from_file(queries.vocabulary("byte_bpe_50k.json"))
+    got = stage("best-fit packing")(spark, docs, "").collect()
+    sizes = {r["doc_id"]: len(tok.encode(r["text"] or "", add_special_tokens=False).ids) + 1 for r in docs.collect()}
+    own = Counter()
+    for r in got:
+        own[r["doc_id"]] += r["length"]
+    assert own == Counter(sizes)
+    used = defaultdict(list)
+    for r in got:
+        used[r["sequence_id"]].append((r["offset"], r["length"]))
+    for places in used.values():
+        ends = [a + n for a, n in sorted(places)]
+        assert [a for a, _ in sorted(places)] == [0, *ends[:-1]] and ends[-1] <= 2048
+    assert len(used) >= -(-sum(sizes.values()) // 2048)
