@@ -42,7 +42,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import heavy_from, materialise, non_null_text, text_batches
+from .common import discard, heavy_from, materialise, non_null_text, text_batches
 
 LENGTH, K, STEP = 200, 40, 32
 #: Different regions under one anchor from which contexts deal them out.
@@ -409,7 +409,9 @@ def fields(df: DataFrame, names: list[str]) -> str:
 def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int = STEP, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
     """(d, th, first int, last int): runs of window starts that are repeated, in any order, possibly overlapping."""
     found = materialise(all_regions(rows, os.urandom(16), length, k), "regions")
-    known = materialise(settled(found, crowded, limit), "settled").select("d", "th", "anchor", "kind", *unpacked("at"))
+    known = materialise(settled(found, crowded, limit), "settled")
+    discard(found)
+    known = known.select("d", "th", "anchor", "kind", *unpacked("at"))
     whole = known.where(F.col("kind") == WHOLE).select("d", "th", F.col("p").alias("first"), (F.col("p") + F.col("n") - 1).alias("last"))
     flags = [F.col("kind").isin(ALONE, CROWDED_ALONE).alias("alone"), F.col("kind").isin(CROWDED_OPEN, CROWDED_ALONE).alias("crowded")]
     wanted = known.where(F.col("kind") != WHOLE).groupBy("d", "th").agg(F.collect_list(F.struct("p", "n", "place", "anchor", *flags)).alias("regions"))

@@ -176,9 +176,9 @@ def with_revisits(records: DataFrame, min_bytes: int = 0) -> DataFrame:
     return out.drop("first")
 
 
-def gzipped(block: bytes) -> bytes:
+def gzipped(block: bytes, level: int = 3) -> bytes:
     """One gzip member."""
-    pack = zlib.compressobj(6, zlib.DEFLATED, 31)
+    pack = zlib.compressobj(level, zlib.DEFLATED, 31)
     return pack.compress(block) + pack.flush()
 
 
@@ -277,7 +277,8 @@ def read_warcs(spark, path: str) -> DataFrame:
         fields = dict(x.partition(": ")[::2] for x in http.decode("latin-1").lower().split("\r\n")[1:])
         declared = head["warc-payload-digest"].removeprefix("sha1:")
         revisit = head["warc-type"] == "revisit"
-        if not revisit and base32_sha1(payload) != declared or base32_sha1(block) != head.get("warc-block-digest", f"sha1:{base32_sha1(block)}").removeprefix("sha1:"):
+        whole = head.get("warc-block-digest")
+        if not revisit and base32_sha1(payload) != declared or whole and base32_sha1(block) != whole.removeprefix("sha1:"):
             raise ValueError(f"digest of {head['warc-record-id']}")
         first, page = head.get("x-refers-to-page-id"), fields.get("x-page-id", "")
         size = int(head.get("x-payload-length", fields.get("content-length", 0))) if revisit else len(payload)
