@@ -13,9 +13,10 @@ from collections.abc import Iterator, Sequence
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions import kernel
-from ..sources.io import importable, stored
+from ..sources.io import discard, importable, stored
 from .relations import canonicalise
 
 KEY = ["owner_id", "a", "kind", "b"]
@@ -31,21 +32,31 @@ def _of(rels: DataFrame, kind: str) -> DataFrame:
     return rels.where(F.col("kind") == kind).select(*PAIR)
 
 
-def transitive_closure(edges: DataFrame, max_rounds: int = 64) -> DataFrame:
-    """(owner_id, a, b) reachable over edges (owner_id, a, b): semi-naive, paths double in length, cycles end it too.
-
-    The plain baseline: same-kind chains only.
-    """
-    known = _cut(edges.select(*PAIR).distinct())
-    fresh = known
-    for _ in range(max_rounds):
-        left = fresh.select("owner_id", "a", F.col("b").alias("m")).join(known.select("owner_id", F.col("a").alias("m"), "b"), ["owner_id", "m"]).select(*PAIR)
-        right = known.select("owner_id", "a", F.col("b").alias("m")).join(fresh.select("owner_id", F.col("a").alias("m"), "b"), ["owner_id", "m"]).select(*PAIR)
-        fresh = _cut(left.unionByName(right).where("a <> b").distinct().join(known, PAIR, "left_anti"))
-        if not fresh.take(1):
-            return known
-        known = _cut(known.unionByName(fresh))
-    raise RuntimeError("the closure did not settle")
+def _closure(edges: DataFrame, on: list[str], start: list[str], end: list[str]) -> DataFrame:
+    """Paths over edges (on ..., start ..., end ...) with distinct columns for both ends: their lengths double in each
+    round until nothing is new, so a chain of n arcs takes log n rounds; cycles end it too."""
+    key = [*on, *start, *end]
+    known = fresh = _cut(edges.select(*key).distinct())
+    middle = [f"{c}_m" for c in start]
+    while fresh.take(1):
+        # all of `known` is on the right, so an old path meets a new one there as soon as it is in
+        left = fresh.select(*on, *start, *[F.col(e).alias(m) for e, m in zip(end, middle, strict=True)])
+        right = known.select(*on, *[F.col(s).alias(m) for s, m in zip(start, middle, strict=True)], *end)
+        back = known.select(*on, *start, *[F.col(e).alias(m) for e, m in zip(end, middle, strict=True)])
+        ahead = fresh.select(*on, *[F.col(s).alias(m) for s, m in zip(start, middle, strict=True)], *end)
+        longer = left.join(right, [*on, *middle]).select(*key).unionByName(back.join(ahead, [*on, *middle]).select(*key))
+        found = _cut(longer.distinct().join(known, key, "left_anti"))
+        if fresh is not known:
+            discard(fresh)
+        before, known, fresh = known, _cut(known.unionByName(found)), found
+        if before is not fresh:
+            discard(before)
+    return known
+
+
+def transitive_closure(edges: DataFrame) -> DataFrame:
+    """(owner_id, a, b) reachable over edges (owner_id, a, b), a and b different. The plain baseline: same-kind chains."""
+    return _closure(edges, ["owner_id"], ["a"], ["b"]).where("a <> b")
 
 
 def close_inside(rels: DataFrame) -> DataFrame:
@@ -91,25 +102,25 @@ def labelled_edges(rels: DataFrame, kinds: Sequence[str] = kernel.DIRECTIONAL) -
     return own.unionByName(shared.select("owner_id", all_kinds.alias("kind"), "src", "label", "dst"))
 
 
-def close_directional(rels: DataFrame, kinds: Sequence[str] = kernel.DIRECTIONAL, automaton: str = "repaired", max_rounds: int = 256) -> DataFrame:
+def product_arcs(rels: DataFrame, kinds: Sequence[str] = kernel.DIRECTIONAL, automaton: str = "repaired") -> DataFrame:
+    """(owner_id, kind, a, s, b, t): the product of the labelled graph with the automaton, an arc from (a, s) to (b, t)."""
+    spark = rels.sparkSession
+    moves = spark.createDataFrame(kernel.TRANSITIONS if automaton == "repaired" else kernel.TRANSITIONS[:-1], "s int, label string, t int")
+    return labelled_edges(rels, kinds).join(F.broadcast(moves), "label").select("owner_id", "kind", F.col("src").alias("a"), "s", F.col("dst").alias("b"), "t")
+
+
+def product_paths(arcs: DataFrame) -> DataFrame:
+    """(owner_id, kind, a, s, b, t) of all paths of one arc or more."""
+    return _closure(arcs, ["owner_id", "kind"], ["a", "s"], ["b", "t"])
+
+
+def close_directional(rels: DataFrame, kinds: Sequence[str] = kernel.DIRECTIONAL, automaton: str = "repaired") -> DataFrame:
     """Directional facts implied by rels: paths of the product graph from (a, start) to (b, final).
 
     automaton: `repaired` has the move out of the final state on `inside`; `as_described` lacks it and misses facts.
     One pass serves all kinds, which are part of the key.
     """
-    spark = rels.sparkSession
-    moves = spark.createDataFrame(kernel.TRANSITIONS if automaton == "repaired" else kernel.TRANSITIONS[:-1], "state int, label string, next int")
-    arcs = _cut(labelled_edges(rels, kinds).join(F.broadcast(moves), "label").select("owner_id", "kind", "src", "state", "dst", "next"))
-    key = ["owner_id", "kind", "a", "b", "state"]
-    starts = arcs.where("state = 0").select("owner_id", "kind", F.col("src").alias("a"), F.col("dst").alias("b"), F.col("next").alias("state")).distinct()
-    known = fresh = _cut(starts)
-    for _ in range(max_rounds):
-        stepped = fresh.withColumnRenamed("b", "src").join(arcs, ["owner_id", "kind", "src", "state"]).select("owner_id", "kind", "a", F.col("dst").alias("b"), F.col("next").alias("state"))
-        fresh = _cut(stepped.distinct().join(known, key, "left_anti"))
-        if not fresh.take(1):
-            return known.where("state = 1").select(*KEY)
-        known = _cut(known.unionByName(fresh))
-    raise RuntimeError("the closure did not settle")
+    return product_paths(product_arcs(rels, kinds, automaton)).where("s = 0 and t = 1").select(*KEY)
 
 
 def rule_steps(known: DataFrame, fresh: DataFrame | None = None) -> DataFrame:
@@ -145,20 +156,22 @@ def rule_steps(known: DataFrame, fresh: DataFrame | None = None) -> DataFrame:
     return canonicalise(every)
 
 
-def entail_by_rules(rels: DataFrame, semi_naive: bool = True, max_rounds: int = 64) -> DataFrame:
+def entail_by_rules(rels: DataFrame, semi_naive: bool = True) -> DataFrame:
     """All implied relationships by the general rule engine: rules over what is new until nothing is."""
     known = fresh = _cut(canonicalise(rels))
-    for _ in range(max_rounds):
-        fresh = _cut(rule_steps(known, fresh if semi_naive else None).join(known, KEY, "left_anti"))
-        if not fresh.take(1):
+    while True:
+        found = _cut(rule_steps(known, fresh if semi_naive else None).join(known, KEY, "left_anti"))
+        if fresh is not known:
+            discard(fresh)
+        if not found.take(1):
             return known
-        known = _cut(known.unionByName(fresh))
-    raise RuntimeError("the rules did not settle")
+        before, known, fresh = known, _cut(known.unionByName(found)), found
+        discard(before)
 
 
 def grouped(rels: DataFrame, f, schema: str = "a int, kind string, b int") -> DataFrame:
     """f(frozenset of relationships) -> rows of `schema`, per owner: one shuffle, then batches of whole owners."""
-    names = ["owner_id", *[x.split()[0] for x in schema.split(", ")]]
+    names = ["owner_id", *[f.name for f in T.StructType.fromDDL(schema).fields]]
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -183,6 +196,19 @@ def entailed(rels: DataFrame, engine: str = "kernel", kinds: Sequence[str] = ker
     return out.where(F.col("kind").isin(*kinds)).select(*KEY)
 
 
+STEP = "array<struct<a int, kind string, b int>>"
+
+
+def proofs(closed: DataFrame) -> DataFrame:
+    """(owner_id, a, kind, b, premises array of (a, kind, b)): every one-step deduction within closed sets, a row per set
+    of premises, which are in order of (a, kind, b)."""
+
+    def each(rels):
+        return [(*c, [tuple(p) for p in sorted(own)]) for c, own in kernel.steps(rels)]
+
+    return grouped(closed, each, f"a int, kind string, b int, premises {STEP}")
+
+
 def derivations(closed: DataFrame) -> DataFrame:
     """(owner_id, a, kind, b, n_deductions): relationships of a closed set that one-step deductions conclude, and how
     many do."""

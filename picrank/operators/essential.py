@@ -11,8 +11,8 @@ from pyspark.sql import functions as F
 
 from ..functions import kernel
 from ..sources.io import stored
-from .entail import KEY, _cut, close_directional, grouped, labelled_edges, rule_steps
-from .relations import canonicalise
+from .entail import KEY, close_directional, grouped, product_arcs, product_paths, rule_steps
+from .relations import canonicalise, inside_cycles
 
 
 def derivable(closed: DataFrame, keep: list[str] | None = None) -> DataFrame:
@@ -46,22 +46,18 @@ def essential_directional(rels: DataFrame, kinds=kernel.DIRECTIONAL) -> DataFram
     Such a path is a first arc followed by a path of one arc or more, which the closure of the product graph holds.
     """
     rels = canonicalise(rels)
-    spark = rels.sparkSession
-    moves = spark.createDataFrame(kernel.TRANSITIONS, "state int, label string, next int")
-    arcs = _cut(labelled_edges(rels, kinds).join(F.broadcast(moves), "label").select("owner_id", "kind", "src", "state", "dst", "next"))
-    reach = known = arcs.select("owner_id", "kind", F.col("src").alias("a"), F.col("state").alias("s"), F.col("dst").alias("b"), F.col("next").alias("t")).distinct()
-    key = ["owner_id", "kind", "a", "s", "b", "t"]
-    while True:  # path lengths double in each round, until nothing is new
-        then = known.select("owner_id", "kind", F.col("a").alias("m"), F.col("s").alias("u"), "b", "t")
-        longer = reach.select("owner_id", "kind", "a", "s", F.col("b").alias("m"), F.col("t").alias("u")).join(then, ["owner_id", "kind", "m", "u"]).select(*key)
-        reach = _cut(longer.distinct().join(known, key, "left_anti"))
-        if not reach.take(1):
-            break
-        known = _cut(known.unionByName(reach))
-    first = arcs.where("state = 0").select("owner_id", "kind", F.col("src").alias("a"), F.col("dst").alias("m"), F.col("next").alias("t"))
-    rest = known.where("t = 1").select("owner_id", "kind", F.col("a").alias("m"), F.col("s").alias("t"), "b")
+    arcs = stored(product_arcs(rels, kinds), "arcs")
+    first = arcs.where("s = 0").select("owner_id", "kind", "a", F.col("b").alias("m"), "t")
+    rest = product_paths(arcs).where("t = 1").select("owner_id", "kind", F.col("a").alias("m"), F.col("s").alias("t"), "b")
     long = first.join(rest, ["owner_id", "kind", "m", "t"]).select("owner_id", "a", "kind", "b")
     return rels.where(F.col("kind").isin(*kinds)).join(long, KEY, "left_anti").select(*KEY)
 
 
-__all__ = ["close_directional", "derivable", "essential", "essential_directional", "flagged"]
+def uniqueness(closed: DataFrame) -> DataFrame:
+    """(owner_id, unique): whether the reduction of each owner's closed set is the only one. It is not where two
+    different objects are inside each other: either may then stand for the other."""
+    twice = inside_cycles(closed).select("owner_id").distinct().withColumn("unique", F.lit(False))
+    return closed.select("owner_id").distinct().join(twice, "owner_id", "left").select("owner_id", F.coalesce("unique", F.lit(True)).alias("unique"))
+
+
+__all__ = ["uniqueness", "close_directional", "derivable", "essential", "essential_directional", "flagged"]

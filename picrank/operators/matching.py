@@ -14,6 +14,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+EXACT = "decimal(20,9)"
+
 
 def attr_idf(objects: DataFrame) -> DataFrame:
     """(attr, value, df, idf): idf = ln(pictures / pictures that have the value)."""
@@ -33,12 +35,15 @@ def closeness(q_objects: DataFrame, objects: DataFrame, idf: DataFrame, scales:
     weights = needed.where("attr is not null").groupBy("query_id", "q_obj").agg(F.map_from_entries(F.collect_list(F.struct("attr", F.coalesce("idf", F.lit(0.0))))).alias("idf"))
     q = q_objects.join(weights, ["query_id", "q_obj"], "left").select("query_id", "q_obj", "obj_type", F.col("cat_attrs").alias("q_cat"), F.col("num_attrs").alias("q_num"), "idf")
     pairs = objects.select("pic_id", "obj_id", "obj_type", "cat_attrs", "num_attrs").join(F.broadcast(q), "obj_type")
-    equal = F.aggregate(F.coalesce(F.map_keys("q_cat"), F.array().cast("array<string>")), F.lit(0.0), lambda s, k: s + F.when(F.element_at("q_cat", k) == F.element_at("cat_attrs", k), F.coalesce(F.element_at("idf", k), F.lit(0.0))).otherwise(0.0))
-    near = F.lit(0.0)
+    # terms are rounded, then summed in decimals: the same in any order
+    exact = lambda c: F.coalesce(c, F.lit(0.0)).cast(EXACT)
+    met = lambda k: F.when(F.element_at("q_cat", k) == F.element_at("cat_attrs", k), F.element_at("idf", k))
+    equal = F.aggregate(F.coalesce(F.map_keys("q_cat"), F.array().cast("array<string>")), F.lit(0).cast(EXACT), lambda s, k: (s + exact(met(k))).cast(EXACT))
+    near = F.lit(0).cast(EXACT)
     for name, scale in scales.items():
         gap = F.abs(F.element_at("q_num", name) - F.element_at("num_attrs", name))
-        near = near + F.coalesce(F.greatest(F.lit(0.0), 1 - gap / scale), F.lit(0.0))
-    return pairs.select("query_id", "q_obj", "pic_id", "obj_id", F.round(equal + near, 9).alias("closeness"))
+        near = (near + exact(F.greatest(F.lit(0.0), 1 - gap / scale))).cast(EXACT)
+    return pairs.select("query_id", "q_obj", "pic_id", "obj_id", (equal + near).cast("double").alias("closeness"))
 
 
 def assign(close: DataFrame, conflict: str = "drop") -> DataFrame:

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..sources import pictures
-from ..sources.io import load
+from ..sources.io import load, scratch_path
 from .relations import extract_relations
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -313,11 +313,7 @@ def conversation_line(spark, d):
 
 @op("SELECT p_brand, p_type, count(*) AS n FROM part GROUP BY 1, 2")
 def sink_roundtrip(spark, d):
-    import tempfile
-    import uuid
-
-    root = (spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.gettempdir()).rstrip("/")
-    path = f"{root}/parts-{uuid.uuid4().hex}"
+    path = scratch_path(spark, "parts")
     load(spark, d, "part").select("p_brand", "p_type").write.partitionBy("p_type").parquet(path)
     return spark.read.schema("p_brand string, p_type string").parquet(path).groupBy("p_brand", "p_type").agg(F.count("*").alias("n"))
 

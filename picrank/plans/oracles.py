@@ -102,9 +102,10 @@ def closeness(cats: list[str], nums: dict[str, float]) -> str:
     pairs = " UNION ".join(f"SELECT pic_id, '{c}' AS attr, CAST({c} AS VARCHAR) AS value FROM objects WHERE {c} IS NOT NULL" for c in cats)
     idf = f"idf AS (SELECT attr, value, count(*) AS df, ln((SELECT count(DISTINCT pic_id) FROM objects) / count(*)) AS idf FROM ({pairs}) GROUP BY 1, 2)"
     joins = " ".join(f"LEFT JOIN idf i_{c} ON i_{c}.attr = '{c}' AND i_{c}.value = CAST(q.{c} AS VARCHAR)" for c in cats)
-    equal = [f"CASE WHEN q.{c} = o.{c} THEN coalesce(i_{c}.idf, 0) ELSE 0 END" for c in cats]
-    near = [f"greatest(0, 1 - abs(q.{n} - o.{n}) / {s})" for n, s in nums.items()]
-    return f"{idf}, close AS (SELECT q.query_id, q.q_obj, o.pic_id, o.obj_id, round({' + '.join([*equal, *near])}, 9) AS closeness FROM q_objects q JOIN objects o ON o.obj_type = q.obj_type {joins})"
+    exact = "CAST({} AS DECIMAL(20, 9))"
+    equal = [exact.format(f"CASE WHEN q.{c} = o.{c} THEN coalesce(i_{c}.idf, 0) ELSE 0 END") for c in cats]
+    near = [exact.format(f"greatest(0, 1 - abs(q.{n} - o.{n}) / {s})") for n, s in nums.items()]
+    return f"{idf}, close AS (SELECT q.query_id, q.q_obj, o.pic_id, o.obj_id, CAST({' + '.join([*equal, *near])} AS DOUBLE) AS closeness FROM q_objects q JOIN objects o ON o.obj_type = q.obj_type {joins})"
 
 
 ASSIGN = """share AS (SELECT * FROM close QUALIFY row_number() OVER (PARTITION BY query_id, pic_id, q_obj ORDER BY closeness DESC, obj_id) = 1),
@@ -215,7 +216,7 @@ def _oracles() -> dict[str, str]:
     basket = basket_parts()
     head = basket[:4]
     o["attr_idf"] = select(TYPED, head[3].split(", close AS")[0], body="SELECT attr, value, df, round(idf, 6) AS idf FROM idf")
-    o["closeness"] = select(*head, body="SELECT query_id, q_obj, pic_id, obj_id, round(closeness, 6) AS closeness FROM close")
+    o["closeness"] = select(*head, body="SELECT query_id, q_obj, pic_id, obj_id, CAST(round(CAST(closeness AS DECIMAL(20, 9)), 6) AS DOUBLE) AS closeness FROM close")
     o["assignment_argmax"] = select(*head, ASSIGN, body="SELECT query_id, q_obj, pic_id, obj_id FROM share")
     o["assignment_injective"] = select(*head, ASSIGN, body="SELECT query_id, q_obj, pic_id, obj_id FROM assignment")
     o["ambiguous_assignments"] = select(*head, body="SELECT query_id, pic_id, q_obj, n_best FROM (SELECT query_id, pic_id, q_obj, count(*) AS n_best FROM (SELECT *, rank() OVER (PARTITION BY query_id, pic_id, q_obj ORDER BY closeness DESC) AS r FROM close) WHERE r = 1 GROUP BY 1, 2, 3) WHERE n_best > 1")

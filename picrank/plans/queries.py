@@ -210,7 +210,7 @@ def attr_idf(spark, d):
 
 @query
 def closeness(spark, d):
-    return w.basket_retrieval(spark, d).close.select("query_id", "q_obj", "pic_id", "obj_id", F.round("closeness", 6).alias("closeness"))
+    return w.basket_retrieval(spark, d).close.select("query_id", "q_obj", "pic_id", "obj_id", F.round(F.col("closeness").cast("decimal(20,9)"), 6).cast("double").alias("closeness"))
 
 
 @query
@@ -533,7 +533,7 @@ def estimate_udf(spark, d):
     from ..functions.udf import estimate_steps
 
     c = _counted(spark, d)
-    return c.select("query_id", "pic_id", F.round(estimate_steps(0.1)("n_pic", "n_qry", "n_rest", "m_all", "m_ess"), 4).alias("est_size"))
+    return c.select("query_id", "pic_id", F.round(F.round(estimate_steps(0.1)("n_pic", "n_qry", "n_rest", "m_all", "m_ess"), 6), 4).alias("est_size"))
 
 
 @query

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import atexit
 import os
+import shutil
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -19,6 +23,9 @@ EXPECTED = {
     "pages": {"page_id": "bigint", "html": "string"},
 }
 
+_local: list[str] = []
+_open: list[list[str]] = []
+
 RELS = T.StructType([T.StructField("owner_id", T.LongType()), T.StructField("a", T.IntegerType()), T.StructField("kind", T.StringType()), T.StructField("b", T.IntegerType())])
 
 
@@ -41,6 +48,10 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return df
 
 
+#: Keys of postings that go into a scan's filters, at most.
+PUSHED = 2000
+
+
 def read_metadata(spark: SparkSession, path: str, fmt: str = "json", schema: T.StructType = RELS) -> DataFrame:
     reader = spark.read.schema(schema)
     return (reader.option("header", True) if fmt == "csv" else reader).format(fmt).load(path)
@@ -64,24 +75,74 @@ def write_bucketed_postings(postings: DataFrame, name: str, buckets: int) -> Non
 
 
 def read_postings(spark: SparkSession, path: str, keys: DataFrame | None = None) -> DataFrame:
-    """Stored postings; `keys` (type_a, kind, type_b), a query's few, prune partitions and row groups."""
+    """Stored postings; `keys` (type_a, kind, type_b), a query's few, prune partitions and row groups.
+
+    Up to PUSHED keys go into the scan itself, as filters on the partition and on the sorted columns; a join with the
+    keys does the rest. More keys only prune by kind and join.
+    """
     postings = spark.read.parquet(path)
-    return postings if keys is None else postings.join(F.broadcast(keys.select("type_a", "kind", "type_b").distinct()), ["type_a", "kind", "type_b"], "left_semi")
+    if keys is None:
+        return postings
+    asked = keys.select("type_a", "kind", "type_b").distinct()
+    few = asked.limit(PUSHED + 1).collect()
+    if not few:
+        return postings.where("false")
+    if len(few) <= PUSHED:
+        postings = postings.where(F.col("kind").isin(*sorted({r["kind"] for r in few})) & F.col("type_a").isin(*sorted({r["type_a"] for r in few})) & F.col("type_b").isin(*sorted({r["type_b"] for r in few})))
+    return postings.join(asked, ["type_a", "kind", "type_b"], "left_semi")
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder the cluster names; a local one only where none is named, as in tests."""
+    """A folder of this application in the shared one that the cluster names. Where none is named, a local one on a
+    local master, which goes when the process ends; on a cluster that is an error."""
     root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = "file://" + os.path.join(tempfile.gettempdir(), f"picrank-{os.getpid()}")
-    return root.rstrip("/")
+    if root:
+        return f"{root.rstrip('/')}/picrank-{spark.sparkContext.applicationId}"
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    if not _local:
+        _local.append(tempfile.mkdtemp(prefix="picrank-"))
+        atexit.register(shutil.rmtree, _local[0], ignore_errors=True)
+    return f"file://{_local[0]}"
+
+
+def scratch_path(spark: SparkSession, name: str) -> str:
+    """A new path in the shared folder; inside temporary() it goes at its end."""
+    path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
+    if _open:
+        _open[-1].append(path)
+    return path
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:
     """df written to the shared folder and read back: what is used many times is made once, and lineage ends here."""
-    path = f"{scratch_root(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    path = scratch_path(df.sparkSession, name)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def delete(spark: SparkSession, path: str) -> None:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def discard(df: DataFrame) -> None:
+    """Delete what stored() wrote for df, when nothing reads it any more."""
+    if path := vars(df).pop("scratch_path", None):
+        delete(df.sparkSession, path)
+
+
+@contextmanager
+def temporary(spark: SparkSession) -> Iterator[None]:
+    """Tables stored inside are deleted at the end: what was made of them must be collected or written by then."""
+    _open.append([])
+    try:
+        yield
+    finally:
+        for path in _open.pop():
+            delete(spark, path)
 
 
 def drain(df: DataFrame) -> None:

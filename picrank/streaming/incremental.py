@@ -6,7 +6,6 @@ a stream of files and run until all of it is taken (availableNow).
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -16,17 +15,13 @@ from pyspark.sql import types as T
 
 from ..operators.postings import build_postings
 from ..operators.relations import extract_relations
-from ..sources.io import scratch_root
+from ..sources.io import scratch_path
 from ..sources.pictures import session_objects
 
 KINDS = ("above", "inside", "overlaps")
 POSTINGS = "type_a string, kind string, type_b string, pic_id long, oid_a int, oid_b int, is_essential boolean, batch long"
 
 
-def shared_folder(spark: SparkSession, name: str) -> str:
-    return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
-
-
 def event_stream(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) -> DataFrame:
     """events as a stream; ts is cast to a timestamp so that it can carry a watermark."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
@@ -36,7 +31,7 @@ def event_stream(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) ->
 def finish(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run the stream to its end into Parquet in the shared folder and return what it wrote."""
     spark = stream.sparkSession
-    path, state = shared_folder(spark, "stream"), shared_folder(spark, "stream-state")
+    path, state = scratch_path(spark, "stream"), scratch_path(spark, "stream-state")
     if mode == "append":
         stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
     else:
@@ -145,7 +140,7 @@ def stream_dedup(spark, d):
 
 
 def stream_incremental_postings(spark, d):
-    path, state = shared_folder(spark, "postings"), shared_folder(spark, "postings-state")
+    path, state = scratch_path(spark, "postings"), scratch_path(spark, "postings-state")
     events = event_stream(spark, d)
     append_postings(events, path, state)
     return current_postings(spark, path, events.schema).select("type_a", "kind", "type_b", "pic_id", "oid_a", "oid_b", "is_essential")

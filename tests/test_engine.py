@@ -61,6 +61,48 @@ def test_long_chains_are_reduced(spark):
     chain = [(1, i, "above", i + 1) for i in range(1, 270)]
     rels = spark.createDataFrame([*chain, (1, 1, "above", 270)], "owner_id long, a int, kind string, b int")
     assert rows(essential.essential_directional(rels, ("above",))) == set(chain)
+    short = rels.where("a <= 40 and b <= 41")
+    every = {(1, i, "above", j) for i in range(1, 41) for j in range(i + 1, 42)}
+    assert rows(entail.close_directional(short, ("above",))) == every
+    assert {(r["owner_id"], r["a"], "above", r["b"]) for r in entail.transitive_closure(short).collect()} == every
+
+
+def test_scratch_goes(spark, tmp_path):
+    from picrank.sources import io
+
+    with io.temporary(spark):
+        kept = io.stored(spark.range(3), "kept")
+        path = kept.scratch_path.removeprefix("file://").removeprefix("file:")
+        assert kept.count() == 3 and os.path.exists(path)
+    assert not os.path.exists(path)
+    held = io.stored(spark.range(3), "held")
+    path = held.scratch_path.removeprefix("file://").removeprefix("file:")
+    io.discard(held)
+    assert not os.path.exists(path)
+
+
+def test_proofs(spark):
+    sets = entail.entailed(w.literal_sets(spark).where("owner_id <= 5"))
+    got = {(r["owner_id"], (r["a"], r["kind"], r["b"]), frozenset((p["a"], p["kind"], p["b"]) for p in r["premises"])) for r in entail.proofs(sets).collect()}
+    want = {(n, c, own) for n, rels in w.LITERALS.items() if n <= 5 for c, own in kernel.steps(kernel.entailed(rels))}
+    assert got == want
+
+
+def test_reductions_that_are_not_unique_are_flagged(spark):
+    rels = spark.createDataFrame([(1, 1, "inside", 2), (1, 2, "inside", 1), (2, 1, "inside", 2), (2, 1, "overlaps", 2)], "owner_id long, a int, kind string, b int")
+    assert {r["owner_id"]: r["unique"] for r in essential.uniqueness(rels).collect()} == {1: False, 2: True}
+
+
+def test_pruned_postings(spark, sf, tmp_path):
+    from picrank.sources import io
+
+    r = w.basket_retrieval(spark, sf, n=2)
+    io.write_postings(r.postings, str(tmp_path / "p"))
+    keys = r.prepared.entailed.select("type_a", "kind", "type_b")
+    got = io.read_postings(spark, str(tmp_path / "p"), keys)
+    assert plain(got.select(*r.postings.columns).toPandas()) == plain(r.postings.join(keys.distinct(), ["type_a", "kind", "type_b"], "left_semi").select(*r.postings.columns).toPandas())
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [In(type_a" in plan and "PartitionFilters: [kind" in plan
 
 
 def test_equal_objects(spark):
