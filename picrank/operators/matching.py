@@ -14,6 +14,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..sources.io import small
+
 EXACT = "decimal(20,9)"
 
 
@@ -34,7 +36,7 @@ def closeness(q_objects: DataFrame, objects: DataFrame, idf: DataFrame, scales:
     needed = q_objects.select("query_id", "q_obj", F.explode_outer("cat_attrs").alias("attr", "value")).join(idf, ["attr", "value"], "left")
     weights = needed.where("attr is not null").groupBy("query_id", "q_obj").agg(F.map_from_entries(F.collect_list(F.struct("attr", F.coalesce("idf", F.lit(0.0))))).alias("idf"))
     q = q_objects.join(weights, ["query_id", "q_obj"], "left").select("query_id", "q_obj", "obj_type", F.col("cat_attrs").alias("q_cat"), F.col("num_attrs").alias("q_num"), "idf")
-    pairs = objects.select("pic_id", "obj_id", "obj_type", "cat_attrs", "num_attrs").join(F.broadcast(q), "obj_type")
+    pairs = objects.select("pic_id", "obj_id", "obj_type", "cat_attrs", "num_attrs").join(small(q), "obj_type")
     # terms are rounded, then summed in decimals: the same in any order
     exact = lambda c: F.coalesce(c, F.lit(0.0)).cast(EXACT)
     met = lambda k: F.when(F.element_at("q_cat", k) == F.element_at("cat_attrs", k), F.element_at("idf", k))
@@ -119,7 +121,7 @@ def nonspatial_score(q_nonspatial: DataFrame, assignment: DataFrame, nonspatial:
     """Summed idf of the query's non-spatial relationships (query_id, a, verb, b) that hold, in either order."""
     q = q_nonspatial.join(idf, "verb", "left")
     side = lambda q_obj, oid: assignment.select("query_id", "pic_id", F.col("q_obj").alias(q_obj), F.col("obj_id").alias(oid))
-    asked = side("a", "oa").join(F.broadcast(q), ["query_id", "a"]).join(side("b", "ob"), ["query_id", "pic_id", "b"])
+    asked = side("a", "oa").join(small(q), ["query_id", "a"]).join(side("b", "ob"), ["query_id", "pic_id", "b"])
     held = nonspatial.select("pic_id", F.col("a").alias("oa"), "verb", F.col("b").alias("ob"))
     both = held.unionByName(held.select("pic_id", F.col("ob").alias("oa"), "verb", F.col("oa").alias("ob")))
     met = asked.join(both, ["pic_id", "oa", "verb", "ob"], "left_semi")

@@ -8,10 +8,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..sources.io import small
 
-def ranked(df: DataFrame, score: str, name: str) -> DataFrame:
+
+KEY = ["query_id", "pic_id"]
+
+
+def best(df: DataFrame, score: str, n: int, name: str) -> DataFrame:
+    """(query_id, pic_id, score, name) of each query's n best, ties to the lower pic_id; a task keeps n rows a query."""
     by = Window.partitionBy("query_id").orderBy(F.desc(score), "pic_id")
-    return df.select("query_id", "pic_id", F.row_number().over(by).alias(name))
+    return df.select(*KEY, score, F.row_number().over(by).alias(name)).where(F.col(name) <= n)
 
 
 def capture_depth(exact: DataFrame, estimated: DataFrame, us: Sequence[int] = (10, 20, 30, 40, 50), ties: str = "pic_id") -> DataFrame:
@@ -19,26 +25,30 @@ def capture_depth(exact: DataFrame, estimated: DataFrame, us: Sequence[int] = (1
 
     exact: (query_id, pic_id, score); estimated: (query_id, pic_id, estimate). Ties: by pic_id; `optimistic` lets any
     u pictures with the top u exact scores count; `pessimistic` asks for all pictures tied with the u-th.
+
+    No picture is given a place: the lowest estimate among the wanted few is found, and an aggregation counts the
+    pictures that come no later.
     """
-    place = ranked(estimated, "estimate", "place")
-    deepest = max(us)
+    grid = F.broadcast(exact.sparkSession.createDataFrame([(u,) for u in us], "u int"))
+    est = estimated.select(*KEY, "estimate")
+    top = best(exact, "score", max(us), "r").join(grid, F.col("r") <= F.col("u"))
     if ties == "pic_id":
-        best = ranked(exact, "score", "r").where(F.col("r") <= deepest)
-        held = best.join(place, ["query_id", "pic_id"])
-        prefix = Window.partitionBy("query_id").orderBy("r").rowsBetween(Window.unboundedPreceding, 0)
-        running = held.withColumn("depth", F.max("place").over(prefix))
-        return running.where(F.col("r").isin(*us)).select("query_id", F.col("r").alias("u"), "depth", F.round(F.col("depth") / F.col("r"), 6).alias("ratio"))
-    by = Window.partitionBy("query_id").orderBy(F.desc("score"))
-    scored = exact.select("query_id", "pic_id", "score", F.rank().over(by).alias("r")).join(place, ["query_id", "pic_id"])
-    out = None
-    for u in us:
-        tied = scored.where(F.col("r") <= u).withColumn("last", F.max("r").over(Window.partitionBy("query_id")))
-        need = F.when(F.col("r") == F.col("last"), F.lit(1)).otherwise(0)
-        within = Window.partitionBy("query_id", need).orderBy("place")
-        k = tied.withColumn("k", F.row_number().over(within)).where((need == 0) | F.lit(ties == "pessimistic") | (F.col("k") <= u - F.col("last") + 1))
-        got = k.groupBy("query_id").agg(F.max("place").alias("depth")).select("query_id", F.lit(u).alias("u"), "depth", F.round(F.col("depth") / u, 6).alias("ratio"))
-        out = got if out is None else out.unionByName(got)
-    return out
+        full = top.groupBy("query_id", "u").agg(F.count("*").alias("n")).where("n = u").select("query_id", "u")
+        wanted = top.join(full, ["query_id", "u"], "left_semi").select(*KEY, "u").join(est, KEY)
+    else:
+        cut = top.groupBy("query_id", "u").agg(F.min("score").alias("least"), F.sort_array(F.collect_list("score")).alias("scores"))
+        cut = cut.select("query_id", "u", "least", (F.col("u") - F.size(F.filter("scores", lambda s: s > F.col("least")))).alias("need"))  # u scores at most
+        scored = exact.select(*KEY, "score").join(small(cut), "query_id").where("score >= least").join(est, KEY)
+        above = scored.where("score > least")
+        tied = scored.where("score = least")
+        if ties == "optimistic":
+            by = Window.partitionBy("query_id", "u").orderBy(F.desc("estimate"), "pic_id")
+            tied = tied.withColumn("k", F.row_number().over(by)).where(F.col("k") <= max(us)).where("k <= need").drop("k")
+        wanted = above.unionByName(tied)
+    last = wanted.groupBy("query_id", "u").agg(F.min(F.struct("estimate", (-F.col("pic_id")).alias("later"))).alias("last"))
+    last = last.select("query_id", "u", F.col("last.estimate").alias("e"), (-F.col("last.later")).alias("p"))
+    counted = est.join(small(last), "query_id").where("estimate > e or estimate = e and pic_id <= p").groupBy("query_id", "u").agg(F.count("*").cast("int").alias("depth"))
+    return counted.select("query_id", "u", "depth", F.round(F.col("depth") / F.col("u"), 6).alias("ratio"))
 
 
 def depth_table(depths: DataFrame, queries: Sequence[int]) -> DataFrame:
@@ -49,13 +59,24 @@ def depth_table(depths: DataFrame, queries: Sequence[int]) -> DataFrame:
 
 def recall_at(exact: DataFrame, estimated: DataFrame, us: Sequence[int], cs: Sequence[float]) -> DataFrame:
     """(query_id, u, c, recall): the share of the true top u inside the estimated top c * u; one pass for all."""
-    spark = exact.sparkSession
-    grid = spark.createDataFrame([(u, float(c)) for u in us for c in cs], "u int, c double")
-    held = ranked(exact, "score", "r").where(F.col("r") <= max(us)).join(ranked(estimated, "estimate", "place"), ["query_id", "pic_id"])
+    grid = exact.sparkSession.createDataFrame([(u, float(c)) for u in us for c in cs], "u int, c double")
+    place = best(estimated, "estimate", int(max(us) * max(cs)), "place").select(*KEY, "place")
+    held = best(exact, "score", max(us), "r").select(*KEY, "r").join(place, KEY, "left")
     met = held.join(F.broadcast(grid), F.col("r") <= F.col("u"))
     return met.groupBy("query_id", "u", "c").agg(F.round(F.count_if(F.col("place") <= F.floor(F.col("c") * F.col("u"))) / F.count("*"), 6).alias("recall"))
 
 
+def over_fetch_needed(depths: dict[str, DataFrame]) -> DataFrame:
+    """(ties, u, deepest, c, within_3u, n_queries): over all queries, by the way ties count (name: depths), the deepest
+    prefix, the over-fetch factor that it asks for, and how many queries need no more than three times u."""
+    out = None
+    for ties, own in depths.items():
+        got = own.groupBy("u").agg(F.max("depth").alias("deepest"), F.round(F.max("depth") / F.first("u"), 6).alias("c"), F.count_if(F.col("depth") <= 3 * F.col("u")).alias("within_3u"), F.count("*").alias("n_queries"))
+        got = got.select(F.lit(ties).alias("ties"), "u", "deepest", "c", "within_3u", "n_queries")
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
 def query_profile(entailed: DataFrame, q_objects: DataFrame) -> DataFrame:
     """(query_id, n_objects, n_essential, n_inessential)."""
     n = q_objects.groupBy("query_id").agg(F.count("*").alias("n_objects"))
@@ -98,17 +119,24 @@ def compression_ratio(flags: DataFrame) -> DataFrame:
 def matching_gap(restricted: DataFrame, exhaustive: DataFrame, top_u: int) -> DataFrame:
     """(query_id, n_pictures, n_matchings, n_same, max_gap, top_shared): how far scores over one maximal matching fall
     short of those over all matchings, and how many of the best top_u pictures are the same."""
-    key = ["query_id", "pic_id"]
-    ours, full = restricted.select(*key, F.col("score").alias("one")), exhaustive.select(*key, "n_matchings", F.col("score").alias("all"))
-    both = full.join(ours, key, "left").withColumn("one", F.coalesce("one", F.lit(0.0)))
-    place = lambda c: F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc(c), "pic_id")) <= top_u
-    marked = both.withColumn("top_one", place("one")).withColumn("top_all", place("all"))
+    ours, full = restricted.select(*KEY, F.col("score").alias("one")), exhaustive.select(*KEY, "n_matchings", F.col("score").alias("all"))
+    both = full.join(ours, KEY, "left").withColumn("one", F.coalesce("one", F.lit(0.0)))
+    mark = lambda c: best(both, c, top_u, "r").select(*KEY, F.lit(True).alias(f"top_{c}"))
+    marked = both.join(mark("one"), KEY, "left").join(mark("all"), KEY, "left")
     gap = F.col("all") - F.col("one")
     return marked.groupBy("query_id").agg(F.count("*").alias("n_pictures"), F.sum("n_matchings").alias("n_matchings"), F.count_if(gap <= 1e-5).alias("n_same"), F.round(F.max(gap), 4).alias("max_gap"), F.count_if(F.col("top_one") & F.col("top_all")).alias("top_shared"))
 
 
-def soundness_violations(scored: DataFrame, exact_matches: DataFrame) -> DataFrame:
-    """(query_id, n): pictures that are no exact match but score as high as one that is."""
-    marked = scored.join(exact_matches.select("query_id", "pic_id").withColumn("exact", F.lit(True)), ["query_id", "pic_id"], "left")
-    floor = marked.where("exact").groupBy("query_id").agg(F.min("score").alias("floor"))
-    return marked.where("exact is null").join(floor, "query_id").where("score >= floor").groupBy("query_id").agg(F.count("*").alias("n"))
+def soundness(scored: DataFrame, exact_matches: DataFrame) -> DataFrame:
+    """(query_id, n_exact, n_violations): exact matches of each query, and pictures that are none but score as high as
+    the lowest of them. A sound measure has no violation."""
+    marked = scored.join(exact_matches.select(*KEY).distinct().withColumn("exact", F.lit(True)), KEY, "left")
+    floor = marked.where("exact").groupBy("query_id").agg(F.min("score").alias("floor"), F.count("*").alias("n_exact"))
+    return marked.join(small(floor), "query_id").groupBy("query_id").agg(F.first("n_exact").alias("n_exact"), F.count_if(F.col("exact").isNull() & (F.col("score") >= F.col("floor"))).alias("n_violations"))
+
+
+def method_costs(counters: DataFrame, top_u: int, over_fetch: float) -> DataFrame:
+    """counters (query_id, n_entailed, n_entries, n_candidates, n_distinct_sat) with the reductions that each method
+    computes: plain, one a candidate; memo, one a distinct satisfied set; estimated, one for each picture fetched."""
+    fetched = F.least(F.col("n_candidates"), F.lit(int(top_u * over_fetch)))
+    return counters.select("*", F.col("n_candidates").alias("plain"), F.col("n_distinct_sat").alias("memo"), fetched.cast("bigint").alias("estimated"))

@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.io import small
 from .essential import flagged
 
 
@@ -35,7 +36,7 @@ def lookup(q_entailed: DataFrame, assignment: DataFrame, postings: DataFrame, by
     both = F.col("kind").isin("overlaps", "outside")
     turned = q.where(both).select("query_id", "rel_ord", F.col("b").alias("a"), "kind", F.col("a").alias("b"), F.col("type_b").alias("type_a"), F.col("type_a").alias("type_b"), "weight", "q_essential")
     keys = q.unionByName(turned)
-    entries = postings.join(F.broadcast(keys), ["type_a", "kind", "type_b"])
+    entries = postings.join(small(keys), ["type_a", "kind", "type_b"])
     side = lambda q_obj, oid: assignment.select("query_id", "pic_id", *by, F.col("q_obj").alias(q_obj), F.col("obj_id").alias(oid))
     met = entries.join(side("a", "oid_a"), ["query_id", "pic_id", "a", "oid_a"]).join(side("b", "oid_b"), ["query_id", "pic_id", *by, "b", "oid_b"])
     return met.select("query_id", "pic_id", *by, "rel_ord", "weight", "q_essential", F.col("is_essential").alias("p_essential"))

@@ -7,7 +7,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..sources.io import stored
+from ..sources.io import small, stored
 from .matching import all_matchings
 from .postings import lookup
 from .scoring import PreparedQuery, satisfied_sets, score_sets
@@ -24,8 +24,11 @@ def top(scored: DataFrame, top_u: int, ties: str = "pic_id", score: str = "score
     if ties not in TIES:
         raise ValueError(ties)
     if ties == "pessimistic":
-        by = Window.partitionBy("query_id").orderBy(F.desc(score)).rangeBetween(Window.unboundedPreceding, 0)
-        ranked = scored.withColumn("rank", F.count("*").over(by).cast("int"))
+        # the best top_u + 1 tell all: whoever ties with the last of those shares a place beyond top_u
+        by = Window.partitionBy("query_id").orderBy(F.desc(score), "pic_id")
+        first = scored.withColumn("r", F.row_number().over(by)).where(F.col("r") <= top_u + 1)
+        tied = Window.partitionBy("query_id", score)
+        ranked = first.withColumn("rank", F.max("r").over(tied))
     else:
         order = [F.desc(score), "pic_id"] if ties == "pic_id" else [F.desc(score)]
         by = Window.partitionBy("query_id").orderBy(*order)
@@ -68,9 +71,9 @@ def rank_scan(prepared: PreparedQuery, assignment: DataFrame, objects: DataFrame
     both = F.col("kind").isin("overlaps", "outside")
     named = rels.join(side("a", "qa"), ["owner_id", "a"]).join(side("b", "qb"), ["query_id", "owner_id", "b"])
     placed = named.select("query_id", F.col("owner_id").alias("pic_id"), F.when(both, F.least("qa", "qb")).otherwise(F.col("qa")).alias("a"), "kind", F.when(both, F.greatest("qa", "qb")).otherwise(F.col("qb")).alias("b"))
-    found = placed.join(F.broadcast(prepared.entailed.select("query_id", "a", "kind", "b", "rel_ord")), ["query_id", "a", "kind", "b"])
+    found = placed.join(small(prepared.entailed.select("query_id", "a", "kind", "b", "rel_ord"), prepared.n_rows), ["query_id", "a", "kind", "b"])
     scored = score_exact(found, prepared, memo=False)
-    every = objects.select("pic_id").distinct().join(F.broadcast(prepared.deductions.select("query_id")))
+    every = objects.select("pic_id").distinct().join(small(prepared.deductions.select("query_id"), prepared.n_queries))
     return top(every.join(scored, ["query_id", "pic_id"], "left").select("query_id", "pic_id", F.coalesce("score", F.lit(0.0)).alias("score")), top_u, ties)
 
 
@@ -118,7 +121,7 @@ def rank_estimated(prepared: PreparedQuery, assignment: DataFrame, postings: Dat
     """Estimate all, re-score the best over_fetch * top_u of each query exactly, return the best top_u of those."""
     found = stored(lookup(prepared.entailed, assignment, postings), "found")
     few = top(estimate(counters(found, pic_stats), alpha).select("query_id", "pic_id", "estimate"), int(over_fetch * top_u), score="estimate").select("query_id", "pic_id")
-    again = found.join(F.broadcast(few), ["query_id", "pic_id"], "left_semi")  # over_fetch * top_u rows a query
+    again = found.join(small(few, int(over_fetch * top_u) * prepared.n_queries), ["query_id", "pic_id"], "left_semi")
     return top(score_exact(again, prepared), top_u, ties)
 
 

@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernel
+from ..sources.io import small
 
 #: Relationships to a word; one bit below the sign stays free.
 WORD = 62
@@ -22,11 +23,14 @@ SCORINGS = ("all_satisfied", "explicit_only", "essential_equal", "essential_tier
 @dataclass
 class PreparedQuery:
     """entailed: (query_id, rel_ord, a, kind, b, type_a, type_b, stated, is_essential, tier, weight, words ...).
-    deductions: (query_id, size, by_concl, weights) - one row per query. words: longs of a satisfied set."""
+    deductions: (query_id, size, by_concl, weights) - one row per query. words: longs of a satisfied set. n_rows and
+    n_queries: rows of the two."""
 
     entailed: DataFrame
     deductions: DataFrame
     words: int
+    n_rows: int = 0
+    n_queries: int = 0
 
 
 def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essential_equal", base: dict | float = 1.0, kinds: Sequence[str] = kernel.KINDS) -> PreparedQuery:
@@ -67,7 +71,7 @@ def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essen
                 mask += [0] * (longest - len(mask))
     entailed = spark.createDataFrame(rows, "query_id int, rel_ord int, a int, kind string, b int, type_a string, type_b string, stated boolean, is_essential boolean, tier int, weight double")
     deductions = spark.createDataFrame(steps, "query_id int, size int, by_concl array<array<array<bigint>>>, weights array<double>")
-    return PreparedQuery(entailed, deductions, longest)
+    return PreparedQuery(entailed, deductions, longest, len(rows), len(steps))
 
 
 def satisfied_sets(found: DataFrame, words: int, by: Sequence[str] = ()) -> DataFrame:
@@ -102,7 +106,7 @@ def _and(conditions):
 def score_sets(sets: DataFrame, prepared: PreparedQuery) -> DataFrame:
     """`sets` with a score: essential members' weights (all members' where the scoring reduces nothing)."""
     keep = sets.columns
-    return sets.join(F.broadcast(prepared.deductions), "query_id").withColumn("score", F.round(set_score(prepared.words), 9)).select(*keep, "score")
+    return sets.join(small(prepared.deductions, prepared.n_queries), "query_id").withColumn("score", F.round(set_score(prepared.words), 9)).select(*keep, "score")
 
 
 def exact_key(sets: DataFrame, prepared: PreparedQuery) -> DataFrame:
@@ -111,7 +115,7 @@ def exact_key(sets: DataFrame, prepared: PreparedQuery) -> DataFrame:
     With equal weights in tier 0, tiered scores compare as these arrays do, tier by tier.
     """
     level = prepared.entailed.groupBy("query_id").agg(F.sort_array(F.collect_list(F.struct("rel_ord", "tier"))).alias("t")).select("query_id", F.transform("t", lambda x: x["tier"]).alias("tier_of"))
-    out = sets.join(F.broadcast(prepared.deductions.join(level, "query_id")), "query_id")
+    out = sets.join(small(prepared.deductions.join(level, "query_id"), prepared.n_queries), "query_id")
     top = F.array_max("tier_of")
     kept = F.filter(F.sequence(F.lit(0), F.col("size") - 1), lambda r: _any_word(prepared.words, lambda i: F.floor(r / WORD) == i, lambda i: F.col(f"s{i}"), r) & ~F.exists(F.get("by_concl", r), lambda m: _and([F.get(m, i).bitwiseAND(F.bitwise_not(F.col(f"s{i}"))) == 0 for i in range(prepared.words)])))
     counts = F.transform(F.sequence(F.lit(0), top), lambda t: F.size(F.filter(F.transform(kept, lambda r: F.get("tier_of", r)), lambda x: x == t)))

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import kernel
 from ..operators import applications, entail, essential, matching, measures, postings, ranking, relations
 from ..operators.scoring import SCORINGS, exact_key, prepare_query, satisfied_sets, score_sets
-from ..sources import pictures
+from ..sources import io, pictures
 from ..sources.io import stored
 from . import workloads as w
 
@@ -82,7 +82,18 @@ def inconsistent_owners(spark, d):
 
 @query
 def inside_cycles(spark, d):
-    return relations.inside_cycles(relations.extract_relations(pictures.accounts(spark, d), ("inside",), on_cycle="both"))
+    return relations.inside_cycles(inside_both_ways(spark, d))
+
+
+def inside_both_ways(spark, d) -> DataFrame:
+    """Accounts with equal boxes inside each other, and a literal set that is so."""
+    found = relations.extract_relations(pictures.accounts(spark, d), ("inside",), on_cycle="both")
+    return found.unionByName(w.literal_sets(spark).where("owner_id = 8"))
+
+
+@query
+def reduction_unique(spark, d):
+    return essential.uniqueness(inside_both_ways(spark, d))
 
 
 # ---------------------------------------------------------------- deduction: stated sets are the pictures' reductions
@@ -140,6 +151,14 @@ def entailed_by_joins(spark, d):
     return entail.entailed(stated(spark, d), engine="join")
 
 
+@query
+def proofs(spark, d):
+    """Conclusions with their premises, in one text in order."""
+    found = entail.proofs(basket_rels(spark, d, w.RANKED_KINDS)).where("kind <> 'outside'")
+    text = F.transform("premises", lambda p: F.concat_ws(" ", p["a"].cast("string"), p["kind"], p["b"].cast("string")))
+    return found.select("owner_id", "a", "kind", "b", F.array_join(F.array_sort(text), ";").alias("premises"))
+
+
 @query
 def derivations(spark, d):
     return entail.derivations(basket_rels(spark, d)).select("owner_id", "a", "kind", "b")
@@ -169,9 +188,18 @@ for _kind in kernel.KINDS:
     _reduced(_kind)
 
 
+@query
+def essential_outside_closed(spark, d):
+    """Without directional facts, which imply them all, some facts of `outside` are essential."""
+    return essential.essential(basket_rels(spark, d, ("inside", "overlaps", "outside"))).where("kind = 'outside'")
+
+
 @query
 def essential_raw_longest_path(spark, d):
-    return essential.essential_directional(basket_rels(spark, d, ("above", "inside", "overlaps")), ("above",))
+    """Sets as they are stated, not closed: samples of simulated scenes."""
+    drawn = pictures.synthetic(spark, d, 11_000)
+    sample = stored(pictures.stated_sample(relations.extract_relations(drawn, w.RANKED_KINDS), 7), "sample")
+    return essential.essential_directional(sample, ("above",))
 
 
 @query
@@ -195,6 +223,21 @@ def compress_restore(spark, d):
     return applications.restore(applications.compress(relations.extract_relations(pictures.accounts(spark, d))))
 
 
+@query
+def compress_restore_basket(spark, d):
+    return applications.restore(applications.compress(basket_rels(spark, d)))
+
+
+@query
+def transfer_account(spark, d):
+    return applications.transfer(stored(relations.extract_relations(pictures.accounts(spark, d)), "closed"))
+
+
+@query
+def transfer_dom(spark, d):
+    return applications.transfer(stored(relations.extract_relations(pictures.dom(spark, d)), "closed"), "join")
+
+
 @query
 def compression_ratio(spark, d):
     return measures.compression_ratio(essential.flagged(basket_rels(spark, d)))
@@ -230,7 +273,8 @@ def assignment_greedy(spark, d):
 
 @query
 def ambiguous_assignments(spark, d):
-    return matching.ambiguous(w.basket_retrieval(spark, d).close)
+    """With status as the only attribute, closeness ties."""
+    return matching.ambiguous(w.account_retrieval(spark, d, scales={}).close)
 
 
 @query
@@ -275,7 +319,8 @@ def people_total_similarity(spark, d):
 
 def _scored(scoring: str) -> None:
     def run(spark, d):
-        r = w.basket_retrieval(spark, d, scoring)
+        # queries by example state all that they imply; the simulated ones do not
+        r = (w.synthetic_retrieval if scoring == "explicit_only" else w.basket_retrieval)(spark, d, scoring)
         return ranking.score_exact(r.found(), r.prepared)
 
     QUERIES[f"score_{scoring}"] = run
@@ -295,6 +340,14 @@ def tier_weights(spark, d):
     return w.basket_retrieval(spark, d, "essential_tiered").prepared.entailed.groupBy("query_id", "tier").agg(F.count("*").alias("n"), F.first("weight").alias("weight"))
 
 
+@query
+def tier_counts(spark, d):
+    """The exact form of tiered scores, for weights too small for doubles: essential satisfied relationships by tier."""
+    r = w.basket_retrieval(spark, d, "essential_tiered")
+    counted = exact_key(satisfied_sets(r.found(), r.prepared.words), r.prepared)
+    return counted.select("query_id", "pic_id", F.posexplode("counts").alias("tier", "n")).where("n > 0")
+
+
 @query
 def example1_scores(spark, d):
     q, facts = w.row_example(spark)
@@ -324,6 +377,15 @@ def postings_table(spark, d):
     return w.basket_retrieval(spark, d).postings
 
 
+@query
+def postings_pruned(spark, d):
+    """The index as stored, read back by the lists that the queries ask for."""
+    r = w.basket_retrieval(spark, d)
+    path = io.scratch_path(spark, "postings")
+    io.write_postings(r.postings, path)
+    return io.read_postings(spark, path, r.prepared.entailed).select(*r.postings.columns)
+
+
 @query
 def posting_lookup(spark, d):
     r = w.basket_retrieval(spark, d)
@@ -414,8 +476,35 @@ def capture_depth(spark, d):
 
 
 @query
-def capture_depth_optimistic(spark, d):
-    return measures.capture_depth(*w.exact_and_estimate(w.synthetic_retrieval(spark, d)), ties="optimistic")
+def synthetic_relations(spark, d):
+    return w.simulated(spark, d)[1]
+
+
+def _depths(ties: str, scoring: str = "essential_equal"):
+    def run(spark, d):
+        return measures.capture_depth(*w.exact_and_estimate(w.synthetic_retrieval(spark, d, scoring)), ties=ties)
+
+    return run
+
+
+QUERIES["capture_depth_optimistic"], QUERIES["capture_depth_pessimistic"] = _depths("optimistic"), _depths("pessimistic")
+QUERIES["capture_depth_tiered"] = _depths("optimistic", "essential_tiered")  # the weights' effect on the estimates
+
+
+def _over_fetch(ties: str) -> None:
+    QUERIES[f"over_fetch_{ties}"] = lambda spark, d: measures.over_fetch_needed({ties: _depths(ties)(spark, d)})
+
+
+for _ties in ranking.TIES:
+    _over_fetch(_ties)
+
+
+@query
+def method_costs(spark, d):
+    """The work of the three index methods as queries state more relationships (the query's number)."""
+    r = w.synthetic_retrieval(spark, d, queries=w.growing_queries())
+    found = stored(r.found(), "found")
+    return measures.method_costs(measures.work_counters(found, satisfied_sets(found, r.prepared.words), r.prepared.entailed), 10, 3)
 
 
 @query
@@ -525,6 +614,27 @@ def _matched(use_essential: bool):
 QUERIES["exact_match_full"], QUERIES["exact_match_essential"] = _matched(False), _matched(True)
 
 
+def _exact_matches(r):
+    return applications.exact_matches(r.q_objects, r.q_rels, r.objects, r.rels, cats=("linestatus",))
+
+
+@query
+def exact_match_predicate(spark, d):
+    """Pictures with a total matching on types, one attribute and all relationships, for queries of three objects."""
+    return _exact_matches(w.basket_retrieval(spark, d, max_objects=3))
+
+
+@query
+def soundness_check(spark, d):
+    """Matched objects plus satisfied relationships under the one maximal matching: how many pictures that are no exact
+    match score as high as one that is."""
+    r = w.basket_retrieval(spark, d, "all_satisfied", max_objects=3)
+    objects = r.assignment.groupBy("query_id", "pic_id").agg(F.count("*").cast("double").alias("object_score"))
+    none = spark.createDataFrame([], "query_id int, pic_id long, nonspatial_score double")
+    scored = ranking.total_similarity(objects, none, ranking.score_exact(r.found(), r.prepared))
+    return measures.soundness(scored, _exact_matches(r))
+
+
 # ---------------------------------------------------------------- functions for SQL
 
 

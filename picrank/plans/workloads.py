@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,10 +11,12 @@ from pyspark.sql.window import Window
 
 from ..functions.kernel import KINDS
 from ..operators import matching, postings, ranking
+from ..operators.entail import entailed
 from ..operators.relations import extract_relations
 from ..operators.scoring import PreparedQuery, prepare_query
 from ..sources import pictures
-from ..sources.io import stored
+from ..sources.io import small, stored
+from . import profiles
 
 #: The kinds of the simulated experiment. `outside` may be left out as no kept kind is derived from it.
 RANKED_KINDS = ("above", "inside", "overlaps")
@@ -29,6 +32,7 @@ LITERALS: dict[int, list[tuple[int, str, int]]] = {
     5: [(1, "above", 2), (3, "inside", 2), (3, "inside", 4), (4, "above", 5)],  # the gap case
     6: [(1, "above", 2), (2, "above", 1)],  # contradictory
     7: [(1, "overlaps", 2), (1, "outside", 2)],  # contradictory
+    8: [(1, "inside", 2), (2, "inside", 1)],  # equal objects
 }
 
 
@@ -138,14 +142,16 @@ def picks(objects: DataFrame, n: int = 10, max_objects: int | None = None) -> Da
 
 def by_example(objects: DataFrame, kinds=RANKED_KINDS, n: int = 10, max_objects: int | None = None) -> tuple[DataFrame, DataFrame]:
     """(q_objects, q_rels) of the picked pictures; only their relationships are extracted."""
-    own = stored(objects.join(F.broadcast(picks(objects, n, max_objects)), "pic_id"), "examples")
+    own = stored(objects.join(small(picks(objects, n, max_objects), n), "pic_id"), "examples")
     q_rels = extract_relations(own, kinds).join(F.broadcast(own.select(F.col("pic_id").alias("owner_id"), "query_id").distinct()), "owner_id").select("query_id", "a", "kind", "b")
     return own.select("query_id", F.col("obj_id").alias("q_obj"), "obj_type", "cat_attrs", "num_attrs"), q_rels
 
 
-def retrieval(objects: DataFrame, q_objects: DataFrame, q_rels: DataFrame, scoring: str, kinds=RANKED_KINDS, scales: dict[str, float] | None = None, conflict: str = "drop") -> Retrieval:
+def retrieval(objects: DataFrame, q_objects: DataFrame, q_rels: DataFrame, scoring: str, kinds=RANKED_KINDS, scales: dict[str, float] | None = None, conflict: str = "drop", rels: DataFrame | None = None) -> Retrieval:
+    """The index of a collection and what the methods need of the queries. rels: the pictures' closed relationships, where
+    they are not those of the objects' boxes."""
     # objects, postings and the assignment are the stored index and the one input that the methods share
-    rels = stored(extract_relations(objects, kinds), "rels")
+    rels = stored(extract_relations(objects, kinds), "rels") if rels is None else rels
     prepared = prepare_query(q_objects, q_rels, scoring, kinds=kinds)
     close = matching.closeness(q_objects, objects, matching.attr_idf(objects), scales or {})
     entries = stored(postings.build_postings(objects, rels), "postings")
@@ -160,19 +166,51 @@ def basket_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential
     return retrieval(objects, q_objects, q_rels, scoring, kinds, SCALES)
 
 
-def account_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", n: int = 10) -> Retrieval:
+def account_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", n: int = 10, scales: dict[str, float] | None = None) -> Retrieval:
     objects = stored(pictures.accounts(spark, sf_dir), "objects")
     q_objects, q_rels = by_example(objects, RANKED_KINDS, n)
-    return retrieval(objects, q_objects, q_rels, scoring, RANKED_KINDS, {"price": 200000.0})
+    return retrieval(objects, q_objects, q_rels, scoring, RANKED_KINDS, {"price": 200000.0} if scales is None else scales)
 
 
-def synthetic_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", n_pictures: int = 10_000, seed: int = 7) -> Retrieval:
-    """The simulated collection and its ten queries: types do not repeat in a picture, so matching is by type alone."""
-    objects = stored(pictures.synthetic(spark, sf_dir, n_pictures, seed), "objects")
-    drawn = pictures.synthetic_queries(spark, seed)
-    q_rels = extract_relations(drawn, RANKED_KINDS).select(F.col("owner_id").cast("int").alias("query_id"), "a", "kind", "b")
-    q_objects = drawn.select(F.col("pic_id").cast("int").alias("query_id"), F.col("obj_id").alias("q_obj"), "obj_type", "cat_attrs", "num_attrs")
-    return retrieval(objects, q_objects, q_rels, scoring)
+#: Bounds of a simulated picture's relationships; pictures outside them are left out and later ones taken instead.
+FEWEST, MOST = 3, 144
+
+
+def simulated(spark: SparkSession, sf_dir: str, n_pictures: int = 10_000, seed: int = 7) -> tuple[DataFrame, DataFrame]:
+    """(objects, rels): the simulated collection. A picture's meta-data are random relationships that a random scene
+    satisfies, with all that they imply."""
+    drawn = stored(pictures.synthetic(spark, sf_dir, n_pictures + n_pictures // 10, seed), "drawn")
+    closed = stored(entailed(pictures.stated_sample(extract_relations(drawn, RANKED_KINDS), seed), kinds=RANKED_KINDS), "closed")
+    sizes = closed.groupBy("owner_id").agg(F.count("*").alias("n")).where(F.col("n").between(FEWEST, MOST))
+    kept = stored(sizes.select("owner_id").orderBy("owner_id").limit(n_pictures), "kept")
+    rels = stored(closed.join(kept, "owner_id", "left_semi"), "rels")
+    return stored(drawn.join(kept.select(F.col("owner_id").alias("pic_id")), "pic_id", "left_semi"), "objects"), rels
+
+
+def typed_queries(spark: SparkSession, queries: dict[int, list[tuple]]) -> tuple[DataFrame, DataFrame]:
+    """(q_objects, q_rels) of queries whose objects are named by their types."""
+    q_rels = spark.createDataFrame([(n, *r) for n, own in queries.items() for r in own], "query_id int, a int, kind string, b int")
+    ends = q_rels.select("query_id", F.col("a").alias("q_obj")).unionByName(q_rels.select("query_id", F.col("b").alias("q_obj"))).distinct()
+    kind = F.col("q_obj").cast("string")
+    return ends.select("query_id", "q_obj", kind.alias("obj_type"), F.create_map(F.lit("type"), kind).alias("cat_attrs"), F.create_map().cast("map<string,double>").alias("num_attrs")), q_rels
+
+
+def synthetic_retrieval(spark: SparkSession, sf_dir: str, scoring: str = "essential_equal", n_pictures: int = 10_000, seed: int = 7, queries: dict[int, list[tuple]] | None = None) -> Retrieval:
+    """The simulated collection and the ten queries with the published profiles (or others); types do not repeat in a
+    picture, so matching is by type alone."""
+    objects, rels = simulated(spark, sf_dir, n_pictures, seed)
+    q_objects, q_rels = typed_queries(spark, queries or profiles.queries())
+    return retrieval(objects, q_objects, q_rels, scoring, rels=rels)
+
+
+#: How many of the largest simulated query's relationships the cost comparison states.
+STATED = (1, 2, 4, 8, 16, 23)
+
+
+def growing_queries(stated: Sequence[int] = STATED) -> dict[int, list[tuple]]:
+    """Queries of the first 1, 2, ... relationships of the largest simulated query; the query's number is how many."""
+    every = profiles.queries()[10]
+    return {m: every[:m] for m in stated}
 
 
 def exact_and_estimate(r: Retrieval, alpha: float = 0.1) -> tuple[DataFrame, DataFrame]:

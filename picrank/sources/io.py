@@ -145,6 +145,16 @@ def temporary(spark: SparkSession) -> Iterator[None]:
             delete(spark, path)
 
 
+#: Rows up to which a query-sized table is sent to every task; larger ones are left to the planner.
+BROADCAST_ROWS = 200_000
+
+
+def small(df: DataFrame, rows: int | None = None) -> DataFrame:
+    """df, marked for broadcast if it has at most BROADCAST_ROWS rows; they are counted unless the caller knows."""
+    rows = df.limit(BROADCAST_ROWS + 1).count() if rows is None else rows
+    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
+
+
 def drain(df: DataFrame) -> None:
     """Run the whole plan and keep nothing."""
     df.write.format("noop").mode("overwrite").save()

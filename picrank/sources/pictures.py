@@ -150,16 +150,18 @@ def synthetic(spark: SparkSession, sf_dir: str, pictures: int = 10_000, seed: in
     return drawn_objects(keys, draw(F.col("pic_id"), 90, seed) % 12 + 5, seed)
 
 
-#: The object counts of the ten simulated queries.
-QUERY_SIZES = [4, 4, 8, 7, 10, 10, 10, 10, 14, 18]
-
-
-def synthetic_queries(spark: SparkSession, seed: int = 7, sizes: list[int] | None = None) -> DataFrame:
-    """Pictures 1, 2, ... of the given sizes, drawn as the collection's are but from another seed."""
-    sizes = sizes or QUERY_SIZES
-    keys = spark.range(1, len(sizes) + 1).select(F.col("id").alias("pic_id"))
-    size = F.element_at(F.array(*[F.lit(n) for n in sizes]), F.col("pic_id").cast("int"))
-    return drawn_objects(keys, size, seed + 1000)
+#: Numbers of relationship kinds in draws; most relationships that a simulated picture states.
+KIND_NUMBERS = {"above": 1, "inside": 2, "overlaps": 3}
+MOST_STATED = 40
+
+
+def stated_sample(rels: DataFrame, seed: int, most: int = MOST_STATED) -> DataFrame:
+    """(owner_id, a, kind, b): of each picture's relationships a random sample of three to most + 2 of them."""
+    number = F.lit(0)
+    for kind, n in KIND_NUMBERS.items():
+        number = F.when(F.col("kind") == kind, n).otherwise(number)
+    by = Window.partitionBy("owner_id").orderBy(draw(F.col("owner_id"), (number * 1024 + F.col("a") * 32 + F.col("b")).cast("bigint"), seed), "a", "kind", "b")
+    return rels.withColumn("k", F.row_number().over(by)).where(F.col("k") <= draw(F.col("owner_id"), 93, seed) % most + 3).select("owner_id", "a", "kind", "b")
 
 
 def nonspatial_relations(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,7 +15,7 @@ from pyspark.sql import types as T
 
 from ..operators.postings import build_postings
 from ..operators.relations import extract_relations
-from ..sources.io import scratch_path
+from ..sources.io import scratch_path, small, stored
 from ..sources.pictures import session_objects
 
 KINDS = ("above", "inside", "overlaps")
@@ -113,7 +113,7 @@ def current_postings(spark: SparkSession, path: str, schema: T.StructType) -> Da
 def standing_query(postings: DataFrame, q_entailed: DataFrame) -> DataFrame:
     """New postings that a prepared query asks for, with their weights: a stream-static join with the small side sent out."""
     keys = q_entailed.select("query_id", "rel_ord", "type_a", "kind", "type_b", "weight")
-    return postings.join(F.broadcast(keys), ["type_a", "kind", "type_b"])
+    return postings.join(small(keys), ["type_a", "kind", "type_b"])
 
 
 # ---------------------------------------------------------------- registered queries
