@@ -79,7 +79,7 @@ def compress(rels: DataFrame) -> DataFrame:
     return essential(rels)
 
 
-def transfer(closed: DataFrame, engine: str = "kernel") -> DataFrame:
+def transfer(closed: DataFrame, engine: str = "auto") -> DataFrame:
     """(owner_id, n_closed, n_sent, n_restored, n_wrong) of a transfer that sends reductions of closed sets: n_wrong
     counts relationships that are on one side only."""
     key = ["owner_id", "a", "kind", "b"]
@@ -91,6 +91,6 @@ def transfer(closed: DataFrame, engine: str = "kernel") -> DataFrame:
     return out.select("owner_id", *[F.coalesce(c, F.lit(0).cast("bigint")).alias(c) for c in ("n_closed", "n_sent", "n_restored", "n_wrong")])
 
 
-def restore(sent: DataFrame, engine: str = "kernel") -> DataFrame:
+def restore(sent: DataFrame, engine: str = "auto") -> DataFrame:
     """What was meant: all that the sent relationships imply."""
     return entailed(sent, engine)

@@ -2,7 +2,8 @@
 
 Three engines give the same answer: `kernel` sends every owner's few relationships to one grouped call (one shuffle, no
 iteration), `join` closes stratum by stratum with joins (the directional kinds over the product of the labelled graph
-with a two-state automaton), `rules` applies all rules until nothing is new, as a deductive database would.
+with a two-state automaton), `rules` applies all rules until nothing is new, as a deductive database would. `auto`
+takes the kernel for owners of up to GROUPED relationships and joins for larger ones, so no group is unbounded.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions import kernel
-from ..sources.io import discard, importable, stored
+from ..sources.io import discard, importable, small, stored
 from .relations import canonicalise
 
 KEY = ["owner_id", "a", "kind", "b"]
@@ -183,8 +184,25 @@ def grouped(rels: DataFrame, f, schema: str = "a int, kind string, b int") -> Da
     return sets.mapInPandas(run, f"owner_id long, {schema}")
 
 
-def entailed(rels: DataFrame, engine: str = "kernel", kinds: Sequence[str] = kernel.KINDS) -> DataFrame:
+#: Relationships of an owner up to which they are handled in one call; a set of this size takes about a second.
+GROUPED = 5000
+
+
+def by_size(rels: DataFrame, most: int = GROUPED) -> tuple[DataFrame, DataFrame | None]:
+    """rels of owners with up to `most` of them, and those of larger owners, None if there is none."""
+    large = stored(rels.groupBy("owner_id").agg(F.count("*").alias("n")).where(F.col("n") > most).select("owner_id"), "large-owners")
+    if large.isEmpty():
+        return rels, None
+    return rels.join(small(large), "owner_id", "left_anti"), rels.join(small(large), "owner_id", "left_semi")
+
+
+def entailed(rels: DataFrame, engine: str = "auto", kinds: Sequence[str] = kernel.KINDS, most: int = GROUPED) -> DataFrame:
     """Every relationship of `kinds` that rels imply, rels included."""
+    if engine == "auto":
+        rels = stored(rels, "rels")
+        few, many = by_size(rels, most)
+        own = entailed(few, "kernel", kinds)
+        return own if many is None else own.unionByName(entailed(many, "join", kinds))
     if engine == "kernel":
         return grouped(rels, kernel.entailed_by_graph).where(F.col("kind").isin(*kinds))
     if engine == "rules":

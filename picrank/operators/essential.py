@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions import kernel
 from ..sources.io import stored
-from .entail import KEY, close_directional, grouped, product_arcs, product_paths, rule_steps
+from .entail import GROUPED, KEY, by_size, close_directional, grouped, product_arcs, product_paths, rule_steps
 from .relations import canonicalise, inside_cycles
 
 
@@ -20,21 +20,31 @@ def derivable(closed: DataFrame, keep: list[str] | None = None) -> DataFrame:
     return rule_steps(closed)
 
 
-def flagged(closed: DataFrame) -> DataFrame:
-    """closed with is_essential: a left join with what one rule concludes; both sides hash by owner.
-
-    The rules read the set many times, so it is stored first.
-    """
+def flagged_by_joins(closed: DataFrame) -> DataFrame:
+    """closed with is_essential: a left join with what one rule concludes. The rules read the set many times, so it is
+    stored first."""
     closed = stored(closed, "closed")
     implied = derivable(closed).withColumn("implied", F.lit(True))
     return closed.join(implied, KEY, "left").withColumn("is_essential", F.col("implied").isNull()).drop("implied")
 
 
-def essential(rels: DataFrame, engine: str = "local") -> DataFrame:
+def flagged(closed: DataFrame, most: int = GROUPED) -> DataFrame:
+    """closed with is_essential. Owners of up to `most` relationships take one call each after one shuffle, which is faster
+    than a shuffle for every rule; larger ones are flagged by joins."""
+
+    def each(rels):
+        kept = kernel.essential(rels)
+        return [(*r, r in kept) for r in rels]
+
+    few, many = by_size(closed.select(*KEY), most)
+    own = grouped(few, each, "a int, kind string, b int, is_essential boolean")
+    return own if many is None else own.unionByName(flagged_by_joins(many))
+
+
+def essential(rels: DataFrame, engine: str = "local", most: int = GROUPED) -> DataFrame:
     """The reduction of each owner's set. `local` needs closed sets; `longest_path` and `definition` take any."""
     if engine == "local":
-        rels = stored(rels, "closed")
-        return rels.join(derivable(rels), KEY, "left_anti").select(*KEY)
+        return flagged(rels, most).where("is_essential").select(*KEY)
     if engine in ("longest_path", "definition"):
         return grouped(rels, lambda r: kernel.essential(r, engine))
     raise ValueError(engine)

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -154,9 +155,30 @@ def count_distinct(spark, d):
     return load(spark, d, "lineitem").groupBy("l_suppkey").agg(F.countDistinct("l_partkey").alias("n_parts"))
 
 
-@op()
+@op("SELECT l_suppkey, count(DISTINCT l_partkey) AS n_parts, TRUE AS close FROM lineitem GROUP BY 1")
 def approx_distinct(spark, d):
-    return load(spark, d, "lineitem").groupBy("l_suppkey").agg(F.approx_count_distinct("l_partkey", 0.02).alias("n_parts"))
+    """Exact counts beside the sketch's, and whether the sketch errs by no more than five of its standard deviations."""
+    n, sketch = F.countDistinct("l_partkey"), F.approx_count_distinct("l_partkey", 0.02)
+    both = load(spark, d, "lineitem").groupBy("l_suppkey").agg(n.alias("n_parts"), sketch.alias("n_sketch"))
+    return both.select("l_suppkey", "n_parts", (F.abs(F.col("n_sketch") - F.col("n_parts")) <= 5 * 0.02 * F.col("n_parts") + 1).alias("close"))
+
+
+@op("SELECT r_name, o_orderpriority, count(*) AS n FROM region CROSS JOIN (SELECT DISTINCT o_orderpriority FROM orders) GROUP BY 1, 2")
+def join_cross(spark, d):
+    """Every region with every order priority; both sides are a handful of values by their definition."""
+    priorities = load(spark, d, "orders").select("o_orderpriority").distinct()
+    return load(spark, d, "region").select("r_name").crossJoin(priorities).groupBy("r_name", "o_orderpriority").agg(F.count("*").alias("n"))
+
+
+@op("SELECT o_custkey, CAST(sum(CAST(round(o_totalprice * 100) AS BIGINT) * (1 + o_orderkey % 3)) AS BIGINT) AS weighted FROM orders GROUP BY 1")
+def udaf_pandas(spark, d):
+    """A grouped aggregate in pandas: cents weighted by a number of the order's, summed in integers."""
+    @F.pandas_udf("bigint")
+    def weighted(cents: pd.Series, weight: pd.Series) -> int:
+        return int((cents * weight).sum())
+
+    rows = load(spark, d, "orders").select("o_custkey", F.round(F.col("o_totalprice") * 100).cast("bigint").alias("cents"), (1 + F.col("o_orderkey") % 3).alias("weight"))
+    return rows.groupBy("o_custkey").agg(weighted("cents", "weight").alias("weighted"))
 
 
 _TYPES = "SELECT event_type, day(ts) AS day, count(*) AS n FROM events GROUP BY "

@@ -301,10 +301,19 @@ def _oracles() -> dict[str, str]:
     o["compress_restore_basket"] = select(TYPED, rels(), body=f"SELECT {key} FROM rels")
     o["transfer_account"] = select(ACCOUNT, rels(), flags("rels", "flags"), body="SELECT owner_id, count(*) AS n_closed, count(*) FILTER (WHERE is_essential) AS n_sent, count(*) AS n_restored, CAST(0 AS BIGINT) AS n_wrong FROM flags GROUP BY 1")
     o["essential_definition"] = select(SESSION, rels(), flags("rels", "flags"), body=f"SELECT {key} FROM flags WHERE is_essential")
-    o["picture_flags"] = select(TYPED, rels(), flags("rels", "flags"), body=f"SELECT {key}, is_essential FROM flags")
+    o["picture_flags"] = o["picture_flags_by_joins"] = select(TYPED, rels(), flags("rels", "flags"), body=f"SELECT {key}, is_essential FROM flags")
     o["pic_stats"] = select(TYPED, rels(), flags("rels", "flags"), body="SELECT owner_id AS pic_id, count(*) AS m_all, count(*) FILTER (WHERE is_essential) AS m_ess FROM flags GROUP BY 1")
     o["compress_restore"] = select(ACCOUNT, rels(), body=f"SELECT {key} FROM rels")
     o["compression_ratio"] = select(TYPED, rels(), flags("rels", "flags"), body="SELECT kind, count(*) AS n_entailed, count(*) FILTER (WHERE is_essential) AS n_essential, round(count(*) FILTER (WHERE is_essential) / count(*), 6) AS ratio FROM flags GROUP BY 1")
+    bits = " ".join(f"WHEN '{k}' THEN {1 << i}" for i, k in enumerate(kinds))
+    o["op_bitmask"] = select(TYPED, rels(), body=f"SELECT owner_id, bit_or(CAST(CASE kind {bits} END AS BIGINT)) AS mask, CAST(bit_count(bit_or(CAST(CASE kind {bits} END AS BIGINT))) AS INTEGER) AS n FROM rels GROUP BY 1")
+    posted = "SELECT p.obj_type AS type_a, f.kind, q.obj_type AS type_b, f.owner_id AS pic_id, f.a AS oid_a, f.b AS oid_b, f.is_essential FROM flags f JOIN objects p ON p.pic_id = f.owner_id AND p.obj_id = f.a JOIN objects q ON q.pic_id = f.owner_id AND q.obj_id = f.b"
+    session = [SESSION, rels(kinds=w.RANKED_KINDS), flags("rels", "flags")]
+    o["stream_incremental_postings"] = select(*session, body=posted)
+    standing = "picks AS (SELECT pic_id, CAST(row_number() OVER (ORDER BY n DESC, pic_id) AS INTEGER) AS query_id FROM (SELECT pic_id, count(*) AS n FROM objects GROUP BY 1 ORDER BY n DESC, pic_id LIMIT 3))"
+    keys = "keys AS (SELECT k.query_id, p.obj_type AS type_a, f.kind, q.obj_type AS type_b, count(*) AS m FROM flags f JOIN picks k ON k.pic_id = f.owner_id JOIN objects p ON p.pic_id = f.owner_id AND p.obj_id = f.a JOIN objects q ON q.pic_id = f.owner_id AND q.obj_id = f.b GROUP BY ALL)"
+    o["stream_standing_query"] = select(*session, standing, keys, f"posted AS ({posted})", body="SELECT query_id, pic_id, CAST(sum(m) AS BIGINT) AS n FROM posted JOIN keys USING (type_a, kind, type_b) GROUP BY 1, 2")
+    o["stream_open_pictures"] = "SELECT user_id * 100 + day(ts) AS pic_id, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1"
     basket = basket_parts()
     head = basket[:4]
     o["attr_idf"] = select(TYPED, head[3].split(", close AS")[0], body="SELECT attr, value, df, round(idf, 6) AS idf FROM idf")
@@ -361,7 +370,7 @@ placed_scores AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY on
     o["example1_scores"] = "SELECT scoring, CAST(pic_id AS BIGINT) AS pic_id, CAST(score AS DOUBLE) AS score FROM (VALUES ('all_satisfied', 1, 3), ('all_satisfied', 2, 3), ('explicit_only', 1, 3), ('explicit_only', 2, 3), ('essential_equal', 1, 2), ('essential_equal', 2, 3), ('essential_tiered', 1, 2), ('essential_tiered', 2, 2.5)) t(scoring, pic_id, score)"
     o["star_scores"] = "SELECT n, m, scoring, CAST(pic_id AS BIGINT) AS pic_id, round(CASE WHEN pic_id = 1 THEN n + m WHEN scoring = 'essential_equal' THEN n * m ELSE n * m / (1 + n * m) END, 6)::DOUBLE AS score FROM (VALUES (2, 2), (3, 3), (4, 5)) t(n, m), (VALUES ('essential_equal'), ('essential_tiered')) s(scoring), (VALUES (1), (2)) p(pic_id)"
     o["monotonicity_check"] = "SELECT * FROM (VALUES ('essential_equal', CAST(3 AS BIGINT), CAST(1 AS BIGINT)), ('essential_tiered', 3, 0), ('all_satisfied', 3, 0)) t(scoring, n_pairs, n_violations)"
-    o["postings_table"] = select(*basket[:1], *basket[5:7], body="SELECT p.obj_type AS type_a, f.kind, q.obj_type AS type_b, f.owner_id AS pic_id, f.a AS oid_a, f.b AS oid_b, f.is_essential FROM flags f JOIN objects p ON p.pic_id = f.owner_id AND p.obj_id = f.a JOIN objects q ON q.pic_id = f.owner_id AND q.obj_id = f.b")
+    o["postings_table"] = select(*basket[:1], *basket[5:7], body=posted)
     o["postings_pruned"] = o["postings_table"] + " JOIN (SELECT DISTINCT x.obj_type AS qa, q.kind AS qk, y.obj_type AS qb FROM flags q JOIN (SELECT pic_id FROM objects GROUP BY 1 ORDER BY count(*) DESC, 1 LIMIT 10) k ON k.pic_id = q.owner_id JOIN objects x ON x.pic_id = q.owner_id AND x.obj_id = q.a JOIN objects y ON y.pic_id = q.owner_id AND y.obj_id = q.b) ON qa = p.obj_type AND qk = f.kind AND qb = q.obj_type"
     o["posting_lookup"] = select(*basket, body="SELECT query_id, pic_id, a, kind, b, q_essential, p_essential FROM found")
     o["satisfied_counts"] = select(*basket, body="SELECT query_id, pic_id, CAST(count(*) AS INTEGER) AS n_satisfied FROM found GROUP BY 1, 2")

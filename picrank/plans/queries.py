@@ -212,6 +212,11 @@ def picture_flags(spark, d):
     return essential.flagged(basket_rels(spark, d))
 
 
+@query
+def picture_flags_by_joins(spark, d):
+    return essential.flagged_by_joins(basket_rels(spark, d))
+
+
 @query
 def pic_stats(spark, d):
     o = pictures.baskets(spark, d)
@@ -235,7 +240,7 @@ def transfer_account(spark, d):
 
 @query
 def transfer_dom(spark, d):
-    return applications.transfer(stored(relations.extract_relations(pictures.dom(spark, d)), "closed"), "join")
+    return applications.transfer(stored(relations.extract_relations(pictures.dom(spark, d)), "closed"))
 
 
 @query

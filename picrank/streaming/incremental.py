@@ -12,6 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
 from ..operators.postings import build_postings
 from ..operators.relations import extract_relations
@@ -57,24 +58,46 @@ def deduplicated(events: DataFrame, late: str | None = None) -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def open_pictures(events: DataFrame, cap: int = 10_000) -> DataFrame:
-    """(pic_id, n, total) per user and day, kept as state until the watermark passes the day; `cap` bounds an open picture's
-    objects in state, beyond which only the counts go on."""
-    day = events.withColumn("pic_id", F.col("user_id") * 100 + F.dayofmonth("ts")).withWatermark("ts", "2 hours")
+def open_pictures(events: DataFrame, late: str = "2 hours") -> DataFrame:
+    """(pic_id, n, total, closed) per user and day: counts kept as state until the watermark passes the day. A row comes
+    with every batch that touches a picture, and a last one, `closed`, when its day is over."""
+    day = events.withColumn("pic_id", F.col("user_id") * 100 + F.dayofmonth("ts")).withWatermark("ts", late)
+
+    def row(key, n, total, closed) -> pd.DataFrame:
+        return pd.DataFrame({"pic_id": [key[0]], "n": [n], "total": [total], "closed": [closed]})
 
     def step(key, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        n, total = state.get if state.exists else (0, 0.0)
         if state.hasTimedOut:
-            n, total = state.get
             state.remove()
-            yield pd.DataFrame({"pic_id": [key[0]], "n": [n], "total": [total]})
+            yield row(key, n, total, True)
             return
-        n, total = state.get if state.exists else (0, 0.0)
         for b in batches:
             n, total = n + len(b), total + float(b["value"].sum())
         state.update((n, total))
         state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs(), 0) + 86_400_000)
+        yield row(key, n, total, False)
+
+    return day.groupBy("pic_id").applyInPandasWithState(step, "pic_id long, n long, total double, closed boolean", "n long, total double", "update", "EventTimeTimeout")
 
-    return day.groupBy("pic_id").applyInPandasWithState(step, "pic_id long, n long, total double", "n long, total double", "append", "EventTimeTimeout")
+
+def late_rows(events: DataFrame, late_seconds: int) -> DataFrame:
+    """(batch, n, n_late): of each micro-batch, rows and those more than late_seconds before the latest time of the batches
+    before it, which a watermark of that delay drops. Runs the stream to its end."""
+    spark = events.sparkSession
+    path, state = scratch_path(spark, "late"), scratch_path(spark, "late-state")
+    latest: list[float] = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        at = F.col("ts").cast("double")
+        late = F.lit(False) if not latest else at < max(latest) - late_seconds
+        got = batch.agg(F.count("*").alias("n"), F.count_if(late).alias("n_late"), F.max(at).alias("latest")).first()
+        spark.createDataFrame([(number, got["n"], got["n_late"])], "batch long, n long, n_late long").write.mode("overwrite").parquet(f"{path}/number={number}")
+        if got["latest"] is not None:
+            latest.append(got["latest"])
+
+    events.writeStream.option("checkpointLocation", state).trigger(availableNow=True).foreachBatch(write).start().awaitTermination()
+    return spark.read.schema("batch long, n long, n_late long").parquet(path).select("batch", "n", "n_late")
 
 
 def _logged(spark: SparkSession, path: str, schema: T.StructType) -> DataFrame:
@@ -146,7 +169,34 @@ def stream_incremental_postings(spark, d):
     return current_postings(spark, path, events.schema).select("type_a", "kind", "type_b", "pic_id", "oid_a", "oid_b", "is_essential")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_incremental_postings)}
+def stream_open_pictures(spark, d):
+    """The last counts of each user's day."""
+    path, state = scratch_path(spark, "open"), scratch_path(spark, "open-state")
+    counted = open_pictures(event_stream(spark, d))
+    write = lambda df, number: df.write.mode("overwrite").parquet(f"{path}/batch={number}")
+    counted.writeStream.outputMode("update").option("checkpointLocation", state).trigger(availableNow=True).foreachBatch(write).start().awaitTermination()
+    rows = spark.read.schema(f"{counted.schema.simpleString()[7:-1].replace(':', ' ')}, batch long").parquet(path)
+    return rows.groupBy("pic_id").agg(F.max(F.struct("n", "total")).alias("last")).select("pic_id", "last.n", F.round("last.total", 4).alias("total"))
+
+
+def stream_late_rows(spark, d):
+    """Rows and late rows of the whole stream, for a watermark of two hours."""
+    return late_rows(event_stream(spark, d), 7200).agg(F.sum("n").alias("n"), F.sum("n_late").alias("n_late"))
+
+
+def stream_standing_query(spark, d):
+    """How many of a standing query's relationships each picture's postings may satisfy, as postings come in: the queries
+    are the three user days with most events."""
+    objects = session_objects(spark.read.parquet(f"{d}/events.parquet"))
+    entries = stored(build_postings(objects, extract_relations(objects, KINDS)), "postings")
+    asked = objects.groupBy("pic_id").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "pic_id").limit(3)
+    asked = asked.select("pic_id", F.row_number().over(Window.orderBy(F.desc("n"), "pic_id")).cast("int").alias("query_id"))
+    q = entries.join(small(asked, 3), "pic_id").select("query_id", F.monotonically_increasing_id().alias("rel_ord"), "type_a", "kind", "type_b", F.lit(1.0).alias("weight"))
+    stream = spark.readStream.schema(entries.schema).option("maxFilesPerTrigger", 1).parquet(entries.scratch_path)
+    return finish(standing_query(stream, stored(q, "asked"))).groupBy("query_id", "pic_id").agg(F.count("*").alias("n"))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_incremental_postings, stream_open_pictures, stream_late_rows, stream_standing_query)}
 
 _DAY = "time_bucket(INTERVAL 1 DAY, ts)"
 ORACLES: dict[str, str] = {
@@ -154,4 +204,5 @@ ORACLES: dict[str, str] = {
     "stream_sliding": f"SELECT strftime(start, '%Y-%m-%d') AS start, event_type, count(*) AS n FROM (SELECT unnest([{_DAY}, {_DAY} - INTERVAL 1 DAY]) AS start, event_type FROM events) GROUP BY 1, 2",
     "stream_session": "SELECT user_id, count(*) AS n FROM (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOURS THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s",
     "stream_dedup": "SELECT event_id, user_id FROM events",
+    "stream_late_rows": "SELECT count(*) AS n, CAST(0 AS BIGINT) AS n_late FROM events",  # the table is one file, so nothing comes after it
 }

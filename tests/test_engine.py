@@ -57,6 +57,13 @@ def test_closures_on_literal_sets(spark):
     assert rows(essential.essential_directional(sets)) == directed
 
 
+def test_large_owners_go_by_joins(spark, sf):
+    closed = relations.extract_relations(pictures.sessions(spark, sf)).where("owner_id % 7 = 0")
+    flags = lambda df: {(r["owner_id"], r["a"], r["kind"], r["b"], r["is_essential"]) for r in df.collect()}
+    assert flags(essential.flagged(closed, most=20)) == flags(essential.flagged(closed)) == flags(essential.flagged_by_joins(closed))
+    assert rows(entail.entailed(essential.essential(closed), most=6)) == rows(closed)
+
+
 def test_long_chains_are_reduced(spark):
     chain = [(1, i, "above", i + 1) for i in range(1, 270)]
     rels = spark.createDataFrame([*chain, (1, 1, "above", 270)], "owner_id long, a int, kind string, b int")
@@ -162,6 +169,77 @@ def test_stream_dedup_of_files_out_of_time_order(spark, sf, tmp_path):
     assert plain(got.toPandas()) == plain(events.select("event_id", "user_id").toPandas())
 
 
+def test_late_rows_and_open_pictures_over_files(spark, tmp_path):
+    rows = [[(1, 1, "2024-01-02 10:00:00", 1.0), (2, 1, "2024-01-02 12:00:00", 2.0)], [(3, 1, "2024-01-02 09:30:00", 4.0), (4, 2, "2024-01-02 11:00:00", 8.0)], [(5, 1, "2024-01-02 13:00:00", 16.0)]]
+    for k, own in enumerate(rows):
+        spark.createDataFrame(own, "event_id long, user_id long, ts string, value double").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
+        for f in glob.glob(f"{tmp_path}/events.parquet/part-*.parquet"):
+            if os.path.getmtime(f) > 1000:
+                os.utime(f, (k + 1, k + 1))
+    late = incremental.late_rows(incremental.event_stream(spark, str(tmp_path)), 7200).orderBy("batch").collect()
+    assert [(r["n"], r["n_late"]) for r in late] == [(2, 0), (2, 1), (1, 0)]
+    got = {r["pic_id"]: (r["n"], r["total"]) for r in incremental.stream_open_pictures(spark, str(tmp_path)).collect()}
+    assert got[202] == (1, 8.0) and got[102][0] >= 3
+
+
+def test_capture_depth_of_ties(spark):
+    exact = [(1, p, s) for p, s in ((1, 5.0), (2, 4.0), (3, 4.0), (4, 4.0), (5, 1.0))]
+    estimated = [(1, p, e) for p, e in ((1, 9.0), (5, 8.0), (4, 7.0), (2, 6.0), (3, 6.0))]
+    exact, estimated = spark.createDataFrame(exact, "query_id int, pic_id long, score double"), spark.createDataFrame(estimated, "query_id int, pic_id long, estimate double")
+    from picrank.operators import measures
+
+    depth = lambda ties, us=(1, 2, 3): [r["depth"] for r in measures.capture_depth(exact, estimated, us, ties).orderBy("u").collect()]
+    assert depth("pic_id") == [1, 4, 5] and depth("optimistic") == [1, 3, 4] and depth("pessimistic") == [1, 5, 5]
+    recall = {(r["u"], r["c"]): r["recall"] for r in measures.recall_at(exact, estimated, (2,), (1.0, 2.0)).collect()}
+    assert recall == {(2, 1.0): 0.5, (2, 2.0): 1.0}
+
+
+def test_simulated_experiment_needs_three_times_as_many(spark, sf):
+    """As published: with ties in the estimate's favour, three times u pictures hold the u best for u up to 30."""
+    got = {r["u"]: r for r in entry.queries()["over_fetch_optimistic"](spark, sf).collect()}
+    assert all(got[u]["within_3u"] == got[u]["n_queries"] == 10 for u in (10, 20, 30))
+
+
+def test_profiles_are_the_published_ones(spark, sf):
+    from picrank.plans import profiles
+
+    assert [profiles.profile(q) for q in profiles.queries().values()] == profiles.PROFILES
+    assert [kernel.essential(profiles.implied(q)) == frozenset(q) for q in profiles.queries().values()] == [True] * 10
+    found = profiles.search((7, 6, 12), 400)
+    assert sorted(found) == sorted(profiles.queries()[4])
+
+
+def test_exact_matches_by_brute_force(spark, sf):
+    from picrank.operators import applications
+
+    r = w.basket_retrieval(spark, sf, n=4, max_objects=4)
+    got = {(x["query_id"], x["pic_id"]): x["n_matchings"] for x in applications.exact_matches(r.q_objects, r.q_rels, r.objects, r.rels).collect()}
+    kinds, facts, asked, sought = {}, {}, {}, {}
+    for x in r.objects.collect():
+        kinds.setdefault(x["pic_id"], {})[x["obj_id"]] = x["obj_type"]
+    for x in r.rels.collect():
+        facts.setdefault(x["owner_id"], set()).add((x["a"], x["kind"], x["b"]))
+    for x in r.q_objects.collect():
+        sought.setdefault(x["query_id"], {})[x["q_obj"]] = x["obj_type"]
+    for x in r.q_rels.collect():
+        asked.setdefault(x["query_id"], set()).add((x["a"], x["kind"], x["b"]))
+    want = {}
+    for q, types in sought.items():
+        for pic, own in kinds.items():
+            n = 0
+            for m in kernel.exhaustive_matchings(list(types), {a: [o for o, t in own.items() if t == types[a]] for a in types}):
+                if None not in m.values():
+                    n += kernel.canonical((m[a], k, m[b]) for a, k, b in asked.get(q, ())) <= facts.get(pic, set())
+            if n:
+                want[q, pic] = n
+    assert got == want and len(want) >= 4
+
+
+def test_transfer_of_pages(spark, sf):
+    got = entry.queries()["transfer_dom"](spark, sf).agg(F.sum("n_closed").alias("a"), F.sum("n_sent").alias("b"), F.sum("n_wrong").alias("c")).first()
+    assert got["c"] == 0 and 0 < got["b"] < got["a"]
+
+
 def test_all_matchings(spark):
     pairs = {(1, 1): 1.0, (1, 2): 0.5, (2, 1): 0.25, (2, 3): 2.0, (3, 3): 0.75}
     close = spark.createDataFrame([(1, 9, q, o, c) for (q, o), c in pairs.items()], "query_id int, pic_id long, q_obj int, obj_id int, closeness double")
