@@ -42,12 +42,16 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import discard, heavy_from, materialise, non_null_text, text_batches
+from .common import discard, heavy_from, materialise, non_null_text, text_batches, trim_memory
 
 LENGTH, K, STEP = 200, 40, 32
 #: Different regions under one anchor from which contexts deal them out.
 CROWDED = 256
-PIECE = 1 << 20
+#: Heavy anchors that are named in a filter, at most; inputs under ten thousand million regions have no more.
+NAMED = 10_000
+#: Windows that are compared at a time.
+WINDOWS = 1 << 19
+PIECE = 1 << 19
 BASE = 0x9E3779B97F4A7C15
 POSITION_BITS = 21
 
@@ -227,6 +231,28 @@ def reach(buffer: np.ndarray, start: np.ndarray, limit: np.ndarray, group: np.nd
     return out
 
 
+def equal_windows(buffer: np.ndarray, prefix: Prefixes, anchor: np.ndarray, group: np.ndarray, rows: np.ndarray, first: np.ndarray, last: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """(row, bytes before its anchor) of windows, with first[i] to last[i] bytes before the anchor of rows[i], that another
+    row of the group has at the same place; verified."""
+    some = first <= last
+    rows, first, n = rows[some], first[some], (last - first + 1)[some]
+    row, before = np.repeat(rows, n), ragged(first, n)
+    at = anchor[row] - before
+    h = prefix.of(at, length)
+    order = np.lexsort((h, before, group[row]))
+    a, b = order[:-1], order[1:]
+    same = (h[a] == h[b]) & (before[a] == before[b]) & (group[row[a]] == group[row[b]])
+    a, b = a[same], b[same]
+    true = equal_bytes(buffer, at[a], at[b], np.full(len(a), length))
+    hit = np.zeros(len(row), bool)
+    hit[a[true]] = hit[b[true]] = True
+    for x in a[~true].tolist():  # a collision: look through the windows of this hash directly
+        lot = np.flatnonzero((h == h[x]) & (before == before[x]) & (group[row] == group[row[x]]))
+        text = [buffer[at[i] : at[i] + length].tobytes() for i in lot]
+        hit[lot] = [text.count(t) > 1 for t in text]
+    return row[hit], before[hit]
+
+
 def repeated_windows(blobs: list[bytes], place: np.ndarray, windows: np.ndarray, group: np.ndarray, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(region, first, last window) runs of windows that some other region of the group also has around its anchor."""
     sizes = np.fromiter(map(len, blobs), np.int64, len(blobs))
@@ -244,23 +270,15 @@ def repeated_windows(blobs: list[bytes], place: np.ndarray, windows: np.ndarray,
     runs = [(settled, place[settled] - last[settled], place[settled] - first[settled])]
     rest = some[members[some] > 2]
     if len(rest):
-        n = last[rest] - first[rest] + 1
-        row, before = np.repeat(rest, n), ragged(first[rest], n)
-        at = anchor[row] - before
-        h = Prefixes(buffer).of(at, length)
-        order = np.lexsort((h, before, group[row]))
-        a, b = order[:-1], order[1:]
-        same = (h[a] == h[b]) & (before[a] == before[b]) & (group[row[a]] == group[row[b]])
-        a, b = a[same], b[same]
-        true = equal_bytes(buffer, at[a], at[b], np.full(len(a), length))
-        hit = np.zeros(len(row), bool)
-        hit[a[true]] = hit[b[true]] = True
-        for x in a[~true].tolist():  # a collision: look through the windows of this hash directly
-            lot = np.flatnonzero((h == h[x]) & (before == before[x]) & (group[row] == group[row[x]]))
-            text = [buffer[at[i] : at[i] + length].tobytes() for i in lot]
-            hit[lot] = [text.count(t) > 1 for t in text]
-        got = np.flatnonzero(hit)
-        w, r = place[row[got]] - before[got], row[got]
+        # equal windows have their anchor at the same place, so places are taken some at a time
+        total, low, high = int((last[rest] - first[rest] + 1).sum()), int(first[rest].min()), int(last[rest].max())
+        step = max(1, (high - low + 1) * WINDOWS // max(total, 1))
+        prefix, w, r = Prefixes(buffer), [], []
+        for at in range(low, high + 1, step):
+            row, before = equal_windows(buffer, prefix, anchor, group, rest, np.maximum(first[rest], at), np.minimum(last[rest], at + step - 1), length)
+            w.append(place[row] - before)
+            r.append(row)
+        w, r = np.concatenate(w), np.concatenate(r)
         order = np.lexsort((w, r))
         w, r = w[order], r[order]
         if len(w):
@@ -359,6 +377,7 @@ def settled_by_anchor(found: DataFrame, crowded: int) -> DataFrame:
             row = np.concatenate([whole, first[open_]])
             kinds = np.concatenate([np.full(len(whole), WHOLE), kind[open_]]).astype(np.int32)
             yield pa.RecordBatch.from_arrays([*(pa.array(lot[c][row]) for c in names[:4]), pa.array(kinds)], names=names)
+        trim_memory()
 
     order = ["anchor", "region", "region2", "d", "th", "at"]
     return found.repartition("anchor").sortWithinPartitions(*order).select(*[x.split()[0] for x in REGION.split(", ")]).mapInArrow(run, SETTLED)
@@ -383,10 +402,14 @@ def settled(found: DataFrame, crowded: int = CROWDED, limit: int | None = None)
     """SETTLED rows of all regions that share their anchor's bytes with another one."""
     limit = limit or heavy_from(found.count())
     heavy = materialise(found.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > limit).select("anchor"), "heavy-anchors")
-    if heavy.isEmpty():
+    few = [r["anchor"] for r in heavy.limit(NAMED + 1).collect()]
+    if not few:
         return settled_by_anchor(found, crowded)
-    marked = found.join(F.broadcast(heavy.withColumn("heavy", F.lit(True))), "anchor", "left")
-    return settled_by_anchor(marked.where("heavy is null"), crowded).unionByName(settled_heavy(marked.where("heavy").drop("heavy"), limit, crowded))
+    if len(few) <= NAMED:  # as a set inside the filter
+        light, hot = found.where(~F.col("anchor").isin(few)), found.where(F.col("anchor").isin(few))
+    else:
+        light, hot = found.join(F.broadcast(heavy), "anchor", "left_anti"), found.join(F.broadcast(heavy), "anchor", "left_semi")
+    return settled_by_anchor(light, crowded).unionByName(settled_heavy(hot, limit, crowded))
 
 
 def compressed(rows: DataFrame) -> DataFrame:
@@ -459,7 +482,7 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int
             if not batch.num_rows:
                 continue
             held.append(batch)
-            if sum(b.nbytes for b in held) < 2 << 20:
+            if sum(b.nbytes for b in held) < 1 << 20:
                 continue
             table = pa.Table.from_batches(held)
             g = table.column("g").to_numpy()
@@ -470,6 +493,7 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int
                     yield out
         if held and (out := flush(pa.Table.from_batches(held))) is not None:
             yield out
+        trim_memory()
 
     fetched = texts.mapInArrow(fetch, "g long, d long, th long, p int, n int, place int, alone boolean, bytes binary")
     partial = fetched.repartition("g").sortWithinPartitions("g").mapInArrow(settle, "d long, th long, first int, last int")

@@ -224,6 +224,8 @@ def repeats(spark):
 
 @pytest.mark.parametrize(("crowded", "limit"), [(3, None), (1024, None), (3, 4), (1024, 4)])
 def test_suffix_dedup(spark, crowded, limit, monkeypatch):
+    monkeypatch.setattr(suffixes, "WINDOWS", 50 if crowded == 3 else 1 << 19)
+    monkeypatch.setattr(suffixes, "NAMED", 10_000 if crowded == 3 else 2)
     texts = repeats(spark)
     df = spark.createDataFrame(pd.DataFrame({"doc_id": range(len(texts)), "text": texts, "region": 1, "kept": "q"}))
     plain = suffixes.repeated_spans
