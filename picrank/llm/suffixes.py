@@ -50,7 +50,7 @@ CROWDED = 256
 #: Heavy anchors that are named in a filter, at most; inputs under ten thousand million regions have no more.
 NAMED = 10_000
 #: Windows that are compared at a time.
-WINDOWS = 1 << 19
+WINDOWS = 1 << 17
 PIECE = 1 << 19
 BASE = 0x9E3779B97F4A7C15
 POSITION_BITS = 21
@@ -203,7 +203,7 @@ def ragged(start: np.ndarray, n: np.ndarray) -> np.ndarray:
 def equal_bytes(buffer: np.ndarray, a: np.ndarray, b: np.ndarray, n: np.ndarray) -> np.ndarray:
     """Whether n[i] bytes from a[i] and from b[i] are the same, read in bounded lots."""
     out = np.ones(len(a), bool)
-    for lot in np.array_split(np.arange(len(a)), max(1, int(n.sum()) >> 21)):
+    for lot in np.array_split(np.arange(len(a)), max(1, int(n.sum()) >> 18)):
         wrong = buffer[ragged(a[lot], n[lot])] != buffer[ragged(b[lot], n[lot])]
         out[lot[np.unique(np.repeat(np.arange(len(lot)), n[lot])[wrong])]] = False
     return out
@@ -445,7 +445,7 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int
     def fetch(batches):
         grow = zstandard.ZstdDecompressor()
         names = ["g", "d", "th", "p", "n", "place", "alone", "bytes"]
-        for batch in text_batches(batches):
+        for batch in text_batches(batches, 2 << 20):
             for d, th, blob, own in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3).to_pylist(), strict=True):
                 text, out = grow.decompress(blob.as_py()), []
                 for r in own:
@@ -508,7 +508,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id"
 
     def run(batches):
         grow = zstandard.ZstdDecompressor()
-        for batch in text_batches(batches):
+        for batch in text_batches(batches, 2 << 20):
             out = []
             for doc, blob, own in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2), strict=True):
                 text = grow.decompress(blob.as_py())

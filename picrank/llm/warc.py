@@ -230,20 +230,20 @@ def write_warcs(records: DataFrame, path: str, max_bytes: int = 16 << 20) -> Non
     value.write.option("encoding", "ISO-8859-1").option("lineSep", gzipped(b"").decode("latin-1")).option("maxRecordsPerFile", 1).text(path)
 
 
-def members(content: bytes, lot: int = 8 << 20) -> Iterator[bytes]:
+def members(content: bytes) -> Iterator[bytes]:
     """What each gzip member of an archive holds; of a file that is one member or not compressed, all in one."""
     if content[:2] != b"\x1f\x8b":
         yield content
         return
-    view = memoryview(content)
-    while len(view):
-        grow, parts, at = zlib.decompressobj(31), [], 0
-        while not grow.eof and at < len(view):  # bounded input, so what is left unread is never copied whole
+    view, at = memoryview(content), 0
+    while at < len(view):
+        grow, parts, lot = zlib.decompressobj(31), [], 2048
+        while not grow.eof:  # what a lot has beyond the member's end is copied, so lots start small
+            if at >= len(view):
+                raise ValueError("an archive ends within a record")
             parts.append(grow.decompress(view[at : at + lot]))
-            at += lot
-        if not grow.eof:
-            raise ValueError("an archive ends within a record")
-        view = view[min(at, len(view)) - len(grow.unused_data) :]
+            at, lot = min(at + lot, len(view)), min(2 * lot, 1 << 20)
+        at -= len(grow.unused_data)
         yield b"".join(parts)
 
 

@@ -224,7 +224,6 @@ def repeats(spark):
 
 @pytest.mark.parametrize(("crowded", "limit"), [(3, None), (1024, None), (3, 4), (1024, 4)])
 def test_suffix_dedup(spark, crowded, limit, monkeypatch):
-    monkeypatch.setattr(suffixes, "WINDOWS", 50 if crowded == 3 else 1 << 19)
     monkeypatch.setattr(suffixes, "NAMED", 10_000 if crowded == 3 else 2)
     texts = repeats(spark)
     df = spark.createDataFrame(pd.DataFrame({"doc_id": range(len(texts)), "text": texts, "region": 1, "kept": "q"}))
@@ -297,6 +296,29 @@ def test_equal_polynomial_hashes_are_not_taken_as_repeats(spark):
     assert got == suffixes.brute_force([t.encode() for t in texts]) and {r[:2] for r in got} == {(0, 0)}
 
 
+def test_windows_do_not_depend_on_the_lot(monkeypatch):
+    core = bytes(RNG.choice(b"ab") for _ in range(500))
+    blobs, place, windows, group = [], [], [], []
+    for k in range(40):
+        text = bytearray(core)
+        for _ in range(RNG.randrange(4)):
+            text[RNG.randrange(500)] = RNG.choice(b"abc")
+        at = RNG.randrange(60)
+        blobs.append(bytes(text[at : at + 400]))
+        place.append(200 - at)
+        windows.append(201)
+        group.append(k // 20)
+    args = blobs, np.array(place), np.array(windows), np.array(group)
+    found = lambda: {(int(r), w) for r, a, b in zip(*suffixes.repeated_windows(*args), strict=True) for w in range(a, b + 1)}
+    whole = found()
+    monkeypatch.setattr(suffixes, "WINDOWS", 37)
+    assert found() == whole
+    # only windows with their anchor at the same place are looked for
+    count = Counter((g, p - w, t[w : w + 200]) for g, p, t in zip(group, place, blobs, strict=True) for w in range(201) if 0 <= p - w <= 160)
+    want = {(k, w) for k, (g, p, t) in enumerate(zip(group, place, blobs, strict=True)) for w in range(201) if 0 <= p - w <= 160 and count[g, p - w, t[w : w + 200]] > 1}
+    assert {(r, w) for r, w in whole if 0 <= place[r] - w <= 160} == want
+
+
 def test_suffix_sort_orders_suffixes():
     text = np.frombuffer(bytes(RNG.choice(b"ab") for _ in range(400)), np.uint8)
     start = np.arange(0, 300, 3)
