@@ -401,14 +401,15 @@ def settled_heavy(hot: DataFrame, limit: int, crowded: int) -> DataFrame:
 def settled(found: DataFrame, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
     """SETTLED rows of all regions that share their anchor's bytes with another one."""
     limit = limit or heavy_from(found.count())
-    heavy = materialise(found.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > limit).select("anchor"), "heavy-anchors")
+    heavy = found.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > limit).select("anchor")
     few = [r["anchor"] for r in heavy.limit(NAMED + 1).collect()]
     if not few:
         return settled_by_anchor(found, crowded)
     if len(few) <= NAMED:  # as a set inside the filter
         light, hot = found.where(~F.col("anchor").isin(few)), found.where(F.col("anchor").isin(few))
     else:
-        light, hot = found.join(F.broadcast(heavy), "anchor", "left_anti"), found.join(F.broadcast(heavy), "anchor", "left_semi")
+        heavy = F.broadcast(materialise(heavy, "heavy-anchors"))
+        light, hot = found.join(heavy, "anchor", "left_anti"), found.join(heavy, "anchor", "left_semi")
     return settled_by_anchor(light, crowded).unionByName(settled_heavy(hot, limit, crowded))
 
 
