@@ -358,8 +358,9 @@ WHOLE, OPEN, ALONE, CROWDED_OPEN, CROWDED_ALONE = range(5)
 SETTLED = "d long, th long, at long, anchor long, kind int"
 
 
-def settled_by_anchor(found: DataFrame, crowded: int) -> DataFrame:
-    """SETTLED rows of regions whose anchors are no heavy ones: one exchange by anchor, then a pass over sorted rows."""
+def dealt(rows: DataFrame, crowded: int) -> DataFrame:
+    """SETTLED rows of regions (REGION columns and hot): one exchange by anchor, then a pass over sorted rows. Those under
+    hot anchors are dealt by anchor and digest, so only whole repeats are found of them here."""
     names = [x.split()[0] for x in SETTLED.split(", ")]
 
     def run(batches):
@@ -372,45 +373,51 @@ def settled_by_anchor(found: DataFrame, crowded: int) -> DataFrame:
             least = np.full(len(different), np.iinfo(np.int64).max)
             np.minimum.at(least, group, count)
             whole = np.flatnonzero(np.repeat(count > 1, count))
-            open_ = (different > 1)[group] & (least == 1)[group]
+            open_ = (different > 1)[group] & (least == 1)[group] & ~lot["hot"][first]
             kind = np.where(different[group] > crowded, CROWDED_OPEN, OPEN) + (count == 1)
             row = np.concatenate([whole, first[open_]])
             kinds = np.concatenate([np.full(len(whole), WHOLE), kind[open_]]).astype(np.int32)
             yield pa.RecordBatch.from_arrays([*(pa.array(lot[c][row]) for c in names[:4]), pa.array(kinds)], names=names)
         trim_memory()
 
-    order = ["anchor", "region", "region2", "d", "th", "at"]
-    return found.repartition("anchor").sortWithinPartitions(*order).select(*[x.split()[0] for x in REGION.split(", ")]).mapInArrow(run, SETTLED)
+    deal = F.when(F.col("hot"), F.xxhash64(*KEY)).otherwise(F.col("anchor"))
+    return rows.select(*[x.split()[0] for x in REGION.split(", ")], "hot").repartition(deal).sortWithinPartitions(*KEY, "d", "th", "at").mapInArrow(run, SETTLED)
 
 
-def settled_heavy(hot: DataFrame, limit: int, crowded: int) -> DataFrame:
-    """SETTLED rows of regions under heavy anchors. What meets by key has at most `limit` rows a key; other keys are
-    few enough to broadcast."""
-    key = ["anchor", "region", "region2"]
-    different = materialise(hot.groupBy(key).agg(F.count("*").alias("c"), F.min(F.struct("d", "th", "at")).alias("first")), "heavy-regions")
-    anchors = different.groupBy("anchor").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1")
-    kind = F.when(F.col("m") > crowded, CROWDED_OPEN).otherwise(OPEN) + (F.col("c") == 1).cast("int")
-    open_ = different.join(F.broadcast(anchors), "anchor").select("first.*", "anchor", kind.cast("int").alias("kind"))
-    often = different.where(F.col("c") > limit).select(*key, F.lit(True).alias("often"))
-    marked = hot.join(F.broadcast(often), key, "left")
-    seldom = different.where(F.col("c").between(2, limit)).select(key)
-    whole = marked.where("often").unionByName(marked.where("often is null").join(seldom, key, "left_semi"))
-    return whole.select("d", "th", "at", "anchor", F.lit(WHOLE).alias("kind")).unionByName(open_)
+KEY = ["anchor", "region", "region2"]
+
+
+def among(rows: DataFrame, keys: DataFrame, on: list[str], name: str) -> DataFrame:
+    """rows with a column `name`: whether their key is among the few `keys`, which are named in an expression if at most
+    NAMED, else broadcast; their number has a proven bound."""
+    few = keys.limit(NAMED + 1).collect()
+    if len(few) > NAMED:
+        sent = F.broadcast(materialise(keys, name).withColumn(name, F.lit(True)))
+        return rows.join(sent, on, "left").withColumn(name, F.col(name).isNotNull())
+    if not few:
+        return rows.withColumn(name, F.lit(False))
+    if len(on) == 1:
+        return rows.withColumn(name, F.col(on[0]).isin([r[0] for r in few]))
+    first = F.col(on[0]).isin(list({r[0] for r in few}))
+    return rows.withColumn(name, first & F.concat_ws(",", *on).isin([",".join(map(str, r)) for r in few]))
 
 
 def settled(found: DataFrame, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
-    """SETTLED rows of all regions that share their anchor's bytes with another one."""
+    """SETTLED rows of all regions that share their anchor's bytes with another one.
+
+    No task gets more than `limit` rows of one anchor: anchors that have more are hot. Their equal regions are counted
+    with partial sums; of those with more than `limit` copies, again few, every row is a repeat as it stands, and the
+    others are dealt by anchor and digest.
+    """
     limit = limit or heavy_from(found.count())
-    heavy = found.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > limit).select("anchor")
-    few = [r["anchor"] for r in heavy.limit(NAMED + 1).collect()]
-    if not few:
-        return settled_by_anchor(found, crowded)
-    if len(few) <= NAMED:  # as a set inside the filter
-        light, hot = found.where(~F.col("anchor").isin(few)), found.where(F.col("anchor").isin(few))
-    else:
-        heavy = F.broadcast(materialise(heavy, "heavy-anchors"))
-        light, hot = found.join(heavy, "anchor", "left_anti"), found.join(heavy, "anchor", "left_semi")
-    return settled_by_anchor(light, crowded).unionByName(settled_heavy(hot, limit, crowded))
+    rows = among(found, found.groupBy("anchor").agg(F.count("*").alias("c")).where(F.col("c") > limit).select("anchor"), ["anchor"], "hot")
+    different = materialise(rows.where("hot").groupBy(*KEY).agg(F.count("*").alias("c"), F.min(F.struct("d", "th", "at")).alias("first")), "hot-regions")
+    rows = among(rows, different.where(F.col("c") > limit).select(*KEY), KEY, "often")
+    anchors = different.groupBy("anchor").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1")
+    kind = F.when(F.col("m") > crowded, CROWDED_OPEN).otherwise(OPEN) + (F.col("c") == 1).cast("int")
+    open_ = different.join(F.broadcast(anchors), "anchor").select("first.*", "anchor", kind.cast("int").alias("kind"))  # as many rows as hot anchors
+    whole = rows.where("often").select("d", "th", "at", "anchor", F.lit(WHOLE).alias("kind"))
+    return dealt(rows.where("not often"), crowded).unionByName(whole).unionByName(open_)
 
 
 def compressed(rows: DataFrame) -> DataFrame:
