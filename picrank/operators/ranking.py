@@ -8,8 +8,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..sources.io import small, stored
-from .matching import all_matchings
-from .postings import lookup
+from .matching import all_matchings, assign, closeness
+from .postings import candidates, lookup
 from .scoring import PreparedQuery, satisfied_sets, score_sets
 
 TIES = ("pic_id", "pessimistic", "optimistic")
@@ -64,6 +64,14 @@ def rank_exact(prepared: PreparedQuery, assignment: DataFrame, postings: DataFra
     return top(score_exact(lookup(prepared.entailed, assignment, postings), prepared, memo), top_u, ties)
 
 
+def rank_candidates(prepared: PreparedQuery, q_objects: DataFrame, objects: DataFrame, postings: DataFrame, idf: DataFrame, scales: dict[str, float], top_u: int, ties: str = "pic_id") -> DataFrame:
+    """rank_exact where no assignment is at hand: only pictures on one of the query's lists are matched."""
+    own = stored(candidates(prepared.entailed, postings), "candidates")
+    few = objects.join(own.select("pic_id").distinct(), "pic_id", "left_semi")
+    close = closeness(q_objects, few, idf, scales).join(own, ["query_id", "pic_id"], "left_semi")
+    return rank_exact(prepared, stored(assign(close), "assignment"), postings, top_u, ties=ties)
+
+
 def rank_scan(prepared: PreparedQuery, assignment: DataFrame, objects: DataFrame, rels: DataFrame, top_u: int, ties: str = "pic_id") -> DataFrame:
     """The same answer without an index: every picture's relationships are joined with the query's by matched objects;
     pictures that satisfy none score zero and rank too."""

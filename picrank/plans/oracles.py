@@ -374,7 +374,7 @@ placed_scores AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY on
     o["postings_pruned"] = o["postings_table"] + " JOIN (SELECT DISTINCT x.obj_type AS qa, q.kind AS qk, y.obj_type AS qb FROM flags q JOIN (SELECT pic_id FROM objects GROUP BY 1 ORDER BY count(*) DESC, 1 LIMIT 10) k ON k.pic_id = q.owner_id JOIN objects x ON x.pic_id = q.owner_id AND x.obj_id = q.a JOIN objects y ON y.pic_id = q.owner_id AND y.obj_id = q.b) ON qa = p.obj_type AND qk = f.kind AND qb = q.obj_type"
     o["posting_lookup"] = select(*basket, body="SELECT query_id, pic_id, a, kind, b, q_essential, p_essential FROM found")
     o["satisfied_counts"] = select(*basket, body="SELECT query_id, pic_id, CAST(count(*) AS INTEGER) AS n_satisfied FROM found GROUP BY 1, 2")
-    o["rank_exact_memo"] = o["rank_exact_plain"] = select(*basket, body=RANK.format(src="scored", u=50))
+    o["rank_exact_memo"] = o["rank_exact_plain"] = o["rank_exact_candidates"] = select(*basket, body=RANK.format(src="scored", u=50))
     zero = "with_zero AS (SELECT k.query_id, p.pic_id, coalesce(s.score, 0) AS score FROM (SELECT DISTINCT pic_id FROM objects) p CROSS JOIN picks k LEFT JOIN scored s ON s.query_id = k.query_id AND s.pic_id = p.pic_id)"
     o["rank_scan"] = select(*basket, zero, body=RANK.format(src="with_zero", u=50))
     o["rank_exact_all_kinds"] = select(*basket_parts(kinds), body=RANK.format(src="scored", u=50))

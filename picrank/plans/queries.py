@@ -423,6 +423,12 @@ def _exact(memo: bool, top_u: int = 50):
 QUERIES["rank_exact_memo"], QUERIES["rank_exact_plain"] = _exact(True), _exact(False)
 
 
+@query
+def rank_exact_candidates(spark, d):
+    r = w.basket_retrieval(spark, d)
+    return ranking.rank_candidates(r.prepared, r.q_objects, r.objects, r.postings, matching.attr_idf(r.objects), w.SCALES, 50)
+
+
 @query
 def rank_scan(spark, d):
     r = w.basket_retrieval(spark, d)

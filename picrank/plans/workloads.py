@@ -14,7 +14,7 @@ from ..operators import matching, postings, ranking
 from ..operators.entail import entailed
 from ..operators.relations import extract_relations
 from ..operators.scoring import PreparedQuery, prepare_query
-from ..sources import pictures
+from ..sources import io, pictures
 from ..sources.io import small, stored
 from . import profiles
 
@@ -154,7 +154,9 @@ def retrieval(objects: DataFrame, q_objects: DataFrame, q_rels: DataFrame, scori
     rels = stored(extract_relations(objects, kinds), "rels") if rels is None else rels
     prepared = prepare_query(q_objects, q_rels, scoring, kinds=kinds)
     close = matching.closeness(q_objects, objects, matching.attr_idf(objects), scales or {})
-    entries = stored(postings.build_postings(objects, rels), "postings")
+    path = io.scratch_path(objects.sparkSession, "postings")
+    io.write_postings(postings.build_postings(objects, rels), path)
+    entries = io.read_postings(objects.sparkSession, path)
     assignment = stored(matching.assign(close, conflict), "assignment")
     return Retrieval(objects, rels, q_objects, q_rels, prepared, close, assignment, entries, postings.build_pic_stats(entries))
 

@@ -48,6 +48,7 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return df
 
 
+POSTINGS = "type_a string, type_b string, pic_id long, oid_a int, oid_b int, is_essential boolean, kind string"
 #: Keys of postings that go into a scan's filters, at most.
 PUSHED = 2000
 
@@ -74,22 +75,23 @@ def write_bucketed_postings(postings: DataFrame, name: str, buckets: int) -> Non
     postings.write.mode("overwrite").partitionBy("kind").bucketBy(buckets, "pic_id").sortBy("type_a", "type_b", "pic_id").saveAsTable(name)
 
 
-def read_postings(spark: SparkSession, path: str, keys: DataFrame | None = None) -> DataFrame:
-    """Stored postings; `keys` (type_a, kind, type_b), a query's few, prune partitions and row groups.
+def prune_postings(postings: DataFrame, keys: DataFrame) -> DataFrame:
+    """postings, at least those of keys (type_a, kind, type_b): up to PUSHED keys go into the scan as filters on the
+    partition and on the sorted columns, so row groups of other lists are not read."""
+    few = keys.select("type_a", "kind", "type_b").distinct().limit(PUSHED + 1).collect()
+    if len(few) > PUSHED:
+        return postings
+    for column in ("kind", "type_a", "type_b"):
+        postings = postings.where(F.col(column).isin(sorted({r[column] for r in few if r[column] is not None})))
+    return postings
 
-    Up to PUSHED keys go into the scan itself, as filters on the partition and on the sorted columns; a join with the
-    keys does the rest. More keys only prune by kind and join.
-    """
-    postings = spark.read.parquet(path)
+
+def read_postings(spark: SparkSession, path: str, keys: DataFrame | None = None) -> DataFrame:
+    """Stored postings, all of them or the lists of keys (type_a, kind, type_b)."""
+    postings = spark.read.schema(POSTINGS).parquet(path)
     if keys is None:
         return postings
-    asked = keys.select("type_a", "kind", "type_b").distinct()
-    few = asked.limit(PUSHED + 1).collect()
-    if not few:
-        return postings.where("false")
-    if len(few) <= PUSHED:
-        postings = postings.where(F.col("kind").isin(*sorted({r["kind"] for r in few})) & F.col("type_a").isin(*sorted({r["type_a"] for r in few})) & F.col("type_b").isin(*sorted({r["type_b"] for r in few})))
-    return postings.join(asked, ["type_a", "kind", "type_b"], "left_semi")
+    return prune_postings(postings, keys).join(small(keys.select("type_a", "kind", "type_b").distinct()), ["type_a", "kind", "type_b"], "left_semi")
 
 
 def scratch_root(spark: SparkSession) -> str:

@@ -103,6 +103,10 @@ def test_reductions_that_are_not_unique_are_flagged(spark):
 def test_pruned_postings(spark, sf, tmp_path):
     from picrank.sources import io
 
+    none = spark.createDataFrame([], io.POSTINGS)
+    io.write_postings(none, str(tmp_path / "none"))
+    assert io.read_postings(spark, str(tmp_path / "none")).count() == 0
+
     r = w.basket_retrieval(spark, sf, n=2)
     io.write_postings(r.postings, str(tmp_path / "p"))
     keys = r.prepared.entailed.select("type_a", "kind", "type_b")
