@@ -17,6 +17,8 @@ from ..sources.io import small
 
 #: Relationships to a word; one bit below the sign stays free.
 WORD = 62
+#: Stated relationships of all queries that are prepared together, at most.
+MOST_STATED = 1_000_000
 SCORINGS = ("all_satisfied", "explicit_only", "essential_equal", "essential_tiered")
 
 
@@ -35,7 +37,7 @@ class PreparedQuery:
 
 def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essential_equal", base: dict | float = 1.0, kinds: Sequence[str] = kernel.KINDS) -> PreparedQuery:
     """Close, reduce and weigh each query. Queries are written by users or taken from single pictures: tens of objects,
-    so this runs on the driver; q_rels is (query_id, a, kind, b).
+    so this runs on the driver; q_rels is (query_id, a, kind, b), and more than MOST_STATED rows of it are an error.
 
     kinds: what is kept of the entailed set; a kind may be left out only if no kept kind is derived from it.
     all_satisfied, explicit_only and essential_equal weigh every relationship alike; essential_tiered by tiers.
@@ -45,7 +47,10 @@ def prepare_query(q_objects: DataFrame, q_rels: DataFrame, scoring: str = "essen
     spark = q_rels.sparkSession
     types = {(r["query_id"], r["q_obj"]): r["obj_type"] for r in q_objects.select("query_id", "q_obj", "obj_type").collect()}
     by_query: dict[int, set] = {}
-    for r in q_rels.select("query_id", "a", "kind", "b").collect():
+    stated_rows = q_rels.select("query_id", "a", "kind", "b").limit(MOST_STATED + 1).collect()
+    if len(stated_rows) > MOST_STATED:
+        raise ValueError(f"more than {MOST_STATED} stated relationships: prepare queries in parts")
+    for r in stated_rows:
         by_query.setdefault(r["query_id"], set()).add((r["a"], r["kind"], r["b"]))
     rows, steps, longest = [], [], 1
     for query, stated in sorted(by_query.items()):

@@ -213,6 +213,31 @@ def test_profiles_are_the_published_ones(spark, sf):
     assert sorted(found) == sorted(profiles.queries()[4])
 
 
+def test_bucketed_postings_join_without_a_shuffle(spark, sf):
+    from picrank.sources import io
+
+    r = w.basket_retrieval(spark, sf, n=1)
+    name = "picrank_bucketed_postings"
+    spark.sql(f"DROP TABLE IF EXISTS {name}")
+    io.write_bucketed_postings(r.postings, name, 4)
+    try:
+        held = spark.table(name)
+        assert held.count() == r.postings.count()
+        sizes = held.groupBy("pic_id").agg(F.count("*").alias("n"))
+        assert "Exchange hashpartitioning" not in sizes._jdf.queryExecution().executedPlan().toString()
+        assert plain(sizes.toPandas()) == plain(r.stats.select("pic_id", F.col("m_all").alias("n")).toPandas())
+    finally:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")
+
+
+def test_no_driver_loop_over_too_many_queries(spark, sf, monkeypatch):
+    from picrank.operators import scoring
+
+    monkeypatch.setattr(scoring, "MOST_STATED", 3)
+    with pytest.raises(ValueError, match="in parts"):
+        w.basket_retrieval(spark, sf, n=2)
+
+
 def test_exact_matches_by_brute_force(spark, sf):
     from picrank.operators import applications
 
