@@ -112,10 +112,15 @@ def test_word_bpe(docs, none):
 
 
 def test_decode_keeps_columns(spark):
+    from tokenizers import Tokenizer
+
     vocab = queries.vocabulary("word_bpe_49k.json")
-    df = spark.createDataFrame([(1, [320, 1929]), (2, []), (3, None)], "k int, ids array<int>")
+    tok = Tokenizer.from_file(vocab)
+    ids = tok.encode("Some words, and <|endoftext|> naïve ones; some words again", add_special_tokens=False).ids
+    df = spark.createDataFrame([(1, ids, "x"), (2, [], "x"), (3, None, "x"), (1, ids, "x"), (4, ids[::-1], "x")], "k int, ids array<int>, decoded string")
     got = [r["decoded"] for r in word_bpe.decode(df, vocab).orderBy("k").collect()]
-    assert got == [word_bpe.decode_ids(np.array([320, 1929]), word_bpe.piece_table(vocab)), "", None]
+    text = tok.decode(ids, skip_special_tokens=False)
+    assert got == [text, text, "", None, tok.decode(ids[::-1], skip_special_tokens=False)]
 
 
 def png() -> bytes:
