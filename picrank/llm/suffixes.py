@@ -19,7 +19,8 @@ corpus is neither needed nor possible in one place, so the work is cut by conten
 
 An anchor under more than `crowded` different regions is dealt by its bytes together with some before and after them,
 `step` bytes short of a window in all and in every division by steps; a window around the anchor holds one of these
-contexts whole, so equal windows still meet.
+contexts whole, so equal windows still meet. Where even a context has more regions than one task should sort, its windows
+are named by digests and counted as regions are in 1, so no group is unbounded.
 
 Texts move between tasks compressed. Anchors and the sort use polynomials over 64-bit integers with overflow, under a
 fixed odd base; they only bring candidates together, and what they find equal is compared byte by byte.
@@ -437,9 +438,10 @@ def fields(df: DataFrame, names: list[str]) -> str:
     return "".join(f", `{c}` {df.schema[c].dataType.simpleString()}" for c in names)
 
 
-def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int = STEP, crowded: int = CROWDED, limit: int | None = None) -> DataFrame:
+def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int = STEP, crowded: int = CROWDED, limit: int | None = None, most: int | None = None) -> DataFrame:
     """(d, th, first int, last int): runs of window starts that are repeated, in any order, possibly overlapping."""
-    found = materialise(all_regions(rows, os.urandom(16), length, k), "regions")
+    key = os.urandom(16)
+    found = materialise(all_regions(rows, key, length, k), "regions")
     known = materialise(settled(found, crowded, limit), "settled")
     discard(found)
     known = known.select("d", "th", "anchor", "kind", *unpacked("at"))
@@ -452,7 +454,7 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int
 
     def fetch(batches):
         grow = zstandard.ZstdDecompressor()
-        names = ["g", "d", "th", "p", "n", "place", "alone", "bytes"]
+        names = ["g", "context", "d", "th", "p", "n", "place", "alone", "bytes"]
         for batch in text_batches(batches, 2 << 20):
             for d, th, blob, own in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3).to_pylist(), strict=True):
                 text, out = grow.decompress(blob.as_py()), []
@@ -460,14 +462,14 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int
                     part, place = text[r["p"] : r["p"] + r["n"] + length - 1], r["place"]
                     row = (d, th, r["p"], r["n"], place, r["alone"], part)
                     if not r["crowded"]:
-                        out.append((r["anchor"], *row))
+                        out.append((r["anchor"], -1, *row))
                         continue
                     seed = r["anchor"] & ((1 << 63) - 1)
                     for before, after in contexts:
                         if before <= place and after <= len(part) - place - k:
                             around = part[place - before : place + k + after]
-                            out.append((xxhash.xxh64_intdigest(around, seed + before) - (1 << 63), *row))
-                types = [pa.int64()] * 3 + [pa.int32()] * 3 + [pa.bool_(), pa.binary()]
+                            out.append((xxhash.xxh64_intdigest(around, seed + before) - (1 << 63), before, *row))
+                types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), *[pa.int32()] * 3, pa.bool_(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), types, strict=True)], names=names) if out else pa.RecordBatch.from_arrays([pa.array([], t) for t in types], names=names)
 
     def settle(batches):
@@ -503,9 +505,34 @@ def repeated_spans(rows: DataFrame, length: int = LENGTH, k: int = K, step: int
             yield out
         trim_memory()
 
-    fetched = texts.mapInArrow(fetch, "g long, d long, th long, p int, n int, place int, alone boolean, bytes binary")
-    partial = fetched.repartition("g").sortWithinPartitions("g").mapInArrow(settle, "d long, th long, first int, last int")
-    return whole.unionByName(partial)
+    last_context = contexts[-1][0]
+
+    def windows(batches):
+        """Every window of a region that this context, and no later one, stands for."""
+        for batch in batches:
+            out = []
+            for d, th, p, n, place, before, blob in zip(*(batch.column(i).to_pylist() for i in range(6)), batch.column(6), strict=True):
+                part = blob.as_py()
+                least, end = max(before, place - n + 1), place if before == last_context else min(before + step - 1, place)
+                starts = [place - x for x in range(least, end + 1)]
+                if starts:
+                    h = digests(part, np.array(starts), np.full(len(starts), length), key)
+                    at = packed(np.array(starts, np.int64) + p, 1, 0)
+                    out.append((np.full(len(starts), d), np.full(len(starts), th), at, h[:, 0], h[:, 0], h[:, 1]))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out, strict=True)], names=[x.split()[0] for x in REGION.split(", ")])
+
+    fetched = materialise(texts.mapInArrow(fetch, "g long, context int, d long, th long, p int, n int, place int, alone boolean, bytes binary"), "fetched")
+    sizes = fetched.where("context >= 0").groupBy("g").agg(F.count("*").alias("c"))
+    most = most or min(max(fetched.count() // 10_000, 4096), 32_768)
+    large = sizes.where(F.col("c") > most).select("g")
+    settled_lots = lambda rows: rows.repartition("g").sortWithinPartitions("g").drop("context").mapInArrow(settle, "d long, th long, first int, last int")
+    if large.isEmpty():
+        return whole.unionByName(settled_lots(fetched))
+    fetched = among(fetched, large, ["g"], "large")
+    of_large = fetched.where("large").select("d", "th", "p", "n", "place", "context", "bytes").mapInArrow(windows, REGION)
+    again = settled(materialise(of_large, "windows"), 1 << 62, limit).where(F.col("kind") == WHOLE).select("d", "th", *unpacked("at"))
+    return whole.unionByName(settled_lots(fetched.where("not large").drop("large"))).unionByName(again.select("d", "th", F.col("p").alias("first"), F.col("p").alias("last")))
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, id_col: str = "doc_id", text_col: str = "text", extra: list[str] | None = None) -> DataFrame:

@@ -227,13 +227,13 @@ def repeats(spark):
     return [*out, out[-1], out[-1]]
 
 
-@pytest.mark.parametrize(("crowded", "limit"), [(3, None), (1024, None), (3, 4), (1024, 4)])
-def test_suffix_dedup(spark, crowded, limit, monkeypatch):
+@pytest.mark.parametrize(("crowded", "limit", "most"), [(3, None, None), (1024, None, None), (3, 4, None), (1024, 4, None), (2, None, 2), (2, 4, 3)])
+def test_suffix_dedup(spark, crowded, limit, most, monkeypatch):
     monkeypatch.setattr(suffixes, "NAMED", 10_000 if crowded == 3 else 2)
     texts = repeats(spark)
     df = spark.createDataFrame(pd.DataFrame({"doc_id": range(len(texts)), "text": texts, "region": 1, "kept": "q"}))
     plain = suffixes.repeated_spans
-    monkeypatch.setattr(suffixes, "repeated_spans", lambda rows, length: plain(rows, length, crowded=crowded, limit=limit))
+    monkeypatch.setattr(suffixes, "repeated_spans", lambda rows, length: plain(rows, length, crowded=crowded, limit=limit, most=most))
     got = {r["doc_id"]: (r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in suffixes.repeat_digests(df).collect()}
     want = suffixes.brute_force([(t or "").encode() for t in texts])
     assert got == dict(enumerate(want))
