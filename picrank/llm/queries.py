@@ -49,7 +49,7 @@ def op5_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .warc import convert_pages
 
-    return convert_pages(table(spark, sf_dir, "pages")).drop("payload")
+    return convert_pages(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "warc_date")
 
 
 def op7_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -91,9 +91,22 @@ SELECT query_id, rank, vec_id, score FROM ranked WHERE rank <= 5
 """
 
 
+#: base32 of a SHA-1 in hexadecimal digits: five of these are four letters.
+ARCHIVES = """
+WITH digests AS (SELECT page_id, CAST(octet_length(encode(coalesce(html, ''))) AS BIGINT) AS payload_bytes, sha1(coalesce(html, '')) AS h FROM pages),
+firsts AS (SELECT *, min(page_id) OVER (PARTITION BY h) AS first FROM digests)
+SELECT page_id, payload_bytes,
+  list_reduce(list_transform(range(8), lambda i: list_reduce(list_transform([15, 10, 5, 0], lambda s:
+    substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', CAST((('0x' || substr(h, 5 * i + 1, 5))::BIGINT >> s) & 31 AS INTEGER) + 1, 1)), lambda a, b: a || b)), lambda a, b: a || b) AS payload_digest,
+  CASE WHEN page_id = first THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> first THEN first END AS refers_to,
+  '2024-01-02T03:04:05Z' AS warc_date
+FROM firsts
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op7_exact_top_k": TOP_K}
+    return {"op6_arc_to_warc": ARCHIVES, "op7_exact_top_k": TOP_K}
