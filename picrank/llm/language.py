@@ -4,8 +4,10 @@ A suffix automaton per language accepts every string of that language's sample t
 a phrase is the longest string from its place on that the sample has, the next phrase starts after it. A language
 whose sample shares long strings with the text needs few phrases; the one with the fewest per character wins.
 
-The parse runs in lockstep over many stretches of text at once, a row of states per language; texts are cut into
-stretches of `stretch` characters, each parsed from its own start, and the counts of a text's stretches are added.
+The parse runs in lockstep over many stretches of text at once, a row of states per language. A longer text is several
+stretches of `stretch` characters: all are first parsed from a phrase's start, then each again from the state in which
+the one before it ended, until no end changes. Parses soon fall into step, so this takes a round or two, and the phrases
+are those of the whole text.
 
 Bounds of the fit, all parameters: at most `sample_rows` rows per language (those with the smallest hash of their id)
 and `sample_rows * row_chars` characters of whole texts; texts of up to `row_chars` characters come first, longer ones
@@ -138,19 +140,18 @@ class Languages:
             got = got[np.concatenate([[True], (got[1:] != 0) | (got[:-1] != 0)])]
         return got
 
-    def phrases(self, stretches: list[np.ndarray]) -> np.ndarray:
-        """[language, stretch]: phrases that each stretch needs."""
+    def parse(self, stretches: list[np.ndarray], start: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """[language, stretch]: phrases that end within each stretch, parsed from a state, and the states at its end."""
         sizes = np.fromiter(map(len, stretches), np.int64, len(stretches))
         order = np.argsort(-sizes, kind="stable")
         lanes = np.zeros((sizes.max(initial=0), len(stretches)), np.int32)
         for lane, k in enumerate(order.tolist()):
             lanes[: sizes[k], lane] = stretches[k]
         active = np.searchsorted(-sizes[order], -np.arange(len(lanes)), side="left")  # lanes longer than the step
-        state = np.repeat(self.roots[:, None], len(stretches), axis=1).astype(np.int32)
+        state = start[:, order].astype(np.int32)
         count = np.zeros(state.shape, np.int32)
-        root = self.roots[:, None]
         unknown = self.from_root < 0
-        from_root = np.where(unknown, root, self.from_root).astype(np.int32)
+        from_root = np.where(unknown, self.roots[:, None], self.from_root).astype(np.int32)
         for step in range(len(lanes)):
             m = active[step]
             c = lanes[step, :m]
@@ -162,10 +163,24 @@ class Languages:
             # the phrase so far ends, and a symbol that the sample lacks is a phrase by itself
             count[row, lane] += (~at_root).astype(np.int32) + unknown[row, c[lane]]
             state[:, :m] = moved
-        count += state != root
-        out = np.empty_like(count)
-        out[:, order] = count
-        return out
+        counts, ends = np.empty_like(count), np.empty_like(state)
+        counts[:, order], ends[:, order] = count, state
+        return counts, ends
+
+    def phrases(self, stretches: list[np.ndarray], after: list[int] | None = None) -> np.ndarray:
+        """[language, stretch]: phrases that end in each stretch; a text's last stretch has its open one too. after[k]: the
+        stretch that k goes on from, -1 if it begins a text."""
+        after = np.full(len(stretches), -1) if after is None else np.array(after)
+        root = np.repeat(self.roots[:, None], len(stretches), axis=1).astype(np.int32)
+        start = root.copy()
+        counts, ends = self.parse(stretches, start)
+        later = np.flatnonzero(after >= 0)
+        while len(wrong := later[(ends[:, after[later]] != start[:, later]).any(axis=0)]):
+            start[:, wrong] = ends[:, after[wrong]]
+            counts[:, wrong], ends[:, wrong] = self.parse([stretches[k] for k in wrong.tolist()], start[:, wrong])
+        last = np.ones(len(stretches), bool)
+        last[after[later]] = False
+        return counts + ((ends != root) & last)
 
 
 def learn(docs: DataFrame, sample_rows: int = 40, row_chars: int = 4000) -> Languages:
@@ -190,19 +205,20 @@ def predict(docs: DataFrame, languages: Languages, stretch: int = 2048, sharpnes
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = shared.value
         for batch in text_batches(batches, 4 << 20):
-            stretches, owner, letters = [], [], []
+            stretches, owner, after, letters = [], [], [], []
             for i, x in enumerate(batch.column(1)):
                 codes = known.codes(x.as_py() or "") if known.names else np.zeros(0, np.uint8)
                 letters.append(bool(codes.any()))
                 codes = codes if letters[-1] else codes[:0]
                 for at in range(0, len(codes), stretch):
+                    after.append(len(stretches) - 1 if at else -1)
                     stretches.append(codes[at : at + stretch])
                     owner.append(i)
             n = batch.num_rows
             names, scores = ["und"] * n, np.zeros(n)
             if stretches:
                 sizes = np.bincount(owner, [len(s) for s in stretches], n)
-                rate = np.stack([np.bincount(owner, p, n) for p in known.phrases(stretches)]) / np.maximum(sizes, 1)
+                rate = np.stack([np.bincount(owner, p, n) for p in known.phrases(stretches, after)]) / np.maximum(sizes, 1)
                 best = rate.argmin(axis=0)
                 weight = np.exp(-sharpness * (rate - rate.min(axis=0)))
                 share = 1 / weight.sum(axis=0)

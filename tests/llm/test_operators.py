@@ -479,6 +479,22 @@ def test_cross_parsing_counts_longest_phrases():
     assert known.phrases([known.codes(text)])[0][0] == parts
 
 
+@pytest.mark.parametrize("stretch", [1, 3, 16, 1000])
+def test_phrases_go_on_over_stretches(stretch):
+    rng = random.Random(8)
+    text = lambda n: "".join(rng.choice("aab cé") for _ in range(n))
+    known = language.Languages({name: [text(300)] for name in "xyz"})
+    texts = [known.codes(text(rng.randrange(1, 120))) for _ in range(12)] + [known.codes("aaaa" * 40 + "zq" * 9)]
+    stretches, after, owner = [], [], []
+    for i, t in enumerate(texts):
+        for at in range(0, len(t), stretch):
+            after.append(len(stretches) - 1 if at else -1)
+            stretches.append(t[at : at + stretch])
+            owner.append(i)
+    got = np.stack([np.bincount(owner, p, len(texts)) for p in known.phrases(stretches, after)])
+    assert (got == known.phrases(texts)).all()
+
+
 def test_scripts_of_many_letters(spark):
     rng = random.Random(5)
     words = lambda first, n: ["".join(chr(first + rng.randrange(n)) for _ in range(3)) for _ in range(300)]
