@@ -1,13 +1,14 @@
 """BPE encoding through a table of distinct words, and decoding through an id-to-piece join.
 
 Encoding. A block is one Arrow batch of documents. Each block is split into words once and turned into positions:
-every document becomes a list of numbers into the block's own list of distinct words. The blocks' words make one table
-of distinct words, each of which is encoded once; a join by word takes the ids back to the blocks, where they meet the
-documents by position. Texts are never shuffled, and nothing is broadcast but the vocabulary.
+every document becomes a list of numbers into the block's own list of distinct words. The (word, block, number)
+rows are dealt by word, so that all blocks' copies of a word meet in one sorted run and are encoded once; the ids
+go back to their block, where they are joined to the documents by position. Texts are never shuffled, and nothing
+is broadcast but the vocabulary.
 
-Decoding. The distinct words' ids are joined with the vocabulary's (id, piece) table, which has a fixed number of rows,
-and put in a row as the library does without a decoder; documents take their words' decoded forms by position. `decode`
-does the same for any column of ids.
+Decoding. `decode` joins ids with the vocabulary's (id, piece) table, which has a fixed number of rows, and puts the
+pieces in a row as the library does without a decoder. Where documents have just been encoded, `round_trip_digests`
+looks the pieces up by position in the same table instead: a join of all tokens would shuffle them twice.
 
 Blocks are named by a digest of what they hold. Both passes over the input must see the same batches. A scan of files
 gives that (`rescan=True`); any other input is stored first, so that what is read twice is the same.
@@ -22,6 +23,7 @@ from __future__ import annotations
 import hashlib
 import os
 import re
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -102,8 +104,8 @@ def grow(blob: bytes) -> np.ndarray:
     return np.ascontiguousarray(planes.T).view(np.uint32).reshape(-1)
 
 
-def block_words(docs: DataFrame, vocab_path: str) -> DataFrame:
-    """(word string, block long, number int): the distinct words of each block."""
+def encode_words(docs: DataFrame, vocab_path: str) -> DataFrame:
+    """(block long, numbers binary, ids binary): for each block, which word numbers a task encoded and their ids."""
 
     def words_of(batches):
         split = splitter(vocab_path)
@@ -112,47 +114,27 @@ def block_words(docs: DataFrame, vocab_path: str) -> DataFrame:
                 part = words[i : i + 50_000]
                 yield pa.RecordBatch.from_arrays([pa.array(part), pa.array(np.full(len(part), block)), pa.array(np.arange(i, i + len(part), dtype=np.int32))], names=["word", "block", "number"])
 
-    return docs.mapInArrow(words_of, "word string, block long, number int")
-
-
-def word_table(words: DataFrame, vocab_path: str) -> DataFrame:
-    """(word, ids array<int>) of every distinct word, encoded once."""
-
     def encode(batches):
         tok, _, _ = load(vocab_path)
+        last, ids = None, b""
         for batch in batches:
-            own = batch.column(0).to_pylist()
-            ids = [e.ids for e in tok.encode_batch(own, add_special_tokens=False)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["word", "ids"])
-
-    return words.select("word").distinct().mapInArrow(encode, "word string, ids array<int>")
-
-
-def piece_rows(spark, vocab_path: str) -> DataFrame:
-    """(id, piece) of the vocabulary."""
-    return spark.createDataFrame(list(enumerate(load(vocab_path)[2])), "id int, piece string")
-
-
-def decoded(rows: DataFrame, key: list[str], vocab_path: str, ids_col: str = "ids") -> DataFrame:
-    """(key ..., decoded string) of rows with ids, by a join of ids with pieces; rows without ids are left out."""
-    pieces = F.broadcast(piece_rows(rows.sparkSession, vocab_path))  # as many rows as the vocabulary has
-    spread = rows.select(*key, F.posexplode(ids_col).alias("at", "id")).join(pieces, "id")
-    row = F.array_sort(F.collect_list(F.struct("at", "piece")))
-    return spread.groupBy(*key).agg(F.array_join(F.transform(row, lambda x: x["piece"]), " ").alias("decoded"))
-
+            word = batch.column(0).to_pylist()
+            fresh = [w for k, w in enumerate(word) if w != (word[k - 1] if k else last)]
+            encoded = iter(tok.encode_batch(fresh, add_special_tokens=False))
+            out = []
+            for k, w in enumerate(word):
+                if w != (word[k - 1] if k else last):
+                    ids = array("H", next(encoded).ids).tobytes()
+                out.append(ids)
+            last = word[-1] if word else last
+            yield pa.RecordBatch.from_arrays([batch.column(1), batch.column(2), pa.array(out, pa.binary())], names=["block", "number", "ids"])
 
-def encode_words(docs: DataFrame, vocab_path: str, with_text: bool) -> DataFrame:
-    """(block long, number int, ids array<int>, decoded string): for each block, its distinct words' ids and, if asked
-    for, their decoded form."""
-    words = materialise(block_words(docs, vocab_path), "words")
-    known = materialise(word_table(words, vocab_path), "word-table")
-    known = known.join(decoded(known, ["word"], vocab_path), "word", "left") if with_text else known.withColumn("decoded", F.lit(None).cast("string"))
-    return words.join(known, "word").select("block", "number", "ids", "decoded")
+    rows = docs.mapInArrow(words_of, "word string, block long, number int")
+    return rows.repartition("word").sortWithinPartitions("word").mapInArrow(encode, "block long, number int, ids binary")
 
 
-def encode_documents(docs: DataFrame, vocab_path: str, per_document, schema: str, id_col: str = "doc_id", text_col: str = "text", rescan: bool = False, with_text: bool = False) -> DataFrame:
-    """One row (doc_id, ...) of `schema` per document: per_document(doc_id, ids as uint32 array, decoded text) gives its
-    values; the text is None unless with_text.
+def encode_documents(docs: DataFrame, vocab_path: str, per_document, schema: str, id_col: str = "doc_id", text_col: str = "text", rescan: bool = False) -> DataFrame:
+    """One row (doc_id, ...) of `schema` per document: per_document(doc_id, ids as uint32 array) gives its values.
 
     rescan: `docs` is a scan of files, whose batches are the same when it is read again; else it is stored first.
     """
@@ -173,25 +155,25 @@ def encode_documents(docs: DataFrame, vocab_path: str, per_document, schema: str
         if right.num_rows and not left.num_rows:
             raise RuntimeError("words of a block that has no documents: the input gave other batches when it was read again")
         number = right.column("number").to_numpy()
-        lists = pa.concat_arrays([c for c in right.column("ids").chunks] or [pa.array([], pa.list_(pa.int32()))])
-        pool, n_ids = lists.flatten().to_numpy(zero_copy_only=False).astype(np.uint32), lists.value_lengths().to_numpy(zero_copy_only=False)
+        blob = right.column("ids").combine_chunks()
+        if isinstance(blob, pa.ChunkedArray):
+            blob = pa.concat_arrays(blob.chunks) if blob.num_chunks else pa.array([], pa.binary())
+        bounds = np.frombuffer(blob.buffers()[1], np.int32)[blob.offset : blob.offset + len(blob) + 1] if len(blob) else np.zeros(1, np.int32)
+        pool = np.frombuffer(blob.buffers()[2], np.uint16) if len(blob) and blob.buffers()[2] else np.zeros(0, np.uint16)
         start, size = np.zeros(len(number), np.int64), np.zeros(len(number), np.int64)
-        start[number], size[number] = np.cumsum(n_ids) - n_ids, n_ids
-        form = np.empty(len(number), object)
-        if with_text:
-            form[number] = right.column("decoded").to_pylist()
+        start[number], size[number] = bounds[:-1] // 2, np.diff(bounds) // 2
         out = []
         for doc, p in zip(left.column("doc_id").to_pylist(), left.column("positions"), strict=True):
             at = grow(p.as_py())
             n = size[at]
             ends = np.cumsum(n)
             total = int(ends[-1]) if len(ends) else 0
-            ids = pool[np.repeat(start[at] - (ends - n), n) + np.arange(total)] if total else np.zeros(0, np.uint32)
-            out.append(per_document(doc, ids, " ".join(form[at[n > 0]].tolist()) if with_text else None))
+            ids = pool[np.repeat(start[at] - (ends - n), n) + np.arange(total)].astype(np.uint32) if total else np.zeros(0, np.uint32)
+            out.append(per_document(doc, ids))
         return pa.table(dict(zip(names, map(list, zip(*out, strict=True)), strict=True)) if out else {n: [] for n in names}, schema=arrow_schema(schema))
 
     positions = docs.mapInArrow(positions_of, "block long, doc_id long, positions binary")
-    return positions.groupBy("block").cogroup(encode_words(docs, vocab_path, with_text).groupBy("block")).applyInArrow(join, schema)
+    return positions.groupBy("block").cogroup(encode_words(docs, vocab_path).groupBy("block")).applyInArrow(join, schema)
 
 
 def arrow_schema(schema: str) -> pa.Schema:
@@ -199,6 +181,28 @@ def arrow_schema(schema: str) -> pa.Schema:
     return pa.schema([(name, kinds[kind]) for name, kind in (x.split() for x in schema.split(", "))])
 
 
+def decode_ids(ids: np.ndarray, pieces: np.ndarray) -> str:
+    """Pieces of the ids, in a row as the library puts them without a decoder."""
+    return " ".join(pieces[ids].tolist())
+
+
+def piece_table(vocab_path: str) -> np.ndarray:
+    return np.array(load(vocab_path)[2], object)
+
+
+def piece_rows(spark, vocab_path: str) -> DataFrame:
+    """(id, piece) of the vocabulary."""
+    return spark.createDataFrame(list(enumerate(load(vocab_path)[2])), "id int, piece string")
+
+
+def decoded(rows: DataFrame, key: list[str], vocab_path: str, ids_col: str = "ids") -> DataFrame:
+    """(key ..., decoded string) of rows with ids, by a join of ids with pieces; rows without ids are left out."""
+    pieces = F.broadcast(piece_rows(rows.sparkSession, vocab_path))  # as many rows as the vocabulary has
+    spread = rows.select(*key, F.posexplode(ids_col).alias("at", "id")).join(pieces, "id")
+    row = F.array_sort(F.collect_list(F.struct("at", "piece")))
+    return spread.groupBy(*key).agg(F.array_join(F.transform(row, lambda x: x["piece"]), " ").alias("decoded"))
+
+
 def decode(encoded: DataFrame, vocab_path: str, ids_col: str = "ids") -> DataFrame:
     """`encoded` with a column `decoded`: ids (array<int>) joined with the id-to-piece table; null ids stay null."""
     keep = [c for c in encoded.columns if c != "decoded"]
@@ -210,13 +214,17 @@ def decode(encoded: DataFrame, vocab_path: str, ids_col: str = "ids") -> DataFra
 
 def encode(docs: DataFrame, vocab_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id long, ids binary): ids as little-endian unsigned 32-bit integers."""
-    return encode_documents(docs, vocab_path, lambda doc, ids, _: (doc, ids.tobytes()), "doc_id long, ids binary", id_col, text_col)
+    return encode_documents(docs, vocab_path, lambda doc, ids: (doc, ids.tobytes()), "doc_id long, ids binary", id_col, text_col)
 
 
 def round_trip_digests(docs: DataFrame, vocab_path: str, rescan: bool = False) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every document."""
+    table: list[np.ndarray] = []
 
-    def digest(doc, ids, text):
+    def digest(doc, ids):
+        if not table:
+            table.append(piece_table(vocab_path))
+        text = decode_ids(ids, table[0])
         return doc, len(ids), hashlib.sha256(ids.tobytes()).hexdigest(), hashlib.sha256(text.encode()).hexdigest()
 
-    return encode_documents(docs, vocab_path, digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", rescan=rescan, with_text=True)
+    return encode_documents(docs, vocab_path, digest, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", rescan=rescan)
