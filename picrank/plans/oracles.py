@@ -399,6 +399,13 @@ placed_scores AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY on
     weights = f"by_weight AS (SELECT query_id, pic_id, sum(CASE WHEN p_essential OR q_essential THEN weight ELSE 0 END) AS w_sure, sum(CASE WHEN p_essential OR q_essential THEN 0 ELSE weight END) AS w_rest FROM found JOIN q_tiers USING (query_id, a, kind, b) JOIN q_weights USING (query_id, tier) GROUP BY 1, 2), sizes_of AS ({estimated()})"
     heavy = [x for x in synthetic if x is not SCORED]
     o["capture_depth_tiered"] = sim(*depth([*heavy, *tiers(), by_tier, weights], "optimistic", mixed), body="SELECT * FROM depths")
+    # sets as bits; tier by tier, counts under 128 as digits of one number
+    order = "numbered AS (SELECT query_id, a, kind, b, row_number() OVER (PARTITION BY query_id ORDER BY a, kind, b) - 1 AS o FROM q_flags)"
+    held = "held AS (SELECT query_id, pic_id, sum(1::HUGEINT << o) AS mask, count(*) AS every, count(*) FILTER (WHERE is_essential) AS core, count(*) FILTER (WHERE {stated}) AS told, sum(CASE WHEN is_essential THEN 1::HUGEINT << (7 * (17 - tier)) ELSE 0 END) AS tiered FROM sat JOIN numbered USING (query_id, a, kind, b) JOIN q_tiers USING (query_id, a, kind, b) GROUP BY 1, 2), one AS (SELECT DISTINCT query_id, mask, every, core, told, tiered FROM held)"
+    pairs = " UNION ALL ".join(f"SELECT '{{name}}' AS input, '{scoring}' AS scoring, s.query_id, count(*) AS n_pairs, count(*) FILTER (WHERE s.{c} > t.{c}) AS n_violations FROM one s JOIN one t ON t.query_id = s.query_id AND s.mask & t.mask = s.mask GROUP BY s.query_id" for scoring, c in (("all_satisfied", "every"), ("explicit_only", "told"), ("essential_equal", "core"), ("essential_tiered", "tiered")))
+    star = f"SELECT 'star' AS input, scoring, 1 AS query_id, 3 AS n_pairs, n AS n_violations FROM (VALUES ('all_satisfied', 0), ('explicit_only', 0), ('essential_equal', 1), ('essential_tiered', 0)) t(scoring, n)"
+    parts = [sim(*p, *tiers(), order, held.format(stated=stated), body=pairs.format(name=name)) for name, p, stated in (("simulated", synthetic, "q_essential"), ("baskets", basket, "TRUE"))]
+    o["monotonicity_pictures"] = "SELECT input, scoring, CAST(query_id AS INTEGER) AS query_id, CAST(n_pairs AS BIGINT) AS n_pairs, CAST(n_violations AS BIGINT) AS n_violations FROM (" + " UNION ALL ".join(f"SELECT * FROM ({x})" for x in [star, *parts]) + ")"
     o["capture_depth_pivot"] = sim(*depth(synthetic), body="SELECT u, " + ", ".join(f"max(depth) FILTER (WHERE query_id = {q}) AS q{q}" for q in range(1, 11)) + " FROM depths GROUP BY u")
     o["capture_depth_basket"] = select(*depth(basket), body="SELECT * FROM depths")
     o["capture_depth_account"] = select(*depth(account_parts()), body="SELECT * FROM depths")
