@@ -175,8 +175,14 @@ def grouped(rels: DataFrame, f, schema: str = "a int, kind string, b int") -> Da
     names = ["owner_id", *[f.name for f in T.StructType.fromDDL(schema).fields]]
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        rows: list[tuple] = []
         for batch in batches:
-            rows = [(owner, *r) for owner, own in zip(batch["owner_id"], batch["rels"], strict=True) for r in sorted(f(kernel.canonical((x["a"], x["kind"], x["b"]) for x in own)))]
+            for owner, own in zip(batch["owner_id"], batch["rels"], strict=True):
+                rows += [(owner, *r) for r in sorted(f(kernel.canonical((x["a"], x["kind"], x["b"]) for x in own)))]
+                if len(rows) >= 50_000:
+                    yield pd.DataFrame(rows, columns=names)
+                    rows = []
+        if rows:
             yield pd.DataFrame(rows, columns=names)
 
     importable(rels.sparkSession)

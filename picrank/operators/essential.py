@@ -15,7 +15,7 @@ from .entail import GROUPED, KEY, by_size, close_directional, grouped, product_a
 from .relations import canonicalise, inside_cycles
 
 
-def derivable(closed: DataFrame, keep: list[str] | None = None) -> DataFrame:
+def derivable(closed: DataFrame) -> DataFrame:
     """Relationships of a closed set that others of it imply in one step."""
     return rule_steps(closed)
 
