@@ -173,7 +173,10 @@ def encode_documents(docs: DataFrame, vocab_path: str, per_document, schema: str
         return pa.table(dict(zip(names, map(list, zip(*out, strict=True)), strict=True)) if out else {n: [] for n in names}, schema=arrow_schema(schema))
 
     positions = docs.mapInArrow(positions_of, "block long, doc_id long, positions binary")
-    return positions.groupBy("block").cogroup(encode_words(docs, vocab_path).groupBy("block")).applyInArrow(join, schema)
+    # blocks are large rows of few keys: dealt thinly, and not gathered again, so that a task holds one or two
+    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), 2 * docs.rdd.getNumPartitions())
+    words = encode_words(docs, vocab_path).repartition(parts, "block")
+    return positions.repartition(parts, "block").groupBy("block").cogroup(words.groupBy("block")).applyInArrow(join, schema)
 
 
 def arrow_schema(schema: str) -> pa.Schema:
