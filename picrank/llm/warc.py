@@ -33,7 +33,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, scratch_root, text_batches
+from .common import discard, materialise, scratch_root, text_batches
 
 #: The fields of a URL record by ARC version.
 ARC_FIELDS = {
@@ -307,4 +307,5 @@ def convert_pages(pages: DataFrame, path: str | None = None, min_bytes: int = 0,
     path = path or f"{scratch_root(spark)}/warc-{uuid.uuid4().hex}"
     records = materialise(arcs_to_records(write_arcs(pages)), "arc-records")
     write_warcs(with_revisits(records, min_bytes), path, max_bytes)
+    discard(records)
     return read_warcs(spark, path)
