@@ -2,7 +2,8 @@
 
 Every round links each node's larger neighbours to the smallest node it sees, then each node's smaller neighbours
 likewise; the edge list shrinks to stars in a logarithmic number of rounds. A round's edges are written to the
-shared folder, so that no plan grows and a lost executor loses nothing.
+shared folder, so that no plan grows and a lost executor loses nothing. Its joins are merges: a broadcast of the edges'
+smallest neighbours would pass through the driver.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ def star_step(edges: DataFrame, large: bool) -> DataFrame:
     if not large:
         both = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
     least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
-    linked = both.join(least, "u")
+    linked = both.join(least.hint("merge"), "u")
     if large:
         return linked.where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
     return linked.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v"))).where("u <> v").distinct()

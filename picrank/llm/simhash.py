@@ -11,6 +11,9 @@ at every fingerprint one bit away as well as their own (two fingerprints within
 which finds exactly the same links with a number of rows linear in the members. No pair list of a group is made:
 links are stars around the smallest fingerprint of a cell's verified neighbours or middle.
 
+Tables that grow with the documents are merged, never broadcast, as a broadcast passes through the driver's heap; only
+fingerprints with more than their share of copies, a bounded number, are, so that their copies stay where they are.
+
 Edge cases: null and empty texts, and texts of white space, have no words and fingerprint zero, which links like
 any other; fewer words than a shingle count as one shingle; repeated shingles and rows count as often as they
 occur; an empty table gives an empty one; extra columns are ignored.
@@ -26,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, non_null_text, text_batches
+from .common import heavy_from, materialise, non_null_text, text_batches
 from .components import components
 
 SEGMENTS = 16
@@ -96,18 +99,18 @@ def links(distinct: DataFrame, radius: int = 2, segments: int = SEGMENTS, cell_r
         raise ValueError("the grid registers one step around a cell, which covers distances up to 2")
     placed = cells(distinct, segments)
     counts = placed.groupBy("cell").agg(F.count("*").alias("n")).where("n > 1")
-    shared = materialise(placed.join(counts, "cell"), "cells")
+    shared = materialise(placed.join(counts.hint("merge"), "cell"), "cells")
     small = shared.where(F.col("n") <= cell_rows).select("cell", "fp")
     close = F.bit_count(F.col("fp").bitwiseXOR(F.col("other"))) <= radius
-    pairs = small.join(small.select("cell", F.col("fp").alias("other")), "cell").where((F.col("fp") > F.col("other")) & close).select(F.col("fp").alias("u"), F.col("other").alias("v"))
+    pairs = small.join(small.select("cell", F.col("fp").alias("other")).hint("merge"), "cell").where((F.col("fp") > F.col("other")) & close).select(F.col("fp").alias("u"), F.col("other").alias("v"))
     crowded = shared.where(F.col("n") > cell_rows).select("fp").distinct()
     flips = F.array(F.lit(0).cast("long"), *[F.lit(signed(1 << b)).cast("long") for b in range(64)])
     if radius < 2:  # a middle would also join fingerprints two bits apart
-        middles = crowded.select("fp", F.explode(flips).alias("x")).select("fp", F.col("fp").bitwiseXOR(F.col("x")).alias("other")).join(distinct.select(F.col("fp").alias("other")), "other").select(F.col("fp").alias("u"), F.col("other").alias("v"))
+        middles = crowded.select("fp", F.explode(flips).alias("x")).select("fp", F.col("fp").bitwiseXOR(F.col("x")).alias("other")).join(distinct.select(F.col("fp").alias("other")).hint("merge"), "other").select(F.col("fp").alias("u"), F.col("other").alias("v"))
     else:
         hubs = crowded.select("fp", F.explode(flips).alias("x")).select("fp", F.col("fp").bitwiseXOR(F.col("x")).alias("hub"))
         least = hubs.groupBy("hub").agg(F.min("fp").alias("v"), F.max("fp").alias("top")).where("top > v").select("hub", "v")
-        middles = hubs.join(least, "hub").where("fp <> v").select(F.col("fp").alias("u"), "v")
+        middles = hubs.join(least.hint("merge"), "hub").where("fp <> v").select(F.col("fp").alias("u"), "v")
     return pairs.unionByName(middles).distinct()
 
 
@@ -116,7 +119,10 @@ def near_duplicates(docs: DataFrame, radius: int = 2, shingle: int = 3, seed: in
     prints = materialise(fingerprints(docs, shingle, seed, id_col, text_col), "prints")
     distinct = materialise(prints.groupBy("fp").agg(F.min("doc_id").alias("first"), F.count("*").alias("n_copies")), "distinct")
     found = components(links(distinct, radius))
-    named = distinct.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
+    named = distinct.join(found.withColumnRenamed("node", "fp").hint("merge"), "fp", "left").withColumn("component", F.coalesce("component", "fp"))
     first = named.groupBy("component").agg(F.min("first").alias("component_id"))
-    classes = named.join(first, "component").select("fp", "component_id", "n_copies")
-    return prints.join(classes, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "n_copies")
+    classes = materialise(named.join(first.hint("merge"), "component").select("fp", "component_id", "n_copies"), "classes")
+    heavy = F.broadcast(classes.where(F.col("n_copies") > heavy_from(prints.count())))
+    usual = prints.join(heavy.select("fp"), "fp", "left_anti").join(classes.hint("merge"), "fp")
+    every = usual.unionByName(prints.join(heavy, "fp"))
+    return every.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", "n_copies")
