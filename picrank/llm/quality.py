@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import importable, non_null_text, text_batches
+from .common import importable, non_null_text, text_batches, trim_memory
 
 TOKEN = re.compile(r"[^\W\d_]+|\d+|(?:[^\w\s]|_)+|\n")
 AGAIN = "<again>"
@@ -168,7 +168,10 @@ def train(docs: DataFrame, labels: DataFrame, sample_rows: int = 4000, row_chars
     known = labels.where(F.col("quality").isin(0, 1) & ~held_out()).groupBy("doc_id").agg(F.max("quality").alias("quality"))
     sample = known.withColumn("h", F.xxhash64("doc_id")).orderBy("h", "doc_id").limit(sample_rows).select("doc_id", "quality")  # its size is bounded: fit to broadcast
     rows = docs.select("doc_id", non_null_text().alias("text")).where(F.length("text") <= row_chars).join(F.broadcast(sample), "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(sample_rows).collect()
-    return fit([r["text"] for r in rows], [r["quality"] for r in rows], **options)
+    model = fit([r["text"] for r in rows], [r["quality"] for r in rows], **options)
+    del rows
+    trim_memory()  # the driver's Python lives on through the stages that follow
+    return model
 
 
 def score(docs: DataFrame, model: Model, threshold: float = 0.3, extra: list[str] | None = None) -> DataFrame:
