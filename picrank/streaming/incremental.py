@@ -58,27 +58,51 @@ def deduplicated(events: DataFrame, late: str | None = None) -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def open_pictures(events: DataFrame, late: str = "2 hours") -> DataFrame:
+#: Groups into which open pictures are dealt: each has its pictures' counts in one state and takes one call a batch.
+BUCKETS = 4096
+
+
+def open_pictures(events: DataFrame, late: str = "2 hours", buckets: int = BUCKETS) -> DataFrame:
     """(pic_id, n, total, closed) per user and day: counts kept as state until the watermark passes the day. A row comes
-    with every batch that touches a picture, and a last one, `closed`, when its day is over."""
-    day = events.withColumn("pic_id", F.col("user_id") * 100 + F.dayofmonth("ts")).withWatermark("ts", late)
+    with every batch that touches a picture, and a last one, `closed`, when its day is over.
 
-    def row(key, n, total, closed) -> pd.DataFrame:
-        return pd.DataFrame({"pic_id": [key[0]], "n": [n], "total": [total], "closed": [closed]})
+    A call for each picture would take most of the time, so pictures are dealt into buckets; a bucket's state holds the
+    count, the sum and the end of each of its pictures, and times out at the first of these ends.
+    """
+    none = -(1 << 63)  # stands for the picture of rows without a user or time
+    day = events.withColumn("pic_id", F.coalesce(F.col("user_id") * 100 + F.dayofmonth("ts"), F.lit(none))).withWatermark("ts", late)
+    dealt = day.select("pic_id", "value", "ts", F.pmod(F.xxhash64("pic_id"), F.lit(buckets)).alias("bucket"))
+
+    def rows(pics: pd.DataFrame, closed: bool) -> pd.DataFrame:
+        ids = pics["pic_id"].astype("Int64")
+        return pd.DataFrame({"pic_id": ids.mask(ids == none), "n": pics["n"], "total": pics["total"], "closed": closed})
 
     def step(key, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        n, total = state.get if state.exists else (0, 0.0)
-        if state.hasTimedOut:
+        kept = dict(zip(("pic_id", "n", "total", "until"), state.get, strict=True)) if state.exists else {"pic_id": [], "n": [], "total": [], "until": []}
+        known = pd.DataFrame({c: pd.Series(list(v), dtype="float64" if c == "total" else "int64") for c, v in kept.items()})
+        now = max(state.getCurrentWatermarkMs(), 0)
+        new = [] if state.hasTimedOut else [b.groupby("pic_id")["value"].agg(["size", "sum"]) for b in batches]
+        if new := [b for b in new if len(b)]:
+            got = pd.concat(new).groupby(level=0).sum().reset_index().set_axis(["pic_id", "n", "total"], axis=1)
+            before = known[known["pic_id"].isin(got["pic_id"])]
+            touched = pd.concat([before[["pic_id", "n", "total"]], got]).groupby("pic_id", as_index=False).sum()
+            touched["until"] = now + 86_400_000
+            known = known[~known["pic_id"].isin(got["pic_id"])]
+            yield rows(touched, False)
+        over = known["until"] < now
+        if over.any():
+            yield rows(known[over], True)
+        known = known[~over]
+        if new:
+            known = pd.concat([known, touched])
+        if known.empty:
             state.remove()
-            yield row(key, n, total, True)
-            return
-        for b in batches:
-            n, total = n + len(b), total + float(b["value"].sum())
-        state.update((n, total))
-        state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs(), 0) + 86_400_000)
-        yield row(key, n, total, False)
-
-    return day.groupBy("pic_id").applyInPandasWithState(step, "pic_id long, n long, total double, closed boolean", "n long, total double", "update", "EventTimeTimeout")
+        else:
+            state.update(tuple(known[c].tolist() for c in ("pic_id", "n", "total", "until")))
+            state.setTimeoutTimestamp(int(max(known["until"].min(), now)))
+
+    kept = "pic_id array<bigint>, n array<bigint>, total array<double>, until array<bigint>"
+    return dealt.groupBy("bucket").applyInPandasWithState(step, "pic_id long, n long, total double, closed boolean", kept, "update", "EventTimeTimeout")
 
 
 def late_rows(events: DataFrame, late_seconds: int) -> DataFrame:
