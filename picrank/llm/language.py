@@ -12,8 +12,9 @@ are those of the whole text.
 Bounds of the fit, all parameters: at most `sample_rows` rows per language (those with the smallest hash of their id)
 and `sample_rows * row_chars` characters of whole texts; texts of up to `row_chars` characters come first, longer ones
 only where these do not fill the sample, shortest first. No text is cut. Every whole text is parsed. Every letter of
-the samples has its own code: transitions by the `dense_symbols` most frequent ones are a dense table, those by all
-others are sorted keys, so scripts of thousands of letters cost no table of that width.
+the samples has its own code: moves by the `dense_symbols` most frequent ones are a bit each, those by all others are
+sorted keys. Every Python worker holds the model, which takes 25 bytes a
+sampled character of the given texts.
 
 Edge cases: null texts and texts without a letter (a character of a Unicode letter category) are `und` with score 0; with nothing learnt every text is `und`;
 ties go to the alphabetically first language; repeated rows each get their result; an empty table gives an empty
@@ -65,22 +66,15 @@ class SuffixAutomaton:
             link[new] = q
         self.last = new
 
-    def table(self, width: int, symbols: int) -> tuple[np.ndarray, np.ndarray]:
-        """[state, symbol] -> next state, -1 where there is none, for symbols under width; rows (state, symbol, next
-        state) for the others under `symbols`."""
-        out, rest = np.full((len(self.next), width), -1, np.int32), []
-        for s, row in enumerate(self.next):
-            for c, t in row.items():
-                if c < width:
-                    out[s, c] = t
-                elif c < symbols:
-                    rest.append((s, c, t))
-        return out, np.array(rest, np.int64).reshape(-1, 3)
+    def moves(self, symbols: int) -> np.ndarray:
+        """Rows (state, symbol, next state) for symbols under `symbols`."""
+        return np.fromiter((x for s, row in enumerate(self.next) for c, t in row.items() if c < symbols for x in (s, c, t)), np.int64).reshape(-1, 3)
 
 
 class Languages:
-    """The learnt languages: names, the code of every character, one table of all automata in a row and sorted keys
-    (state, symbol) beside it for symbols beyond the dense_symbols most frequent letters."""
+    """The learnt languages: names, the code of every character, and the moves of all automata in a row. Most states
+    have one move, so a state has a bit for each of the dense_symbols most frequent letters and the place of its first
+    next state; the bits under a letter's count on to its own. Sorted keys (state, symbol) hold the other letters."""
 
     def __init__(self, samples: dict[str, list[str]], dense_symbols: int = 64):
         from collections import Counter
@@ -90,13 +84,14 @@ class Languages:
         kept = [c for c, _ in sorted(seen.items(), key=lambda x: (-x[1], x[0]))]
         self.symbols = len(kept) + 2  # code 0: anything but a letter; the last: other letters, which no sample has
         self.width = min(len(kept), dense_symbols) + 1
-        self.of_char = np.zeros(0x110000, np.int32)
+        self.words = -(-self.width // 64)  # masks of a state
+        self.of_char = np.zeros(0x110000, np.min_scalar_type(self.symbols))
         for i in range(0x110000):
             if chr(i).isalpha():
                 self.of_char[i] = self.symbols - 1
         for k, c in enumerate(kept):
             self.of_char[ord(c)] = k + 1
-        tables, rests = [], []
+        grown, sizes = [np.zeros((0, 3), np.int64)], [0]
         for name in self.names:
             automaton = SuffixAutomaton()
             for text in samples[name]:
@@ -104,33 +99,40 @@ class Languages:
                     if c != self.symbols - 1:
                         automaton.add(c)
                 automaton.add(self.symbols)  # a border that no text has
-            dense, rest = automaton.table(self.width, self.symbols)
-            tables.append(dense)
-            rests.append(rest)
-        starts = np.concatenate([[0], np.cumsum([len(t) for t in tables])])[: len(tables)].astype(np.int32)
-        # states are numbered through, so a state alone names its language
-        self.table = np.concatenate([np.where(t >= 0, t + s, -1) for t, s in zip(tables, starts, strict=True)]).astype(np.int32).reshape(-1) if tables else np.zeros(0, np.int32)
-        self.roots = starts
-        rest = np.concatenate([np.zeros((0, 3), np.int64), *[r + [s, 0, s] for r, s in zip(rests, starts.tolist(), strict=True)]])
-        keys = rest[:, 0] * self.symbols + rest[:, 1]
-        order = np.argsort(keys)
-        self.keys, self.targets = keys[order], rest[order, 2].astype(np.int32)
-        self.from_root = self.moves(np.repeat(self.roots[:, None], self.symbols, axis=1), np.arange(self.symbols, dtype=np.int32))
+            start = sum(sizes)  # states are numbered through, so a state alone names its language
+            grown.append(automaton.moves(self.symbols) + [start, 0, start])
+            sizes.append(len(automaton.next))
+        self.roots = np.cumsum(sizes)[:-1]
+        rows = np.concatenate(grown)
+        rows = rows[np.lexsort((rows[:, 1], rows[:, 0]))]
+        near, rest = rows[rows[:, 1] < self.width], rows[rows[:, 1] >= self.width]
+        cells = near[:, 0] * self.words + near[:, 1] // 64
+        self.masks = np.zeros(sum(sizes) * self.words, np.uint64)
+        np.bitwise_or.at(self.masks, cells, np.uint64(1) << (near[:, 1] % 64).astype(np.uint64))
+        self.before = (np.searchsorted(cells, np.arange(len(self.masks))) - 1).astype(np.int32)  # the place before a mask's first
+        self.next = np.append(near[:, 2], -1).astype(np.int32)
+        self.keys, self.targets = rest[:, 0] * self.symbols + rest[:, 1], rest[:, 2].astype(np.int32)
+        of_all = np.arange(self.symbols, dtype=self.of_char.dtype)
+        self.from_root = self.moves(np.tile(self.roots, (self.symbols, 1)), of_all)
 
     def moves(self, state: np.ndarray, symbol: np.ndarray) -> np.ndarray:
-        """[language, lane]: the next state of each state by its lane's symbol, -1 where there is none."""
-        if not len(self.table):
-            return np.full(state.shape, -1, np.int32)
-        out = self.table[state * self.width + np.minimum(symbol, self.width - 1)]
+        """[lane, language]: the next state of each state by its lane's symbol, -1 where there is none."""
+        if not len(self.masks):
+            return np.full(state.shape, -1)
+        low = np.minimum(symbol, self.width - 1)[:, None]
+        cell = state if self.words == 1 else state * self.words + low // 64
+        mask = self.masks.take(cell) << (63 - low % 64).astype(np.uint64)  # the lane's symbol is the highest bit
+        out = self.next.take(self.before.take(cell) + np.bitwise_count(mask)).astype(np.int64)
+        out[mask < 1 << 63] = -1
         beyond = np.flatnonzero(symbol >= self.width)
         if len(beyond):
-            keys = state[:, beyond].astype(np.int64) * self.symbols + symbol[beyond]
+            keys = state[beyond] * self.symbols + symbol[beyond, None]
             at = np.searchsorted(self.keys, keys)
             found = at < len(self.keys)
             found[found] = self.keys[at[found]] == keys[found]
-            got = np.full(keys.shape, -1, np.int32)
+            got = np.full(keys.shape, -1)
             got[found] = self.targets[at[found]]
-            out[:, beyond] = got
+            out[beyond] = got
         return out
 
     def codes(self, text: str) -> np.ndarray:
@@ -144,34 +146,36 @@ class Languages:
         """[language, stretch]: phrases that end within each stretch, parsed from a state, and the states at its end."""
         sizes = np.fromiter(map(len, stretches), np.int64, len(stretches))
         order = np.argsort(-sizes, kind="stable")
-        lanes = np.zeros((sizes.max(initial=0), len(stretches)), np.int32)
+        lanes = np.zeros((sizes.max(initial=0), len(stretches)), self.of_char.dtype)
         for lane, k in enumerate(order.tolist()):
             lanes[: sizes[k], lane] = stretches[k]
         active = np.searchsorted(-sizes[order], -np.arange(len(lanes)), side="left")  # lanes longer than the step
-        state = start[:, order].astype(np.int32)
+        state, names = np.ascontiguousarray(start.T[order]), len(self.names)  # [lane, language]: those at work come first, without gaps
         count = np.zeros(state.shape, np.int32)
-        unknown = self.from_root < 0
-        from_root = np.where(unknown, self.roots[:, None], self.from_root).astype(np.int32)
+        unknown = (self.from_root < 0).reshape(-1)
+        from_root = np.where(self.from_root < 0, self.roots, self.from_root).reshape(-1)
         for step in range(len(lanes)):
             m = active[step]
             c = lanes[step, :m]
-            s = state[:, :m]
-            moved = self.moves(s, c)
-            row, lane = np.nonzero(moved < 0)
-            at_root = s[row, lane] == self.roots[row]
-            moved[row, lane] = from_root[row, c[lane]]
+            moved = self.moves(state[:m], c)
+            ended = np.flatnonzero(moved < 0)
+            lane = ended // names
+            row = ended - lane * names
+            at = c.take(lane).astype(np.int64) * names + row
+            inside = state[:m].reshape(-1).take(ended) != self.roots.take(row)
             # the phrase so far ends, and a symbol that the sample lacks is a phrase by itself
-            count[row, lane] += (~at_root).astype(np.int32) + unknown[row, c[lane]]
-            state[:, :m] = moved
-        counts, ends = np.empty_like(count), np.empty_like(state)
-        counts[:, order], ends[:, order] = count, state
+            count[:m].reshape(-1)[ended] += inside.astype(np.int32) + unknown.take(at)
+            moved.reshape(-1)[ended] = from_root.take(at)
+            state[:m] = moved
+        counts, ends = np.empty_like(count.T), np.empty_like(state.T)
+        counts[:, order], ends[:, order] = count.T, state.T
         return counts, ends
 
     def phrases(self, stretches: list[np.ndarray], after: list[int] | None = None) -> np.ndarray:
         """[language, stretch]: phrases that end in each stretch; a text's last stretch has its open one too. after[k]: the
         stretch that k goes on from, -1 if it begins a text."""
         after = np.full(len(stretches), -1) if after is None else np.array(after)
-        root = np.repeat(self.roots[:, None], len(stretches), axis=1).astype(np.int32)
+        root = np.repeat(self.roots[:, None], len(stretches), axis=1)
         start = root.copy()
         counts, ends = self.parse(stretches, start)
         later = np.flatnonzero(after >= 0)
